@@ -66,7 +66,7 @@ def mod97(iban: Column) -> Column:
         code = F.ascii(ch)
         return F.when(code >= 65, (acc * 100 + code - 55) % 97).otherwise((acc * 10 + code - 48) % 97)
 
-    return F.aggregate(F.split(turned, "(?!^)"), F.lit(0), step) == 1
+    return F.aggregate(F.split(turned, "(?!^)(?!$)"), F.lit(0), step) == 1
 
 
 def confirm(kind: str, m: Column) -> Column:
@@ -116,9 +116,16 @@ def find(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     return out.select(*keep, "__t", *[spans(k, base, words).cast(SPAN).alias(k) for k, (_, _, base, words) in kinds.items()])
 
 
+def _named(kind: str):
+    return lambda x: F.concat_ws(":", F.lit(kind), x["start"].cast("string"), x["end"].cast("string"))
+
+
+def _ranged(kind: str):
+    return lambda x: F.struct(x["start"].alias("s"), x["end"].alias("e"), F.lit(kind).alias("k"))
+
+
 def _joined(kinds) -> Column:
-    parts = F.concat(*[F.transform(k, lambda x, k=k: F.concat_ws(":", F.lit(k), x["start"].cast("string"), x["end"].cast("string"))) for k in kinds])
-    return F.concat_ws(",", parts)
+    return F.concat_ws(",", F.concat(*[F.transform(k, _named(k)) for k in kinds]))
 
 
 def pii_report(docs: DataFrame) -> DataFrame:
@@ -135,7 +142,7 @@ def redact(docs: DataFrame) -> DataFrame:
     """
     extra = [c for c in docs.columns if c != "text"]
     found = find(docs, tuple(docs.columns))
-    spans = F.array_sort(F.concat(*[F.transform(k, lambda x, k=k: F.struct(x["start"].alias("s"), x["end"].alias("e"), F.lit(k).alias("k"))) for k in [*BASE, *ADDED]]))
+    spans = F.array_sort(F.concat(*[F.transform(k, _ranged(k)) for k in [*BASE, *ADDED]]))
     found = found.withColumn("__spans", spans)
     # Fold from the left: text written so far and the position up to which the input is used.
     state = F.aggregate(
