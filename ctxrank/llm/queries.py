@@ -6,12 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .bpe import digest_round_trip
 from .common import read_table
 from .exact_dedup import exact_dedup
+from .packing import pack
 from .pii import pii_report
 from .url_filter import judge
 
 
+def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return digest_round_trip(read_table(spark, sf_dir, "documents"))
+
+
+def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack(read_table(spark, sf_dir, "documents"))
+
+
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup(read_table(spark, sf_dir, "documents"))
 
@@ -25,6 +35,8 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op4_bpe": op4_bpe,
+    "op6_packing": op6_packing,
     "op7_exact_dedup": op7_exact_dedup,
     "op9_pii": op9_pii,
     "op10_url_filter": op10_url_filter,
