@@ -5,15 +5,27 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .bpe import digest_round_trip
 from .common import read_table
 from .exact_dedup import exact_dedup
+from .langid import identify
 from .packing import pack
 from .pii import pii_report
+from .quality import classify
 from .url_filter import judge
 
 
+def held_out(n: int):
+    """Whether crc32 of the doc_id as text leaves remainder 2 of ``n``; a null doc_id is never held out."""
+    return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % n == 2, F.lit(False))
+
+
+def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return classify(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
 def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digest_round_trip(read_table(spark, sf_dir, "documents"))
 
@@ -26,6 +38,10 @@ def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup(read_table(spark, sf_dir, "documents"))
 
 
+def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify(read_table(spark, sf_dir, "documents"), held_out(4))
+
+
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_report(read_table(spark, sf_dir, "documents"))
 
@@ -35,9 +51,11 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_quality": op2_quality,
     "op4_bpe": op4_bpe,
     "op6_packing": op6_packing,
     "op7_exact_dedup": op7_exact_dedup,
+    "op8_language": op8_language,
     "op9_pii": op9_pii,
     "op10_url_filter": op10_url_filter,
 }
