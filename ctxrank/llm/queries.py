@@ -15,6 +15,7 @@ from .packing import pack
 from .pii import pii_report
 from .quality import classify
 from .url_filter import judge
+from .vector_search import top_k
 
 
 def held_out(n: int):
@@ -26,6 +27,10 @@ def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
 
 
+def op3_vector_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return top_k(read_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+
+
 def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digest_round_trip(read_table(spark, sf_dir, "documents"))
 
@@ -52,6 +57,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality": op2_quality,
+    "op3_vector_search": op3_vector_search,
     "op4_bpe": op4_bpe,
     "op6_packing": op6_packing,
     "op7_exact_dedup": op7_exact_dedup,
