@@ -43,3 +43,12 @@ def ascii_lower(text):
 def words_of(raw: bytes | None) -> list[bytes]:
     """Words ``[^\\x20\\x09-\\x0D]+`` of the text with A-Z lower-cased (bytes.lower and bytes.split are ASCII-only)."""
     return raw.lower().split() if raw else []
+
+
+def discard(df: DataFrame) -> None:
+    """Delete a table written by ``materialise`` that is no longer needed."""
+    spark = df.sparkSession
+    jvm = spark.sparkContext._jvm
+    for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        path = jvm.org.apache.hadoop.fs.Path(name)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

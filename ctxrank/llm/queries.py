@@ -11,6 +11,7 @@ from .bpe import digest_round_trip
 from .common import read_table
 from .exact_dedup import exact_dedup
 from .langid import identify
+from .ngram_join import link_components
 from .packing import pack
 from .pii import pii_report
 from .quality import classify
@@ -23,6 +24,10 @@ def held_out(n: int):
     return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % n == 2, F.lit(False))
 
 
+def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return link_components(read_table(spark, sf_dir, "documents"))
+
+
 def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
 
@@ -56,6 +61,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_ngram_join": op1_ngram_join,
     "op2_quality": op2_quality,
     "op3_vector_search": op3_vector_search,
     "op4_bpe": op4_bpe,
