@@ -11,6 +11,7 @@ from .bpe import digest_round_trip
 from .common import read_table
 from .exact_dedup import exact_dedup
 from .langid import identify
+from .lm_score import score as lm_score
 from .ngram_join import link_components
 from .packing import pack
 from .pii import pii_report
@@ -40,6 +41,10 @@ def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digest_round_trip(read_table(spark, sf_dir, "documents"))
 
 
+def op5_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score(read_table(spark, sf_dir, "documents"), held_out(7))
+
+
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(read_table(spark, sf_dir, "documents"))
 
@@ -65,6 +70,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality": op2_quality,
     "op3_vector_search": op3_vector_search,
     "op4_bpe": op4_bpe,
+    "op5_lm_score": op5_lm_score,
     "op6_packing": op6_packing,
     "op7_exact_dedup": op7_exact_dedup,
     "op8_language": op8_language,
