@@ -12,7 +12,8 @@ import os
 
 import numpy as np
 
-TABLE_WORDS = 400_000  # words in a task's table at most
+TABLE_WORDS = 1_000_000  # words in a worker's table at most, some 200 MB
+RUN_WORDS = 512  # words that are encoded as one text
 TABLE_WORD_BYTES = 64  # longer words are encoded where they stand and not kept
 
 
@@ -37,6 +38,9 @@ class WordTable:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         size = self.tokenizer.get_vocab_size()
+        self.mark_id = next(iter(sorted(self.tokenizer.get_added_tokens_decoder())))
+        self.mark = self.tokenizer.id_to_token(self.mark_id)
+        self.mark_bytes = self.mark.encode()
         self.pieces = [self.tokenizer.id_to_token(i) or "" for i in range(size)]
         self._begin()
 
@@ -47,21 +51,37 @@ class WordTable:
         self.lengths = np.zeros(1 << 15, dtype=np.int64)
         self.used = 0
 
-    def _encode(self, words: list[str]) -> list[list[int]]:
-        return [e.ids for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
+    def _encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all words, one after the other; number of ids per word).
+
+        Many words go to the tokenizer as one text, with a special token between them: it splits a text at special
+        tokens before anything else, so the words don't see each other, and its id marks where a word ends.
+        """
+        if any(self.mark_bytes in w for w in words):
+            parts = [self.tokenizer.encode(w.decode("utf-8"), add_special_tokens=False).ids for w in words]
+            return np.array([i for p in parts for i in p], dtype=np.uint32), np.array([len(p) for p in parts], dtype=np.int64)
+        runs = ["".join([w.decode("utf-8") + self.mark for w in words[at : at + RUN_WORDS]]) for at in range(0, len(words), RUN_WORDS)]
+        ids = np.concatenate([np.array(e.ids, dtype=np.uint32) for e in self.tokenizer.encode_batch_fast(runs, add_special_tokens=False)])
+        ends = np.flatnonzero(ids == self.mark_id)
+        return ids[ids != self.mark_id], np.diff(ends, prepend=-1) - 1
 
     def _learn(self, words: list[bytes]) -> None:
-        for word, ids in zip(words, self._encode([w.decode("utf-8") for w in words]), strict=True):
-            code, n = len(self.codes), len(ids)
-            if code >= len(self.starts):
-                self.starts = np.concatenate([self.starts, np.zeros_like(self.starts)])
-                self.lengths = np.concatenate([self.lengths, np.zeros_like(self.lengths)])
-            while self.used + n > len(self.ids):
-                self.ids = np.concatenate([self.ids, np.empty_like(self.ids)])
-            self.ids[self.used : self.used + n] = ids
-            self.starts[code], self.lengths[code] = self.used, n
-            self.used += n
-            self.codes[word] = code
+        marked = [w for w in words if self.mark_bytes in w]
+        if marked and len(marked) < len(words):
+            self._learn(marked)
+            words = [w for w in words if self.mark_bytes not in w]
+        ids, lengths = self._encode(words)
+        first, n = len(self.codes), len(ids)
+        while first + len(words) > len(self.starts):
+            self.starts = np.concatenate([self.starts, np.zeros_like(self.starts)])
+            self.lengths = np.concatenate([self.lengths, np.zeros_like(self.lengths)])
+        while self.used + n > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.empty_like(self.ids)])
+        self.ids[self.used : self.used + n] = ids
+        self.lengths[first : first + len(words)] = lengths
+        self.starts[first : first + len(words)] = self.used + np.cumsum(lengths) - lengths
+        self.used += n
+        self.codes.update(zip(words, range(first, first + len(words)), strict=True))
 
     def encode_batch(self, texts: list[bytes | None]) -> list[np.ndarray]:
         """The ids of each text, as uint32 arrays."""
@@ -94,7 +114,7 @@ class WordTable:
             if w in self.codes:
                 run.append(w)
                 continue
-            parts += [self._take(run), np.asarray(self._encode([w.decode("utf-8")])[0], dtype=np.uint32)]
+            parts += [self._take(run), self._encode([w])[0]]
             run = []
         return np.concatenate([*parts, self._take(run)])
 
