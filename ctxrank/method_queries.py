@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,7 +14,8 @@ from .plans import baselines as B
 from .plans import index as I
 from .plans import metrics, prune, shards
 from .plans import workloads as W
-from .sources.tables import materialise, table
+from .sources.context_files import read_context, write_context
+from .sources.tables import materialise, shared_folder, table
 
 K, C = 10, 16
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -162,6 +164,13 @@ def context_synthetic(spark, d):
     return W.workload(spark, d, "dense").u.withColumn("weight", F.round("weight", 6))
 
 
+@register("context_source", fixture("dense") + " SELECT 0::INT AS ctx_id, concept, term, round(weight, 6) AS weight FROM u")
+def context_source(spark, d):
+    path = f"{shared_folder(spark).rstrip('/')}/files/context-{uuid.uuid4().hex}"
+    write_context(W.workload(spark, d, "dense").u, path)
+    return read_context(spark, path).withColumn("weight", F.round("weight", 6))
+
+
 TYPE_SQL = """rel AS (SELECT p_name AS term, p_type AS concept, count(*)::DOUBLE AS w FROM part GROUP BY 1, 2), types AS (SELECT DISTINCT p_type AS t FROM part),
     links AS (SELECT a.t AS concept_a, b.t AS concept_b, CASE WHEN a.t = b.t THEN 1.0 ELSE 0.25 END::DOUBLE AS c FROM types a, types b)"""
 
@@ -276,6 +285,34 @@ for _n, _o in {"lockstep": {}, "sig_first": {"schedule": "sig_first"}, "box": {"
         return prune.cone_topk(w.postings, w.q, w.u, w.c, K, **options).ranked
 
 
+register("cone_topk_many", fixture("short") + CTX + top())(_cone("short"))
+
+
+def passage(spark, d, item: int, n_concepts: int):
+    """A document workload, and the context of a benchmark passage that is being read."""
+    w = W.workload(spark, d, "docs")
+    one = table(spark, d, "benchmark").where(F.col("item_id") == item)
+    return w, materialise(context.from_texts(one, weights.vocabulary(w.postings), w.documents, n_concepts), "passage")
+
+
+@register("passage_context_topk")
+def passage_context_topk(spark, d):
+    """Documents for the strongest keywords of a passage, within that passage's context."""
+    w, u = passage(spark, d, 1, 16)
+    terms = [r.term for r in u.where("concept < 3").groupBy("term").agg(F.sum("weight").alias("x")).orderBy(F.desc("x"), "term").limit(3).collect()]
+    return shards.cone_topk_shards(w.postings, query.vector(spark, dict.fromkeys(terms, 1.0)), u, 16, K, bound="box")[0]
+
+
+@register("compare_passages")
+def compare_passages(spark, d):
+    """One keyword read in the contexts of two passages that both hold it."""
+    w, u1 = passage(spark, d, 1, 16)
+    u2 = passage(spark, d, 2, 16)[1]
+    shared = u1.select("term").distinct().join(u2.select("term").distinct(), "term").orderBy("term").limit(1).collect()
+    q = query.vector(spark, {r.term: 1.0 for r in shared} or {"": 1.0})
+    return S.compare_contexts(w.postings, q, u1, u2, K)
+
+
 @register("cone_topk_focused", fixture("dense", kind="focused", n=16) + CTX + top())
 def cone_topk_focused(spark, d):
     w = W.workload(spark, d, "dense", kind="focused", n=16)
