@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import discard, materialise, words_of
+from .common import discard, materialise, release, words_of
 from .components import components
 from .wordtable import slices
 
@@ -39,6 +39,7 @@ NUM, DEN = 80, 100  # link when DEN * intersection >= NUM * union
 GROUPS = 64
 LEAF = 16  # points per leaf
 TILE = 512  # points per tree
+DIRECT = 256  # pairs of a block that are compared without a tree
 COMMON_SHINGLES = 1 << 17  # shingles ordered last at most
 COMMON_LEAST = 16  # documents of a shingle that is ordered last, at least
 CHUNK = 2_000_000  # shingles counted at a time
@@ -171,6 +172,31 @@ def shingle_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return wanted.mapInArrow(run, "id long, shingles binary")
 
 
+def possible(pairs: DataFrame, points: DataFrame) -> DataFrame:
+    """The (a, b) of ``pairs`` whose sizes and summed coordinate minima allow a link."""
+    side = lambda k: points.select(F.col("id").alias(k), F.col("n").alias(f"n{k}"), F.col("point").alias(f"p{k}"))
+    both = pairs.select("a", "b").join(side("b"), "b").join(side("a"), "a").where(f"{DEN} * na >= {NUM} * nb and {DEN} * nb >= {NUM} * na")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), dtype="<u2").reshape(-1, GROUPS) for c in ("pa", "pb"))
+            keep = pa.array(reachable(np.minimum(x, y).sum(axis=1, dtype=np.int64), batch.column("na").to_numpy(), batch.column("nb").to_numpy()))
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], ["a", "b"])
+
+    return both.select("a", "b", "na", "nb", "pa", "pb").mapInArrow(run, "a long, b long")
+
+
+def linked(docs: DataFrame, pairs: DataFrame, unique: bool) -> DataFrame:
+    """The (a, b) of ``pairs`` that link, by the shingle sets of the documents in them."""
+    ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    sets = shingle_sets(docs, ids)
+    sets = materialise(sets if unique else sets.dropDuplicates(["id"]), "sets")
+    found = materialise(verify(pairs, sets), "links")
+    discard(sets)
+    release(docs.sparkSession)
+    return found
+
+
 def verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The (a, b) of ``pairs`` that link."""
     left = sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa"))
@@ -236,7 +262,8 @@ def cross_candidates(members: DataFrame) -> DataFrame:
     """(a, b) candidate pairs of different components that share a token.
 
     ``members``: (token, id, comp, n, point) of tokens whose members have several components. A token's members are
-    dealt into tiles of about TILE; members outside its largest component are compared with every tile.
+    dealt into tiles of about TILE; members outside its largest component are compared with every tile. A pair is kept
+    if the trees allow a link and it shares as many prefix shingles as a link needs.
     """
     sizes = members.groupBy("token", "comp").agg(F.count(F.lit(1)).alias("c")).groupBy("token").agg(F.max_by("comp", F.struct("c", "comp")).alias("main"), F.sum("c").alias("all"), F.max("c").alias("most"))
     sizes = materialise(sizes.select("token", "main", F.ceil(F.col("all") / TILE).alias("tiles"), F.ceil((F.col("all") - F.col("most")) / TILE).alias("parts")), "tiles")
@@ -244,29 +271,57 @@ def cross_candidates(members: DataFrame) -> DataFrame:
     member = F.struct("id", "comp", "n", "point")
     tiles = rows.withColumn("tile", F.pmod(F.xxhash64("id"), "tiles")).groupBy("token", "tile").agg(F.collect_list(member).alias("y"))
     minor = rows.where("comp <> main").withColumn("part", F.pmod(F.xxhash64("id", F.lit(1)), "parts")).groupBy("token", "part").agg(F.collect_list(member).alias("x"))
-    work = minor.join(tiles, "token").select("x", "y")
+    work = minor.join(tiles, "token").join(sizes.select("token", "main"), "token").select("main", "x", "y")
 
-    def unpack(rows_):
-        ids = np.array([r["id"] for r in rows_], np.int64)
-        comps = np.array([r["comp"] for r in rows_], np.int64)
-        sizes_ = np.array([r["n"] for r in rows_], np.int64)
-        points = np.frombuffer(b"".join(r["point"] for r in rows_), dtype="<u2").reshape(len(rows_), GROUPS)
-        return ids, comps, Tree(points, sizes_)
+    def unpack(column: pa.ListArray):
+        flat = column.flatten()
+        ids, comps, sizes_ = (flat.field(n).to_numpy() for n in ("id", "comp", "n"))
+        points = np.frombuffer(b"".join(flat.field("point").to_pylist()), dtype="<u2").reshape(len(ids), GROUPS)
+        lengths = column.value_lengths().to_numpy()
+        return ids, comps, sizes_, points, lengths, np.cumsum(lengths) - lengths
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches, 64):
-            found = []
-            for x, y in zip(part.column("x").to_pylist(), part.column("y").to_pylist(), strict=True):
-                xi, xc, xt = unpack(x)
-                yi, yc, yt = unpack(y)
-                a, b = tree_join(xt, yt)
-                differ = xc[a] != yc[b]
-                a, b = xi[a[differ]], yi[b[differ]]
-                found.append(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1))
-            pairs = np.unique(np.concatenate(found), axis=0) if found else np.empty((0, 2), np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+        held, size = [], 0
+
+        def counted() -> pa.RecordBatch:
+            pairs, c = np.unique(np.concatenate(held), axis=0, return_counts=True)
+            return pa.RecordBatch.from_arrays([*[pa.array(pairs[:, i]) for i in range(4)], pa.array(c.astype(np.int64))], ["a", "b", "na", "nb", "c"])
+
+        for part in slices(batches, 512):
+            xi, xc, xn, xp, nx, x0 = unpack(part.column("x"))
+            yi, yc, yn, yp, ny, y0 = unpack(part.column("y"))
+            mains = part.column("main").to_numpy()
+            # Blocks of a few members are compared directly, all at once; larger ones through their trees.
+            few = np.flatnonzero(nx * ny <= DIRECT)
+            n = (nx * ny)[few]
+            row = np.repeat(few, n)
+            at = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
+            lists = [(x0[row] + at // ny[row], y0[row] + at % ny[row], row, True)]
+            for r in np.flatnonzero(nx * ny > DIRECT):
+                xs, ys = slice(x0[r], x0[r] + nx[r]), slice(y0[r], y0[r] + ny[r])
+                a, b = tree_join(Tree(xp[xs], xn[xs]), Tree(yp[ys], yn[ys]))
+                lists.append((x0[r] + a, y0[r] + b, np.full(len(a), r), False))
+            for a, b, row, direct in lists:
+                # A pair outside the largest component on both sides is met twice; it counts once per token.
+                ok = (xc[a] != yc[b]) & ((yc[b] == mains[row]) | (xi[a] < yi[b])) & (DEN * xn[a] >= NUM * yn[b]) & (DEN * yn[b] >= NUM * xn[a])
+                a, b = a[ok], b[ok]
+                if direct and len(a):
+                    ok = reachable(np.minimum(xp[a], yp[b]).sum(axis=1, dtype=np.int64), xn[a], yn[b])
+                    a, b = a[ok], b[ok]
+                if len(a):
+                    swap = xi[a] > yi[b]
+                    held.append(np.stack([np.where(swap, yi[b], xi[a]), np.where(swap, xi[a], yi[b]), np.where(swap, yn[b], xn[a]), np.where(swap, xn[a], yn[b])], axis=1))
+                    size += len(a)
+            if size > 500_000:
+                yield counted()
+                held, size = [], 0
+        if held:
+            yield counted()
 
-    return work.mapInArrow(run, "a long, b long").distinct()
+    met = work.mapInArrow(run, "a long, b long, na long, nb long, c long").groupBy("a", "b").agg(F.sum("c").alias("c"), F.max("na").alias("na"), F.max("nb").alias("nb"))
+    # Whichever prefix ends first, its set has ceil(0.8 n) - 1 shingles beyond it; so many can be shared besides c.
+    rest = F.greatest(F.ceil(F.col("na") * NUM / DEN), F.ceil(F.col("nb") * NUM / DEN)) - 1
+    return met.where((DEN + NUM) * (F.col("c") + rest) >= NUM * (F.col("na") + F.col("nb"))).select("a", "b")
 
 
 def link_components(docs: DataFrame) -> DataFrame:
@@ -287,13 +342,16 @@ def link_components(docs: DataFrame) -> DataFrame:
     prefixed = materialise(prefixes(docs, common_shingles(profiled)), "prefixes")
     copied = classes.where("rep <> id").select("id").distinct()
     blocks = materialise(shared_blocks(prefixed.where("n > 0 and id is not null")).join(copied, "id", "left_anti").distinct(), "blocks")
-    points = materialise(prefixed.select("id", "n", "point").join(blocks.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]), "points")
+    unique = classes.select("id").distinct().count() == n_docs
+    points = prefixed.select("id", "n", "point").join(blocks.select("id").distinct(), "id", "left_semi")
+    points = materialise(points if unique else points.dropDuplicates(["id"]), "points")
     discard(prefixed)
-    sets = materialise(shingle_sets(docs, blocks.select("id").distinct()).dropDuplicates(["id"]), "sets")
+    discard(profiled)
+    release(docs.sparkSession)
 
     # Round 1: every set against the least id of each of its blocks.
     stars = blocks.where("id <> leader").select(F.col("leader").alias("a"), F.col("id").alias("b")).distinct()
-    star_links = materialise(verify(stars, sets), "links")
+    star_links = linked(docs, materialise(possible(stars, points), "stars"), unique)
     first = components(star_links)
     # Round 2: pairs of different components within a block.
     labelled = blocks.select("token", "id").join(first.select(F.col("node").alias("id"), F.col("component").alias("comp")), "id", "left").select("token", "id", F.coalesce("comp", "id").alias("comp"))
@@ -301,7 +359,8 @@ def link_components(docs: DataFrame) -> DataFrame:
     mixed = labelled.groupBy("token").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("token")
     members = materialise(labelled.join(mixed, "token").join(points, "id"), "members")
     candidates = materialise(cross_candidates(members).join(stars, ["a", "b"], "left_anti"), "candidates")
-    more = materialise(verify(candidates, sets), "links")
+    discard(members)
+    more = linked(docs, candidates, unique)
     final = components(star_links.unionByName(more))
     return classes.join(final.select(F.col("node").alias("rep"), "component"), "rep", "left").select(
         F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component_id"))
