@@ -432,10 +432,10 @@ for _m in ("dense", "docs"):
         return out
 
 
-@register("monotone_violations", fixture("dense", c=4, n=1) + DU + ", ids AS (SELECT DISTINCT doc_id FROM du ORDER BY 1 LIMIT 300), m AS (SELECT doc_id, h AS concept, coalesce(x, 0) AS x, coalesce(qhat, 0) AS qh FROM ids CROSS JOIN range(4) t(h) LEFT JOIN (SELECT doc_id, concept AS h, x FROM du) USING (doc_id, h) LEFT JOIN (SELECT concept AS h, qhat FROM qu) USING (h)), s AS (SELECT doc_id, sum(x * qh) / sqrt(sum(x * x)) AS s FROM m GROUP BY 1), dom AS (SELECT a.doc_id AS low, b.doc_id AS high FROM m a JOIN m b ON a.concept = b.concept AND a.doc_id <> b.doc_id GROUP BY 1, 2 HAVING bool_and(a.x <= b.x)) SELECT low, high, round(x.s, 6) AS score_low, round(y.s, 6) AS score_high FROM dom JOIN s x ON x.doc_id = low JOIN s y ON y.doc_id = high WHERE x.s > y.s + 1e-9")
+@register("monotone_violations", fixture("dense", c=4, n=8) + DU + ", q1 AS (SELECT concept, qhat FROM qu WHERE qid = (SELECT min(qid) FROM qu)), ids AS (SELECT DISTINCT doc_id FROM du ORDER BY 1 LIMIT 300), m AS (SELECT doc_id, h AS concept, coalesce(x, 0) AS x, coalesce(qhat, 0) AS qh FROM ids CROSS JOIN range(4) t(h) LEFT JOIN (SELECT doc_id, concept AS h, x FROM du) USING (doc_id, h) LEFT JOIN (SELECT concept AS h, qhat FROM q1) USING (h)), s AS (SELECT doc_id, sum(x * qh) / sqrt(sum(x * x)) AS s FROM m GROUP BY 1), dom AS (SELECT a.doc_id AS low, b.doc_id AS high FROM m a JOIN m b ON a.concept = b.concept AND a.doc_id <> b.doc_id GROUP BY 1, 2 HAVING bool_and(a.x <= b.x)) SELECT low, high, round(x.s, 6) AS score_low, round(y.s, 6) AS score_high FROM dom JOIN s x ON x.doc_id = low JOIN s y ON y.doc_id = high WHERE x.s > y.s + 1e-9")
 def monotone_violations(spark, d):
-    w = W.workload(spark, d, "dense", c=4, n=1)
-    (qhat,) = S.query_vectors(w.q, w.u, 4).values()
+    w = W.workload(spark, d, "dense", c=4, n=8)
+    qhat = min(S.query_vectors(w.q, w.u, 4).items())[1]
     return S.monotone_violations(S.project(w.postings, w.u), qhat, 300)
 
 

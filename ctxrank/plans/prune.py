@@ -11,7 +11,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from ..functions import cone
@@ -124,8 +124,6 @@ def cone_topk(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, *
                 exact = exact.unionByName(full.select("qid", (S.dot(F.col("v"), F.col("qhat")) / F.sqrt(S.dot(F.col("v"), F.col("v")))).alias("s")))
                 costs["random"] += promoted.count()
             sure = exact
-        from pyspark.sql import Window
-
         nth = sure.where("s > 0").withColumn("n", F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("s")))).where(F.col("n") == k)
         for r in nth.select("qid", "s").collect():
             floors[r.qid] = max(floors[r.qid], r.s - 1e-12)
@@ -151,7 +149,7 @@ def cone_topk(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, *
 
 
 def snapshot(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, depth: int, near: str = "safe") -> DataFrame:
-    """One stateless round at a depth for one query (V5): doc_id, known, gap, r_far, r_near, droppable, promotable.
+    """One stateless round at a depth for the first query (V5): doc_id, known, gap, r_far, r_near, droppable, promotable.
 
     The floor is the k-th best score of documents that are complete at that depth, 0 when there are fewer.
     """
@@ -160,7 +158,7 @@ def snapshot(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, de
     tau = [0.0] * c
     for r in curve.collect():
         tau[r.concept] = r.tau
-    (qid, qhat), = S.query_vectors(q, u, c).items()
+    qhat = min(S.query_vectors(q, u, c).items())[1]
     sig = cone.significant(qhat)
     full = S.dense(S.project(postings, u), c)
     met = I.first_seen(lists, u).where(F.col("depth") <= depth).groupBy("doc_id").agg(F.collect_set("concept").alias("met"))
