@@ -40,9 +40,9 @@ GROUPS = 64
 LEAF = 16  # points per leaf
 TILE = 512  # points per tree
 DIRECT = 256  # pairs of a block that are compared without a tree
-COMMON_SHINGLES = 1 << 17  # shingles ordered last at most
-COMMON_LEAST = 16  # documents of a shingle that is ordered last, at least
-CHUNK = 2_000_000  # shingles counted at a time
+COMMON_SHINGLES = 1 << 19  # shingles ordered last at most
+COMMON_LEAST = 4  # documents of a shingle that is ordered last, at least
+CHUNK = 5_000_000  # shingles counted at a time
 ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93)]
 
 
@@ -107,8 +107,15 @@ def profile(docs: DataFrame) -> DataFrame:
 
 def common_shingles(profiled: DataFrame) -> np.ndarray:
     """At most COMMON_SHINGLES shingles, by rising count; a bounded hint for the order."""
-    counts = profiled.where(~F.col("is_doc")).groupBy("id").agg(F.sum("n").alias("c")).where(F.col("c") >= COMMON_LEAST)
-    top = counts.orderBy(F.desc("c"), "id").limit(COMMON_SHINGLES).toPandas()
+    counts = materialise(profiled.where(~F.col("is_doc")).groupBy("id").agg(F.sum("n").alias("c")).where(F.col("c") >= COMMON_LEAST), "common")
+    # The least count for which no more than COMMON_SHINGLES remain; larger counts share one bin.
+    bins, least, room = {r.b: r.n for r in counts.groupBy(F.least("c", F.lit(4096)).alias("b")).agg(F.count(F.lit(1)).alias("n")).collect()}, 4097, COMMON_SHINGLES
+    for b in sorted(bins, reverse=True):
+        if bins[b] > room:
+            break
+        least, room = b, room - bins[b]
+    top = counts.where(F.col("c") >= least).toPandas()
+    discard(counts)
     return top.sort_values(["c", "id"]).id.to_numpy(np.int64).view(np.uint64)
 
 
@@ -265,13 +272,16 @@ def cross_candidates(members: DataFrame) -> DataFrame:
     dealt into tiles of about TILE; members outside its largest component are compared with every tile. A pair is kept
     if the trees allow a link and it shares as many prefix shingles as a link needs.
     """
-    sizes = members.groupBy("token", "comp").agg(F.count(F.lit(1)).alias("c")).groupBy("token").agg(F.max_by("comp", F.struct("c", "comp")).alias("main"), F.sum("c").alias("all"), F.max("c").alias("most"))
-    sizes = materialise(sizes.select("token", "main", F.ceil(F.col("all") / TILE).alias("tiles"), F.ceil((F.col("all") - F.col("most")) / TILE).alias("parts")), "tiles")
+    sizes = members.groupBy("token", "comp").agg(F.count(F.lit(1)).alias("c"), F.min("id").alias("first")).groupBy("token").agg(F.max_by("comp", F.struct("c", "comp")).alias("main"), F.sum("c").alias("all"), F.max("c").alias("most"), F.min("first").alias("lead"))
+    dealt = lambda n: F.pow(F.lit(2.0), F.ceil(F.log2(F.greatest(n / TILE, F.lit(1.0))))).cast("long")
+    sizes = materialise(sizes.select("token", "main", "lead", dealt(F.col("all")).alias("tiles"), dealt(F.col("all") - F.col("most")).alias("parts")), "tiles")
     rows = members.join(sizes, "token")
     member = F.struct("id", "comp", "n", "point")
     tiles = rows.withColumn("tile", F.pmod(F.xxhash64("id"), "tiles")).groupBy("token", "tile").agg(F.collect_list(member).alias("y"))
-    minor = rows.where("comp <> main").withColumn("part", F.pmod(F.xxhash64("id", F.lit(1)), "parts")).groupBy("token", "part").agg(F.collect_list(member).alias("x"))
-    work = minor.join(tiles, "token").join(sizes.select("token", "main"), "token").select("main", "x", "y")
+    minor = rows.where("comp <> main").withColumn("part", F.pmod(F.xxhash64("id", F.lit(1)), "parts")).groupBy("token", "part").agg(F.first("main").alias("main"), F.first("lead").alias("lead"), F.collect_list(member).alias("x"))
+    # Tokens of one family have the same least id; their tiles, dealt by powers of two, meet in one task, which counts
+    # the tokens of a pair instead of giving the pair for each.
+    work = minor.join(tiles, "token").repartition("lead", "part", "tile").select("main", "x", "y")
 
     def unpack(column: pa.ListArray):
         flat = column.flatten()
