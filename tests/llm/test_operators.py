@@ -51,6 +51,25 @@ def test_components_by_contraction(spark):
     assert not components(spark.createDataFrame([], "a long, b long")).collect()
 
 
+def test_components_of_long_chains_and_wide_bands(spark):
+    rising = [(i, i + 1) for i in range(500)]
+    band = [(1000 + i, 1000 + i + step) for i in range(400) for step in range(1, 6)]
+    zigzag = [(2000 + i, 2000 + (i * 7 + 3) % 300) for i in range(300)]
+    edges = rising + band + zigzag
+    parent = {n: n for e in edges for n in e}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in edges:
+        x, y = sorted((find(a), find(b)))
+        parent[y] = x
+    got = components(spark.createDataFrame(edges, "a long, b long")).collect()
+    assert sorted((r.node, r.component) for r in got) == sorted((n, find(n)) for n in parent)
+
+
 def test_ngram_join(spark, docs, texts, empty):
     sets = {}
     for i, t in texts:
