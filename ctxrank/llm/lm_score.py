@@ -1,15 +1,16 @@
 """Language-model scores by a probabilistic suffix tree over words.
 
-Symbols are the ``ALPHABET`` most frequent training words, one class for all other words, and the end of a text.
-States are contexts of up to ``DEPTH`` symbols. A context is a candidate when it makes up at least 1/STATES of the
-training tokens, and is retained when the divergence of its next-symbol distribution from that of its longest proper
-suffix reaches ``DIVERGENCE``; suffixes of retained contexts stay. Distributions are smoothed towards the suffix's
-distribution in proportion to the number of different next symbols, down to the root, which is the add-one base
-model. A token is scored in the longest state that ends the text before it. Contexts don't reach across texts.
-
-Counts are exact over all training documents. The tree is bounded by ALPHABET and STATES whatever the corpus, and goes
-to tasks as arrays; counts of the other words are a table that grows with the corpus, so texts are dealt into blocks, a
-block's distinct words are joined with the table once, and each block is scored with its own dictionary.
+Symbols are all training words and the end of a text. States are contexts of up to ``DEPTH`` symbols. A context is a
+candidate when it occurs ``MIN_COUNT`` times in training, and is retained when the divergence of its next-symbol
+distribution from that of its longest proper suffix reaches ``DIVERGENCE``; suffixes of retained contexts stay.
+Distributions are smoothed towards the suffix's distribution in proportion to the number of different next symbols, down
+to the root, which is the add-one base model. A token is scored in the longest state that ends the text before it.
+Contexts don't reach across texts.
+
+Counts are exact over all training documents. Words are numbered by falling count, so the count of a number is a step
+function with few steps. Texts are dealt into blocks and written as word numbers; words, word pairs and triples are tables
+that grow with the corpus, and a block's distinct keys are joined with them once, so that each block is scored with its
+own dictionary. A context of two words is frequent only if its words are a frequent pair, so only those triples are counted.
 
 Cases: null and empty texts are their end token alone; a null doc_id is never held out; without training documents all
 counts are 0; repeated rows are scored alike; other columns are ignored.
@@ -25,17 +26,17 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, words_of
+from .common import discard, materialise, release, words_of
 from .wordtable import slices
 
-ALPHABET = 4096
-STATES = 2048  # candidate contexts per length at most
+MIN_COUNT = 8  # occurrences of a candidate context
 DEPTH = 2
 DIVERGENCE = 0.02  # nats
+CACHED = 4096  # most frequent words, which every task has without a join
 FLUSH_WORDS = 500_000
+FLUSH_POSITIONS = 2_000_000
 BLOCK_BYTES = 6_000_000  # characters per block of texts, about
-END, OTHER = 0, 1
-BASE = ALPHABET + 2  # symbols
+END, NONE = 0, -1
 
 
 def word_counts(training: DataFrame) -> DataFrame:
@@ -59,170 +60,243 @@ def word_counts(training: DataFrame) -> DataFrame:
     return training.mapInArrow(run, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
-class Stream:
-    """The symbols of several texts one after the other, each closed by END."""
-
-    def __init__(self, symbols: dict[bytes, int], texts: list[list[bytes]]):
-        self.lengths = np.fromiter(map(len, texts), np.int64, len(texts)) + 1
-        flat = [w for t in texts for w in (*t, None)]
-        get = symbols.get
-        self.x = np.fromiter((get(w, OTHER) for w in flat), np.int64, len(flat))
-        self.flat = flat
-
-    def keys(self, depth: int) -> tuple[np.ndarray, np.ndarray]:
-        """(context key of every position, whether the context lies within its text); the symbol before a text is END."""
-        n = len(self.x)
-        padded = np.concatenate([np.zeros(depth, np.int64), self.x])
-        key, inside, scale = np.zeros(n, np.int64), np.ones(n, bool), 1
-        for back in range(1, depth + 1):
-            s = padded[depth - back : depth - back + n]
-            key += s * scale
-            scale *= BASE
-            if back < depth:
-                inside &= s != END
-        return key, inside
-
-
-def context_counts(training: DataFrame, symbols: dict[bytes, int], depth: int, chosen: np.ndarray | None) -> DataFrame:
-    """(key, symbol, c): next-symbol counts of the contexts of a length, or of the chosen ones among them."""
+class Numbers:
+    """Counts and base probabilities by word number: END, the words by falling count, and one number for unknown words."""
+
+    def __init__(self, steps: list[tuple[int, int]], ends: int):
+        c, n = (np.array([s[i] for s in steps], np.int64) for i in (0, 1))
+        kinds = int(n.sum())
+        self.first = np.concatenate([[END], 1 + np.cumsum(n) - n, [1 + kinds]])
+        self.value = np.concatenate([[ends], c, [0]])
+        self.unknown = 1 + kinds
+        self.base = kinds + 2
+        self.tokens = ends + int((c * n).sum())
+        self.total = self.tokens + kinds + (ends > 0) + 1
+        self.id_type = np.dtype("<u4" if self.base < 2**32 else "<u8")
+        self.count_type = np.dtype("<u4" if self.tokens < 2**32 else "<u8")
+
+    def count(self, x: np.ndarray) -> np.ndarray:
+        return self.value[np.searchsorted(self.first, x, "right") - 1]
+
+    def root(self, x: np.ndarray) -> np.ndarray:
+        return (self.count(x) + 1) / self.total
+
+    def codes(self, *columns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(row of the first of equal keys, number of the key of every row)."""
+        code, top = columns[0] + 1, self.base
+        for column in columns[1:]:
+            if top * (self.base + 1) >= 2**63:
+                code = np.unique(code, return_inverse=True)[1]
+                top = len(code)
+            code, top = code * (self.base + 1) + column + 1, top * (self.base + 1) + self.base
+        _, row, at = np.unique(code, return_index=True, return_inverse=True)
+        return row, at
+
+
+def numbered(counts: DataFrame) -> DataFrame:
+    """(word, c, id): words numbered from 1 by falling count."""
+    table = materialise(counts.orderBy(F.desc("c"), "word").select("word", "c", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("at")), "words")
+    first, firsts = 1, []
+    for part, n in sorted(tuple(r) for r in table.groupBy("part").count().collect()):
+        firsts.append((part, first))
+        first += n
+    offsets = F.broadcast(table.sparkSession.createDataFrame(firsts, "part int, first long"))
+    return table.join(offsets, "part").select("word", "c", (F.col("at").bitwiseAND(F.lit((1 << 33) - 1)) + F.col("first")).alias("id"))
+
+
+def arrays(table, *names: str) -> list[np.ndarray]:
+    return [table.column(n).to_numpy().astype(np.int64, copy=False) for n in names]
+
+
+def joined(column, kind: np.dtype) -> np.ndarray:
+    """The numbers of several texts one after the other."""
+    return np.frombuffer(b"".join(column.to_pylist()), kind).astype(np.int64)
+
+
+def before(x: np.ndarray, steps: int) -> np.ndarray:
+    """The symbol so many places back; every text is closed by END, so it's END before the first one too."""
+    return np.concatenate([np.zeros(steps, np.int64), x])[: len(x)]
+
+
+def counted(texts: DataFrame, numbers: Numbers, columns_of, names: list[str]) -> DataFrame:
+    """(names, c) of the keys that ``columns_of`` finds in a batch of texts."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
 
         def flush() -> pa.RecordBatch:
-            pairs, counts = np.unique(np.concatenate(held), return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(pairs // BASE), pa.array((pairs % BASE).astype(np.int32)), pa.array(counts.astype(np.int64))], ["key", "symbol", "c"])
-
-        for part in slices(batches):
-            stream = Stream(symbols, [words_of(t) for t in part.column("raw").to_pylist()])
-            key, inside = stream.keys(depth)
-            if chosen is not None:
-                inside &= np.isin(key, chosen)
-            held.append(key[inside] * BASE + stream.x[inside])
-            size += len(held[-1])
-            if size > 4_000_000:
+            columns = [np.concatenate(c) for c in zip(*held, strict=True)]
+            row, at = numbers.codes(*columns)
+            return pa.RecordBatch.from_arrays([*(pa.array(c[row]) for c in columns), pa.array(np.bincount(at).astype(np.int64))], [*names, "c"])
+
+        for part in slices(batches, 256):
+            held.append(columns_of(part))
+            size += len(held[-1][0])
+            if size > FLUSH_POSITIONS:
                 yield flush()
                 held, size = [], 0
         if size:
             yield flush()
 
-    return training.mapInArrow(run, "key long, symbol int, c long").groupBy("key", "symbol").agg(F.sum("c").alias("c"))
-
-
-class SuffixTree:
-    """Per length: sorted context keys, their back-off weights, and sorted (context, symbol) entries."""
-
-    def __init__(self, root: np.ndarray):
-        self.root = np.log10(root)
-        self.levels: list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = []
-
-    def log_probs(self, key_of, x: np.ndarray, upto: int) -> np.ndarray:
-        """log10 probability of symbols ``x``, each in its longest state of at most ``upto`` symbols."""
-        value = self.root[x]
-        for depth, (keys, back, entries, logs) in enumerate(self.levels[:upto], 1):
-            key, inside = key_of(depth)
-            at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
-            rows = np.flatnonzero(inside & (keys[at] == key))
-            pair = at[rows] * BASE + x[rows]
-            i = np.minimum(np.searchsorted(entries, pair), len(entries) - 1)
-            value[rows] = np.where(entries[i] == pair, logs[i], back[at[rows]] + value[rows])
-        return value
-
-    def grow(self, key: np.ndarray, symbol: np.ndarray, count: np.ndarray, depth: int) -> np.ndarray:
-        """Add a level from next-symbol counts of candidate contexts; returns divergence per context."""
-        keys, at = np.unique(key, return_inverse=True)
-        total, kinds = np.bincount(at, count), np.bincount(at)
-        lower = 10 ** self.log_probs(lambda d: (key % BASE**d, np.ones(len(key), bool)), symbol, depth - 1)
-        prob = (count + kinds[at] * lower) / (total + kinds)[at]
-        divergence = np.bincount(at, prob * np.log(prob / lower))
-        order = np.argsort(at * BASE + symbol)
-        self.levels.append((keys, np.log10(kinds / (total + kinds)), (at * BASE + symbol)[order], np.log10(prob)[order]))
-        return divergence
-
-    def prune(self, divergences: list[np.ndarray]) -> None:
-        """Drop contexts that fail the divergence test and are no suffix of a retained one."""
-        needed = np.empty(0, np.int64)
-        for depth in range(len(self.levels), 0, -1):
-            keys, back, entries, logs = self.levels[depth - 1]
-            stays = (divergences[depth - 1] >= DIVERGENCE) | np.isin(keys, needed)
-            number = np.cumsum(stays) - 1
-            owner = entries // BASE
-            kept = stays[owner]
-            self.levels[depth - 1] = (keys[stays], back[stays], number[owner[kept]] * BASE + entries[kept] % BASE, logs[kept])
-            needed = keys[stays] % BASE ** (depth - 1) if depth > 1 else needed
-        while self.levels and not len(self.levels[-1][0]):
-            self.levels.pop()
-
-
-def fit(training: DataFrame, symbols: dict[bytes, int], root: np.ndarray, tokens: int) -> SuffixTree:
-    tree, divergences, chosen = SuffixTree(root), [], None
-    least = max(8, -(-tokens // STATES))
-    for depth in range(1, DEPTH + 1):
-        counts = materialise(context_counts(training, symbols, depth, chosen), f"contexts{depth}")
-        often = counts.groupBy("key").agg(F.sum("c").alias("n")).where(F.col("n") >= least).select("key")
-        rows = counts.join(F.broadcast(often), "key").toPandas()
-        if not len(rows):
-            break
-        divergences.append(tree.grow(rows.key.to_numpy(), rows.symbol.to_numpy(np.int64), rows.c.to_numpy(np.float64), depth))
-        # A longer context is frequent only if what it begins with is a frequent continuation of the rest.
-        longer = rows[(rows.c >= least) & (rows.symbol != END)]
-        # key of (older..., newer) followed by symbol: the new symbol becomes the newest of the longer context.
-        chosen = np.sort(longer.key.to_numpy() * BASE + longer.symbol.to_numpy())
-        if not len(chosen):
-            break
-    tree.prune(divergences)
-    return tree
+    return texts.mapInArrow(run, ", ".join(f"{n} long" for n in [*names, "c"])).groupBy(*names).agg(F.sum("c").alias("c"))
+
+
+def pair_columns(numbers: Numbers, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of a candidate context of one symbol and its next symbol."""
+    a = before(x, 1)
+    rows = numbers.count(a) >= MIN_COUNT
+    return a[rows], x[rows]
+
+
+def triple_columns(x: np.ndarray, c1: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Triples of a candidate context of two symbols and its next symbol."""
+    b = before(x, 1)
+    rows = (b != END) & (before(c1, 1) >= MIN_COUNT)
+    return before(x, 2)[rows], b[rows], x[rows]
+
+
+def with_probability(rows: DataFrame, numbers: Numbers, schema: str, names: list[str]) -> DataFrame:
+    """Add p, smoothed towards ``lower`` (the root's where there is no such column), and d, what it adds to the divergence."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            c, n, kinds = arrays(batch, "c", "n", "kinds")
+            lower = batch.column("lower").to_numpy() if "lower" in batch.schema.names else numbers.root(*arrays(batch, "b"))
+            p = (c + kinds * lower) / (n + kinds)
+            yield pa.RecordBatch.from_arrays([*(batch.column(name) for name in names), pa.array(p), pa.array(p * np.log(p / lower))], [*names, "p", "d"])
+
+    return rows.mapInArrow(run, schema)
+
+
+def heads(rows: DataFrame, names: list[str]) -> DataFrame:
+    """(names, n, kinds) of contexts."""
+    return rows.groupBy(*names).agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("kinds"))
 
 
 def score(docs: DataFrame, held_out: Column) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, block-independent and in no order."""
+    spark = docs.sparkSession
     training = docs.where(~held_out).select(F.col("text").cast("binary").alias("raw"))
-    counts = materialise(word_counts(training), "unigrams")
+    unigrams = materialise(word_counts(training), "unigrams")
     ends = training.count()
-    words, kinds = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
-    tokens, kinds = words + ends, kinds + (ends > 0)
-    top = counts.orderBy(F.desc("c"), "word").limit(ALPHABET).collect()
-    symbols = {bytes(r.word): i + 2 for i, r in enumerate(top)} | {None: END}
-    known = {bytes(r.word): r.c for r in top}
-    total = tokens + kinds + 1
-    share = np.full(BASE, 1e-300)
-    share[END] = (ends + 1) / total
-    for r in top:
-        share[symbols[bytes(r.word)]] = (r.c + 1) / total
-    others = total - sum(r.c + 1 for r in top) - (ends + 1)  # the sum of c + 1 over other words, and 1 for unseen ones
-    if not ends:
-        others = 1
-    share[OTHER] = max(others, 1) / total
-    tree = fit(training, symbols, share, tokens)
+    words = numbered(unigrams)
+    numbers = Numbers([tuple(r) for r in unigrams.groupBy("c").count().orderBy(F.desc("c")).collect()], ends)
+    known = {bytes(r.word): r.id for r in words.where(F.col("id") <= CACHED).collect()}
 
     id_type = docs.schema["doc_id"].dataType.simpleString()
     size = docs.agg(F.coalesce(F.sum(F.length("text")), F.lit(0))).first()[0]
     blocks = max(1, -(-size // BLOCK_BYTES))
     dealt = docs.select("doc_id", held_out.alias("held_out"), F.col("text").cast("binary").alias("raw"), F.pmod(F.xxhash64("doc_id", F.col("text")), F.lit(blocks)).alias("block"))
 
-    def distinct(key, table):
+    def distinct_words(key, table):
         found: set[bytes] = set()
         for raw in table.column("raw").to_pylist():
             found.update(words_of(raw))
         found.difference_update(known)
         return pa.table({"block": pa.array([key[0].as_py()] * len(found), pa.int64()), "word": pa.array(list(found), pa.binary())})
 
-    needed = dealt.groupBy("block").applyInArrow(distinct, "block long, word binary")
-    dictionary = needed.join(counts, "word").select("block", "word", "c")
+    facts = ["doc_id", "held_out", "block", "n_tokens", "n_known", "base_score"]
+    fact_schema = f"doc_id {id_type}, held_out boolean, block long, n_tokens long, n_known long, base_score double"
 
-    def apply(key, texts, entries):
-        c_of = dict(zip(entries.column("word").to_pylist(), entries.column("c").to_pylist(), strict=True)) | known | {None: ends}
+    def encode(key, texts, entries):
+        get = (dict(zip(entries.column("word").to_pylist(), entries.column("id").to_pylist(), strict=True)) | known | {None: END}).get
         outs = []
         for batch in slices(texts.to_batches(), 256):
-            stream = Stream(symbols, [words_of(t) for t in batch.column("raw").to_pylist()])
-            c = np.fromiter((c_of.get(w, 0) for w in stream.flat), np.int64, len(stream.flat))
-            base = np.log10((c + 1) / total)
-            value = tree.log_probs(stream.keys, stream.x, DEPTH)
-            other = stream.x == OTHER
-            value[other] += np.log10((c[other] + 1) / max(others, 1))
-            at = np.cumsum(stream.lengths) - stream.lengths
-            cut = lambda v: np.add.reduceat(v, at)
-            outs.append(pa.table({"doc_id": batch.column("doc_id"), "held_out": batch.column("held_out"), "n_tokens": stream.lengths, "n_known": cut((c > 0).astype(np.int64)), "train_tokens": np.full(len(at), tokens), "base_score": cut(base), "score": cut(value)}))
-        return pa.concat_tables(outs) if outs else pa.schema([("doc_id", texts.schema.field("doc_id").type), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())]).empty_table()
+            split = [words_of(t) for t in batch.column("raw").to_pylist()]
+            lengths = np.fromiter(map(len, split), np.int64, len(split)) + 1
+            x = np.fromiter((get(w, numbers.unknown) for t in split for w in (*t, None)), np.int64, int(lengths.sum()))
+            c, at = numbers.count(x), np.cumsum(lengths) - lengths
+            ids = [p.tobytes() for p in np.split(x.astype(numbers.id_type), at[1:])]
+            outs.append(pa.table({"doc_id": batch.column("doc_id"), "held_out": batch.column("held_out"), "block": np.full(len(at), key[0].as_py()), "n_tokens": lengths, "n_known": np.add.reduceat((c > 0).astype(np.int64), at), "base_score": np.add.reduceat(np.log10((c + 1) / numbers.total), at), "ids": pa.array(ids, pa.binary())}))
+        return pa.concat_tables(outs) if outs else empty(texts, ["n_tokens", "n_known"], ["base_score"], ["ids"])
+
+    def empty(texts, longs, doubles, binaries, block=True):
+        fields = [("doc_id", texts.schema.field("doc_id").type), ("held_out", pa.bool_())] + [("block", pa.int64())] * block
+        return pa.schema(fields + [(n, pa.int64()) for n in longs] + [(n, pa.float64()) for n in doubles] + [(n, pa.binary()) for n in binaries]).empty_table()
+
+    dictionary = dealt.groupBy("block").applyInArrow(distinct_words, "block long, word binary").join(words.select("word", "id"), "word")
+    encoded = materialise(dealt.groupBy("block").cogroup(dictionary.groupBy("block")).applyInArrow(encode, f"{fact_schema}, ids binary"), "encoded")
+    discard(words)
+    discard(unigrams)
+    release(spark)
+
+    # Contexts of one symbol: pairs.
+    pairs = materialise(counted(encoded.where(~F.col("held_out")).select("ids"), numbers, lambda part: pair_columns(numbers, joined(part.column("ids"), numbers.id_type)), ["a", "b"]), "pairs")
+    release(spark)
+    first = materialise(heads(pairs, ["a"]), "heads")
+
+    def distinct_pairs(key, table):
+        a, b = pair_columns(numbers, joined(table.column("ids"), numbers.id_type))
+        row, _ = numbers.codes(a, b)
+        return pa.table({"block": np.full(len(row), key[0].as_py()), "a": a[row], "b": b[row]})
+
+    def annotate(key, texts, entries):
+        if not texts.num_rows:
+            return empty(texts, ["n_tokens", "n_known"], ["base_score"], ["ids", "counts"])
+        x = joined(texts.column("ids"), numbers.id_type)
+        a, b, c = arrays(entries, "a", "b", "c")
+        row, at = numbers.codes(np.concatenate([a, before(x, 1)]), np.concatenate([b, x]))
+        value = np.zeros(len(row), np.int64)
+        value[at[: len(a)]] = c
+        lengths = arrays(texts, "n_tokens")[0]
+        counts = [p.tobytes() for p in np.split(value[at[len(a) :]].astype(numbers.count_type), np.cumsum(lengths)[:-1])]
+        return texts.select([*facts, "ids"]).append_column("counts", pa.array(counts, pa.binary()))
+
+    found = encoded.select("block", "ids").groupBy("block").applyInArrow(distinct_pairs, "block long, a long, b long").join(pairs, ["a", "b"])
+    annotated = materialise(encoded.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(annotate, f"{fact_schema}, ids binary, counts binary"), "annotated")
+    discard(encoded)
+    release(spark)
+
+    # Contexts of two symbols: triples.
+    chances = materialise(with_probability(pairs.join(first, "a"), numbers, "a long, b long, p double, d double", ["a", "b"]), "chances")
+    discard(pairs)
+    triples = materialise(counted(annotated.where(~F.col("held_out")).select("ids", "counts"), numbers, lambda part: triple_columns(joined(part.column("ids"), numbers.id_type), joined(part.column("counts"), numbers.count_type)), ["a", "b", "s"]), "triples")
+    second = materialise(heads(triples, ["a", "b"]), "heads")
+    lower = chances.select(F.col("a").alias("b"), F.col("b").alias("s"), F.col("p").alias("lower"))
+    gains = with_probability(triples.join(lower, ["b", "s"]).join(second, ["a", "b"]), numbers, "a long, b long, p double, d double", ["a", "b"]).groupBy("a", "b").agg(F.sum("d").alias("d"))
+    kept2 = materialise(second.join(gains.where(F.col("d") >= DIVERGENCE), ["a", "b"]).select("a", "b", "kinds"), "states")
+    needed = kept2.select(F.col("b").alias("a")).distinct()
+    diverging = chances.groupBy("a").agg(F.sum("d").alias("d")).where(F.col("d") >= DIVERGENCE).select("a")
+    kept1 = first.join(diverging.union(needed).distinct(), "a").select("a", "kinds")
+    none = F.lit(NONE).cast("long")
+    states = materialise(
+        kept1.select("a", none.alias("b"), none.alias("s"), F.col("kinds").alias("value"))
+        .union(kept2.select("a", "b", none, "kinds"))
+        .union(triples.join(kept2.select("a", "b"), ["a", "b"]).select("a", "b", "s", "c")), "states")
+    for table in (chances, triples, first, second, kept2):
+        discard(table)
+    release(spark)
+
+    def keys(x: np.ndarray, c1: np.ndarray):
+        a = before(x, 1)
+        one = np.flatnonzero(numbers.count(a) >= MIN_COUNT)
+        two = np.flatnonzero((a != END) & (before(c1, 1) >= MIN_COUNT))
+        older, newer = before(x, 2)[two], a[two]
+        no = np.full(max(len(one), len(two)), NONE)
+        columns = [np.concatenate(c) for c in ((a[one], older, older), (no[: len(one)], newer, newer), (no[: len(one)], no[: len(two)], x[two]))]
+        return one, two, columns
+
+    def distinct_keys(key, table):
+        columns = keys(joined(table.column("ids"), numbers.id_type), joined(table.column("counts"), numbers.count_type))[2]
+        row, _ = numbers.codes(*columns)
+        return pa.table({"block": np.full(len(row), key[0].as_py()), **{n: c[row] for n, c in zip("abs", columns, strict=True)}})
 
+    def apply(key, texts, entries):
+        if not texts.num_rows:
+            return empty(texts, ["n_tokens", "n_known", "train_tokens"], ["base_score", "score"], [], block=False)
+        x, c1 = joined(texts.column("ids"), numbers.id_type), joined(texts.column("counts"), numbers.count_type)
+        one, two, columns = keys(x, c1)
+        table = arrays(entries, "a", "b", "s")
+        row, at = numbers.codes(*(np.concatenate(c) for c in zip(table, columns, strict=True)))
+        value = np.zeros(len(row), np.int64)
+        value[at[: len(table[0])]] = arrays(entries, "value")[0]
+        kinds1, kinds2, c2 = np.split(value[at[len(table[0]) :]], [len(one), len(one) + len(two)])
+        p = numbers.root(x)
+        # A context that isn't retained has no entry, and so no next symbols: the suffix's probability stays.
+        p[one] = np.where(kinds1 > 0, (c1[one] + kinds1 * p[one]) / (numbers.count(before(x, 1)[one]) + kinds1), p[one])
+        p[two] = np.where(kinds2 > 0, (c2 + kinds2 * p[two]) / (before(c1, 1)[two] + kinds2), p[two])
+        lengths = arrays(texts, "n_tokens")[0]
+        total = np.add.reduceat(np.log10(p), np.cumsum(lengths) - lengths)
+        return pa.table({"doc_id": texts.column("doc_id"), "held_out": texts.column("held_out"), "n_tokens": lengths, "n_known": texts.column("n_known"), "train_tokens": np.full(len(lengths), numbers.tokens), "base_score": texts.column("base_score"), "score": total})
+
+    entries = annotated.select("block", "ids", "counts").groupBy("block").applyInArrow(distinct_keys, "block long, a long, b long, s long").join(states, ["a", "b", "s"])
     schema = f"doc_id {id_type}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return dealt.groupBy("block").cogroup(dictionary.groupBy("block")).applyInArrow(apply, schema)
+    return annotated.groupBy("block").cogroup(entries.groupBy("block")).applyInArrow(apply, schema)

@@ -228,6 +228,51 @@ def test_base_score_and_held_out_gain(spark, small):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
+def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    successor = rng.integers(0, 9000, (9000, 2))
+    rows = []
+    for i in range(700):
+        w = [int(rng.zipf(1.2)) % 9000]
+        for _ in range(int(rng.integers(0, 130))):
+            w.append(int(successor[w[-1], rng.integers(0, 2)]) if rng.random() < 0.6 else int(rng.zipf(1.2)) % 9000)
+        rows.append((i, " ".join(f"w{x}" for x in w)))
+    rows += [(700, None), (701, ""), (None, rows[3][1]), (5, rows[5][1])]
+    monkeypatch.setattr(lm_score, "BLOCK_BYTES", 60_000)
+    got = collections.defaultdict(list)
+    for r in lm_score.score(spark.createDataFrame(rows, "doc_id long, text string"), held_out(7)).collect():
+        got[r.doc_id].append(r.score)
+    seqs = [(i, [*words(t), None]) for i, t in rows]
+    training = [t for i, t in seqs if i is None or zlib.crc32(str(i).encode()) % 7 != 2]
+    c = collections.Counter(w for t in training for w in t)
+    total = sum(c.values()) + len(c) + 1
+    following = collections.defaultdict(collections.Counter)
+    for t in training:
+        for j, w in enumerate(t):
+            following[(t[j - 1] if j else None,)][w] += 1
+            if j:
+                following[(t[j - 2] if j > 1 else None, t[j - 1])][w] += 1
+    candidates = {k: f for k, f in following.items() if sum(f.values()) >= 8}
+    assert sum(c.values()) > 8 * 2048 and len(c) > 4096 and sum(len(k) == 2 for k in candidates) > 100
+
+    def prob(context, w, states):
+        if not context:
+            return (c[w] + 1) / total
+        low = prob(context[1:], w, states)
+        if context not in states:
+            return low
+        f = states[context]
+        return (f[w] + len(f) * low) / (sum(f.values()) + len(f))
+
+    kept = {k for k, f in candidates.items() if sum((p := prob(k, w, candidates)) * math.log(p / prob(k[1:], w, candidates)) for w in f) >= 0.02}
+    kept |= {k[1:] for k in kept if len(k) == 2}
+    states = {k: candidates[k] for k in kept}
+    assert len(got) == 703 and len(got[5]) == 2
+    for i, t in seqs:
+        want = sum(math.log10(prob(((t[j - 2] if j > 1 else None), t[j - 1]) if j else (None,), w, states)) for j, w in enumerate(t))
+        assert got[i] == pytest.approx([want] * len(got[i]), rel=1e-9)
+
+
 def test_language(spark, small, docs, empty):
     table = spark.read.parquet(f"{small}/documents.parquet")
     got = langid.identify(table, held_out(4)).join(table.select("doc_id", "lang"), "doc_id").where("held_out and lang_pred <> 'und'").collect()
