@@ -6,9 +6,14 @@ Everything is keyed by ``qid`` so that one plan answers any number of queries ov
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.tables import materialise
+
 
 def ranked(scores: DataFrame, k: int) -> DataFrame:
     """The best ``k`` per qid by (score rounded to 9 places, doc_id): qid, doc_id, score, rank."""
@@ -104,3 +109,33 @@ def monotone_violations(d_u: DataFrame, qhat: list[float], sample: int) -> DataF
     a, b = (rows.select(F.col("doc_id").alias(n), F.col("v").alias(f"v_{n}"), F.col("score").alias(f"s_{n}")) for n in ("low", "high"))
     dominates = F.forall(F.zip_with("v_low", "v_high", lambda x, y: x <= y), lambda t: t)
     return a.join(F.broadcast(b), (F.col("low") != F.col("high")) & dominates & (F.col("s_low") > F.col("s_high") + 1e-9)).select("low", "high", F.round("s_low", 6).alias("score_low"), F.round("s_high", 6).alias("score_high"))
+
+
+def dominated(d_u: DataFrame, qhat: list[float], block: int = 2000) -> DataFrame:
+    """(doc_id, score, dominated, by, by_score, pairs): every document, whether another is at least as large in every
+    concept but scores less, the least id of such a document, its score and how many there are. Blocks of documents are
+    compared with each other; documents without any concept have no score and don't take part."""
+    q = F.array(*[F.lit(x) for x in qhat])
+    rows = dense(d_u, len(qhat)).where(F.exists("v", lambda x: x != 0))
+    rows = materialise(rows.withColumn("score", dot(F.col("v"), q) / F.sqrt(dot(F.col("v"), F.col("v")))), "scored")
+    n = max(1, -(-rows.count() // block))
+    dealt = rows.withColumn("at", F.pmod(F.xxhash64("doc_id"), F.lit(n)).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    low, high = dealt.withColumn("i", F.col("at")).withColumn("j", every), dealt.withColumn("j", F.col("at")).withColumn("i", every)
+    id_type, width = rows.schema["doc_id"].dataType.simpleString(), len(qhat)
+
+    def compare(lows: pa.Table, highs: pa.Table) -> pa.Table:
+        (ids, v, s), (other, w, t) = ((x.column("doc_id"), x.column("v").combine_chunks().flatten().to_numpy().reshape(-1, width), x.column("score").to_numpy()) for x in (lows, highs))
+        order = np.array(pc.sort_indices(other), dtype=np.int64)
+        w, t = w[order], t[order]
+        count, first = np.zeros(len(s), np.int64), np.zeros(len(s), np.int64)
+        for r in range(len(s)):
+            hit = (t < s[r] - 1e-9) & (w >= v[r]).all(axis=1)
+            count[r], first[r] = hit.sum(), hit.argmax() if len(hit) else 0
+        hits = np.flatnonzero(count)
+        at = order[first[hits]]
+        return pa.table({"doc_id": ids.take(hits), "by": other.take(at), "by_score": t[first[hits]], "pairs": count[hits]})
+
+    found = low.groupBy("i", "j").cogroup(high.groupBy("i", "j")).applyInArrow(compare, f"doc_id {id_type}, by {id_type}, by_score double, pairs long")
+    best = found.groupBy("doc_id").agg(F.min(F.struct("by", "by_score")).alias("best"), F.sum("pairs").alias("pairs"))
+    return rows.join(best, "doc_id", "left").select("doc_id", F.round("score", 6).alias("score"), F.col("pairs").isNotNull().alias("dominated"), F.col("best.by").alias("by"), F.round("best.by_score", 6).alias("by_score"), F.coalesce("pairs", F.lit(0).cast("long")).alias("pairs"))

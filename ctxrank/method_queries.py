@@ -439,6 +439,14 @@ def monotone_violations(spark, d):
     return S.monotone_violations(S.project(w.postings, w.u), qhat, 300)
 
 
+@register("monotone_violations_whole")
+def monotone_violations_whole(spark, d):
+    """All documents, one row each: the pairs themselves grow with the square of the documents."""
+    w = W.workload(spark, d, "dense", c=4, n=8)
+    qhat = min(S.query_vectors(w.q, w.u, 4).items())[1]
+    return S.dominated(S.project(w.postings, w.u), qhat)
+
+
 @register("cone_snapshot")
 def cone_snapshot(spark, d):
     w = W.workload(spark, d, "dense", c=8, words=3, n=1)

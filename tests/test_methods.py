@@ -37,6 +37,24 @@ def test_cosine_is_not_monotone(spark):
     assert [(r.low, r.high) for r in S.monotone_violations(d_u, [h, h], 10).collect()] == [(1, 2)]
 
 
+def test_dominated_covers_all_documents(spark):
+    rng = np.random.default_rng(3)
+    v = rng.integers(0, 5, (700, 3)).astype(float)
+    q = [0.6, 0.0, 0.8]
+    d_u = spark.createDataFrame([(i, h, float(x)) for i, r in enumerate(v) for h, x in enumerate(r) if x], "doc_id long, concept int, weight double")
+    got = {r.doc_id: r for r in S.dominated(d_u, q, 150).collect()}
+    used = [i for i in range(700) if v[i].any()]
+    s = {i: float(v[i] @ q / np.sqrt(v[i] @ v[i])) for i in used}
+    assert sorted(got) == used
+    for i in used:
+        by = [j for j in used if (v[i] <= v[j]).all() and s[i] > s[j] + 1e-9]
+        assert (got[i].dominated, got[i].by, got[i].pairs) == (bool(by), by[0] if by else None, len(by))
+        assert got[i].score == pytest.approx(s[i], abs=1e-6) and (not by or got[i].by_score == pytest.approx(s[by[0]], abs=1e-6))
+    assert any(r.dominated and r.doc_id >= 300 for r in got.values())
+    assert S.dominated(d_u.where("doc_id < 12"), q, 2).count() == sum(i < 12 for i in used)
+    assert not S.dominated(d_u.limit(0), q).collect()
+
+
 def test_scans_equal_accumulators(spark, dense, truth):
     assert rows(B.scan_sql(spark, dense.postings, dense.q, dense.u, 10)) == truth
     assert rows(B.scan_vectors(dense.postings, dense.q, dense.u, 10)) == truth
