@@ -201,6 +201,14 @@ def relate_levenshtein(spark, d):
     return context.relate(v.where(F.col("term").rlike("^[a-z]+$")), labels, 1).withColumn("weight", F.round("weight", 6))
 
 
+@register("relate_levenshtein_whole")
+def relate_levenshtein_whole(spark, d):
+    """The whole vocabulary; distances are in code points, which DuckDB's levenshtein does not count."""
+    labels = spark.createDataFrame([(0, "the"), (1, "that"), (2, "tion"), (3, "with")], "concept int, label string")
+    v = weights.vocabulary(weights.build(text.tokens(table(spark, d, "documents")), "binary"))
+    return context.relate(v, labels, 1).withColumn("weight", F.round("weight", 6))
+
+
 @register("context_mined_links", fixture("dense") + ", t AS (SELECT DISTINCT term FROM ranks WHERE r < 12), x AS (SELECT * FROM postings JOIN t USING (term)), n AS (SELECT term, sqrt(sum(weight * weight)) AS n FROM x GROUP BY 1) SELECT a.term AS concept_a, b.term AS concept_b, round(sum(a.weight * b.weight) / (max(na.n) * max(nb.n)), 6) AS weight FROM x a JOIN x b USING (doc_id) JOIN n na ON na.term = a.term JOIN n nb ON nb.term = b.term GROUP BY 1, 2")
 def context_mined_links(spark, d):
     p = materialise(W.cust_name(spark, d), "dense")

@@ -55,6 +55,26 @@ def test_dominated_covers_all_documents(spark):
     assert not S.dominated(d_u.limit(0), q).collect()
 
 
+def test_relation_covers_the_whole_vocabulary(spark, tmp_path):
+    from ctxrank.method_queries import QUERIES
+
+    terms = ["tion", "étion", "ètion", "tioné", "tiôn", "çtionx", "the", "thé", "über", "日本", "with", "tha", "that"]
+    labels = ["the", "that", "tion", "with"]
+    spark.createDataFrame([(1, " ".join(terms))], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+
+    def distance(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row = row, [i]
+            for j, y in enumerate(b, 1):
+                row.append(min(last[j] + 1, row[-1] + 1, last[j - 1] + (x != y)))
+        return row[-1]
+
+    want = {(t, c): round(1 - distance(t, x) / max(len(t), len(x)), 6) for t in terms for c, x in enumerate(labels) if distance(t, x) <= 1}
+    got = {(r.term, r.concept): r.weight for r in QUERIES["relate_levenshtein_whole"](spark, str(tmp_path)).collect()}
+    assert got == pytest.approx(want) and ("étion", 2) in got and ("thé", 0) in got
+
+
 def test_scans_equal_accumulators(spark, dense, truth):
     assert rows(B.scan_sql(spark, dense.postings, dense.q, dense.u, 10)) == truth
     assert rows(B.scan_vectors(dense.postings, dense.q, dense.u, 10)) == truth
