@@ -37,6 +37,7 @@ from .wordtable import slices
 WORDS = 5
 NUM, DEN = 80, 100  # link when DEN * intersection >= NUM * union
 GROUPS = 64
+COUNT = "<u4"  # a coordinate: shingles of a group
 LEAF = 16  # points per leaf
 TILE = 512  # points per tree
 DIRECT = 256  # pairs of a block that are compared without a tree
@@ -144,7 +145,7 @@ def prefixes(docs: DataFrame, common: np.ndarray) -> DataFrame:
                 light = s[~hit][:first]
                 heavy = s[hit][np.argsort(rank[i[hit]])][: first - len(light)] if len(by_hash) else s[:0]
                 ns.append(n)
-                points.append(np.minimum(group_counts(s), 65535).astype("<u2").tobytes())
+                points.append(group_counts(s).astype(COUNT).tobytes())
                 rare.append(light.view(np.int64))
                 often.append(heavy.view(np.int64))
             arrays = [part.column("id"), pa.array(ns, pa.int64()), pa.array(points, pa.binary()), pa.array(rare, pa.list_(pa.int64())), pa.array(often, pa.list_(pa.int64()))]
@@ -186,7 +187,7 @@ def possible(pairs: DataFrame, points: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), dtype="<u2").reshape(-1, GROUPS) for c in ("pa", "pb"))
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), dtype=COUNT).reshape(-1, GROUPS) for c in ("pa", "pb"))
             keep = pa.array(reachable(np.minimum(x, y).sum(axis=1, dtype=np.int64), batch.column("na").to_numpy(), batch.column("nb").to_numpy()))
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], ["a", "b"])
 
@@ -286,7 +287,7 @@ def cross_candidates(members: DataFrame) -> DataFrame:
     def unpack(column: pa.ListArray):
         flat = column.flatten()
         ids, comps, sizes_ = (flat.field(n).to_numpy() for n in ("id", "comp", "n"))
-        points = np.frombuffer(b"".join(flat.field("point").to_pylist()), dtype="<u2").reshape(len(ids), GROUPS)
+        points = np.frombuffer(b"".join(flat.field("point").to_pylist()), dtype=COUNT).reshape(len(ids), GROUPS)
         lengths = column.value_lengths().to_numpy()
         return ids, comps, sizes_, points, lengths, np.cumsum(lengths) - lengths
 

@@ -9,6 +9,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -112,6 +113,17 @@ def test_tree_join_loses_no_pair():
             assert not (possible and 100 * min(sizes[i], sizes[j]) >= 80 * max(sizes[i], sizes[j])) or (i, j) in got
 
 
+def test_group_counts_of_a_very_large_set_are_whole(monkeypatch):
+    shingles = np.sort(np.arange(70_000, dtype=np.uint64) + (np.uint64(5) << np.uint64(58)))
+    monkeypatch.setattr(ngram_join, "Shingler", lambda: type("Fixed", (), {"of": lambda self, raw: shingles})())
+    monkeypatch.setattr(ngram_join, "raw_texts", lambda docs: type("Local", (), {"mapInArrow": lambda self, run, schema: run})())
+    run = ngram_join.prefixes(None, np.empty(0, np.uint64))
+    batch = pa.RecordBatch.from_arrays([pa.array([1]), pa.array([b"x"])], ["id", "raw"])
+    row = next(run(iter([batch]))).to_pylist()[0]
+    point = np.frombuffer(row["point"], dtype=f"<u{len(row['point']) // ngram_join.GROUPS}")
+    assert row["n"] == 70_000 and point.tolist() == [70_000 * (g == 5) for g in range(ngram_join.GROUPS)]
+
+
 def test_exact_dedup(docs, texts, empty):
     groups = collections.defaultdict(list)
     for i, t in texts:
