@@ -492,7 +492,7 @@ def access_counts(spark, d):
 
 @register("precision_sweep")
 def precision_sweep(spark, d):
-    return W.precision_sweep(W.workload(spark, d, "dense"), (5, 10, 20), ("accumulate", "cone", "box", "rewrite", "cosine", "diagonal"))
+    return W.precision_sweep(W.workload(spark, d, "dense"))
 
 
 @register("zipf_generator", "SELECT 1000::BIGINT AS docs, 50000::BIGINT AS postings")

@@ -37,6 +37,15 @@ def test_cosine_is_not_monotone(spark):
     assert [(r.low, r.high) for r in S.monotone_violations(d_u, [h, h], 10).collect()] == [(1, 2)]
 
 
+def test_registered_precision_sweep_has_all_methods(spark, small):
+    from ctxrank.method_queries import QUERIES
+
+    got = {(r.method, r.k): r.precision for r in QUERIES["precision_sweep"](spark, small).collect()}
+    assert set(got) == {(m, k) for m in W.METHODS for k in (5, 10, 20, 50, 100)}
+    assert all(got[m, k] == 1.0 for m in ("accumulate", "cone", "box") for k in (5, 10, 20, 50, 100))
+    assert all(0 <= p <= 1 for p in got.values())
+
+
 def test_dominated_covers_all_documents(spark):
     rng = np.random.default_rng(3)
     v = rng.integers(0, 5, (700, 3)).astype(float)
