@@ -8,13 +8,15 @@ repeated results; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import itertools
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .wordtable import default_vocabulary, slices, table_for
+from .wordtable import default_vocabulary, table_for
+from .words import slices
 
 
 def encode(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
@@ -25,8 +27,8 @@ def encode(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = table_for(where)
         for part in slices(batches):
-            ids = table.encode_batch(part.column("raw").to_pylist())
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([x.astype("int32") for x in ids], pa.list_(pa.int32()))], ["doc_id", "ids"])
+            ids, starts = table.encode_batch(part.column("raw"))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pa.array(ids.astype("int32")))], ["doc_id", "ids"])
 
     return docs.select("doc_id", F.col("text").cast("binary").alias("raw")).mapInArrow(run, f"doc_id {kind}, ids array<int>")
 
@@ -55,8 +57,9 @@ def digest_round_trip(docs: DataFrame, vocabulary: str | None = None) -> DataFra
         names = [str(i) for i in range(len(table.pieces))]
         for part in slices(batches):
             n, a, b = [], [], []
-            for ids in table.encode_batch(part.column("raw").to_pylist()):
-                listed = ids.tolist()
+            ids, starts = table.encode_batch(part.column("raw"))
+            for first, last in itertools.pairwise(starts.tolist()):
+                listed = ids[first:last].tolist()
                 n.append(len(listed))
                 a.append(hashlib.sha256(" ".join(map(names.__getitem__, listed)).encode()).hexdigest())
                 b.append(hashlib.sha256(" ".join(map(table.pieces.__getitem__, listed)).encode()).hexdigest())

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise
-from .wordtable import slices
+from .words import slices
 
 ORDER = 5
 TRAIN_DOCS = 1_500  # labelled documents per language at most

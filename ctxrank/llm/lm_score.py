@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import discard, materialise, release, words_of
-from .wordtable import slices
+from .words import slices
 
 MIN_COUNT = 8  # occurrences of a candidate context
 DEPTH = 2

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from .common import discard, materialise, release, words_of
 from .components import components
-from .wordtable import slices
+from .words import slices
 
 WORDS = 5
 NUM, DEN = 80, 100  # link when DEN * intersection >= NUM * union

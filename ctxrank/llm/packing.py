@@ -3,8 +3,8 @@
 Every task packs the documents of its own partition, so no text moves. Documents longer than a window fill
 windows of their own and leave a rest; rests are gathered into groups whose total is a whole number of windows (the
 last rest of a group is cut there). Differencing merges partial partitions of a group so that their imbalances
-oppose, which gives near-equal windows; since pieces may be cut freely, what a window has over its capacity is cut
-off and moved to windows below it. Without cutting, the window count rises until every window fits.
+oppose, which gives near-equal windows, and the window count rises until none exceeds its capacity. Since pieces may
+be cut freely, the lightest of the additional windows are then cut up to fill the room of the others.
 What is left at the end of a task is laid out in sequences whose lengths are powers of two, so nothing is padded.
 
 Sequence ids are (partition << 40) + number, so they are unique, and the same when a task is run again on the
@@ -25,7 +25,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .wordtable import default_vocabulary, slices, table_for
+from .wordtable import default_vocabulary, table_for
+from .words import slices
 
 WINDOW = 4096
 END_ID = 2
@@ -73,16 +74,16 @@ def pack_whole(sizes: list[int], capacity: int) -> list[list[int]]:
 
 
 def pack_cut(pieces: list[Piece], capacity: int) -> list[list[Piece]]:
-    """Full windows from pieces whose total is a whole number of windows; only windows over capacity are cut."""
-    parts = [[pieces[i] for i in p] for p in differencing([p[2] for p in pieces], sum(p[2] for p in pieces) // capacity)]
-    spare: list[Piece] = []
-    for part in parts:
-        over = sum(p[2] for p in part) - capacity
-        while over > 0:
-            doc, start, length = part.pop()
-            part += [(doc, start, length - over)] if length > over else []
-            spare.append((doc, start + max(0, length - over), min(length, over)))
-            over -= min(length, over)
+    """Full windows from pieces whose total is a whole number of windows.
+
+    Whole pieces are packed first, in as many windows as that takes. The heaviest windows, as many as the total fills,
+    stay; the pieces of the others are what is left, and are cut to fill their room.
+    """
+    parts = [[pieces[i] for i in p] for p in pack_whole([p[2] for p in pieces], capacity)]
+    parts.sort(key=lambda part: -sum(p[2] for p in part))
+    full = sum(p[2] for p in pieces) // capacity
+    spare = [p for part in parts[full:] for p in part]
+    parts = parts[:full] + [[] for _ in range(full - len(parts))]
     for part in parts:
         room = capacity - sum(p[2] for p in part)
         while room > 0:
@@ -187,8 +188,9 @@ def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW, e
         end = np.array([end_id], dtype=np.uint32)
         for part in slices(batches):
             id_type = part.schema.field("doc_id").type
-            for doc_id, ids in zip(part.column("doc_id").to_pylist(), table.encode_batch(part.column("raw").to_pylist()), strict=True):
-                ids = np.concatenate([ids, end])
+            all_ids, starts = table.encode_batch(part.column("raw"))
+            for doc_id, first, last in zip(part.column("doc_id").to_pylist(), starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+                ids = np.concatenate([all_ids[first:last], end])
                 held[number] = [doc_id, ids, len(ids)]
                 for done in packer.add(number, len(ids)):
                     place(done)

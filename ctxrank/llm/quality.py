@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialise
-from .wordtable import slices
+from .words import slices
 
 BUCKETS = 1 << 15
 TARGET_DOCS = 20_000  # labelled good documents that the target model counts at most

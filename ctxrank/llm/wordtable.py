@@ -1,20 +1,30 @@
 """Distinct-word tables for the public word-BPE tokenizer.
 
 The tokenizer drops white space and never lets a token cross it, so the ids of a text are the ids of its
-blank-separated words in order. Each task keeps a table of the distinct words that it has met: a word is encoded
-once, and the ids of a text are joined back by position with two array look-ups. The table is dropped and begun
-anew beyond ``TABLE_WORDS`` words, so its memory is bounded whatever the vocabulary of the corpus.
+blank-separated words in order. Arrow splits and numbers the words of a batch (``words``); each worker keeps a table of
+the distinct words that it has met, so a word is encoded once, and the ids of a text are joined back by position with
+array look-ups. Both tables are dropped and begun anew beyond their size, so memory is bounded whatever the vocabulary.
+
+A word of printable ASCII and Latin-1 letters is its lower-cased pre-tokens (letters, a digit, other signs) in order, and
+each distinct pre-token goes through the tokenizer's BPE model once. Other words go through the whole tokenizer.
 """
 
 from __future__ import annotations
 
 import os
+import re
 
 import numpy as np
+import pyarrow as pa
+
+from .words import Words, slices
 
-TABLE_WORDS = 1_000_000  # words in a worker's table at most, some 200 MB
-RUN_WORDS = 512  # words that are encoded as one text
+TABLE_WORDS = 1_000_000  # words, and pre-tokens, in a worker's table at most, some 200 MB
 TABLE_WORD_BYTES = 64  # longer words are encoded where they stand and not kept
+#: Fixed values of the tokenizer's file, on the characters of ``PLAIN``: what splits a word, and how BPE sees bytes.
+PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]+")
+PRE_TOKEN = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^0-9a-zß-öø-ÿ]+")
+SPLIT_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 
 def default_vocabulary() -> str:
@@ -27,21 +37,37 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def byte_letters() -> list[str]:
+    """The letter that byte-level BPE uses for each byte: itself where it prints in Latin-1, else the next one from 256 on."""
+    own = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    rest = [b for b in range(256) if b not in own]
+    return [chr(b) if b in own else chr(256 + rest.index(b)) for b in range(256)]
+
+
 class WordTable:
-    """word -> ids, filled as words are met; ``encode`` gives the ids of a whole text."""
+    """word -> ids, filled as words are met; ``encode_batch`` gives the ids of whole texts."""
 
     def __init__(self, vocabulary: str):
+        import json
+
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        with open(vocabulary, encoding="utf-8") as f:
+            shape = json.load(f)
+        if shape.get("decoder") or shape.get("post_processor"):
+            raise ValueError("a vocabulary with a decoder or post-processor is not a word-BPE one")
+        splits = json.dumps(shape.get("pre_tokenizer"))
+        lowers = json.dumps(shape.get("normalizer"))
+        #: whether words of PLAIN may go by their pre-tokens; another file's words all go through the whole tokenizer
+        self.known_shape = json.dumps(SPLIT_PATTERN) in splits and "ByteLevel" in splits and "Lowercase" in lowers and "NFC" in lowers
         self.tokenizer = Tokenizer.from_file(vocabulary)
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
-        size = self.tokenizer.get_vocab_size()
-        self.mark_id = next(iter(sorted(self.tokenizer.get_added_tokens_decoder())))
-        self.mark = self.tokenizer.id_to_token(self.mark_id)
-        self.mark_bytes = self.mark.encode()
-        self.pieces = [self.tokenizer.id_to_token(i) or "" for i in range(size)]
+        self.marks = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.pieces = [self.tokenizer.id_to_token(i) or "" for i in range(self.tokenizer.get_vocab_size())]
+        self.letters = byte_letters()
+        self.parts: dict[str, tuple[int, ...]] = {}
         self._begin()
 
     def _begin(self) -> None:
@@ -51,25 +77,43 @@ class WordTable:
         self.lengths = np.zeros(1 << 15, dtype=np.int64)
         self.used = 0
 
-    def _encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all words, one after the other; number of ids per word).
-
-        Many words go to the tokenizer as one text, with a special token between them: it splits a text at special
-        tokens before anything else, so the words don't see each other, and its id marks where a word ends.
-        """
-        if any(self.mark_bytes in w for w in words):
-            parts = [self.tokenizer.encode(w.decode("utf-8"), add_special_tokens=False).ids for w in words]
-            return np.array([i for p in parts for i in p], dtype=np.uint32), np.array([len(p) for p in parts], dtype=np.int64)
-        runs = ["".join([w.decode("utf-8") + self.mark for w in words[at : at + RUN_WORDS]]) for at in range(0, len(words), RUN_WORDS)]
-        ids = np.concatenate([np.array(e.ids, dtype=np.uint32) for e in self.tokenizer.encode_batch_fast(runs, add_special_tokens=False)])
-        ends = np.flatnonzero(ids == self.mark_id)
-        return ids[ids != self.mark_id], np.diff(ends, prepend=-1) - 1
+    def _part(self, part: str) -> tuple[int, ...]:
+        """The ids of a pre-token."""
+        if len(self.parts) >= TABLE_WORDS:
+            self.parts.clear()
+        seen = part if part.isascii() else "".join([self.letters[b] for b in part.encode()])
+        found = tuple([t.id for t in self.tokenizer.model.tokenize(seen)])
+        if len(part) <= TABLE_WORD_BYTES:
+            self.parts[part] = found
+        return found
+
+    def _encode(self, words: list[bytes]) -> tuple[list[int], list[int]]:
+        """(ids of all words, one after the other; number of ids per word)."""
+        found: list[tuple[int, ...] | None] = []
+        hard: list[str] = []
+        get = self.parts.get
+        for w in words:
+            s = w.decode("utf-8", "replace")
+            if not self.known_shape or not PLAIN.fullmatch(s) or (b"<|" in w and any(m in w for m in self.marks)):
+                found.append(None)
+                hard.append(s)
+                continue
+            pieces = PRE_TOKEN.findall(s.lower())
+            if len(pieces) == 1:
+                ids = get(pieces[0])
+                found.append(self._part(pieces[0]) if ids is None else ids)
+            else:
+                ids = ()
+                for p in pieces:
+                    one = get(p)
+                    ids += self._part(p) if one is None else one
+                found.append(ids)
+        if hard:
+            rest = iter(self.tokenizer.encode_batch_fast(hard, add_special_tokens=False))
+            found = [tuple(next(rest).ids) if ids is None else ids for ids in found]
+        return [i for ids in found for i in ids], [len(ids) for ids in found]
 
     def _learn(self, words: list[bytes]) -> None:
-        marked = [w for w in words if self.mark_bytes in w]
-        if marked and len(marked) < len(words):
-            self._learn(marked)
-            words = [w for w in words if self.mark_bytes not in w]
         ids, lengths = self._encode(words)
         first, n = len(self.codes), len(ids)
         while first + len(words) > len(self.starts):
@@ -83,40 +127,31 @@ class WordTable:
         self.used += n
         self.codes.update(zip(words, range(first, first + len(words)), strict=True))
 
-    def encode_batch(self, texts: list[bytes | None]) -> list[np.ndarray]:
-        """The ids of each text, as uint32 arrays."""
-        split = [t.split() if t else [] for t in texts]
-        fresh = {w for words in split for w in words}.difference(self.codes)
-        if any(len(w) > TABLE_WORD_BYTES for w in fresh):
-            fresh = {w for w in fresh if len(w) <= TABLE_WORD_BYTES}
+    def encode_batch(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts of a binary column one after the other, starts of the texts in them, one more than texts)."""
+        found = Words(column)
+        get = self.codes.get
+        fresh = [w for w in found.table if w not in self.codes and len(w) <= TABLE_WORD_BYTES]
         if len(self.codes) + len(fresh) > TABLE_WORDS and self.codes:
             self._begin()
-            fresh = {w for words in split for w in words if len(w) <= TABLE_WORD_BYTES}
+            get, fresh = self.codes.get, [w for w in found.table if len(w) <= TABLE_WORD_BYTES]
         if fresh:
-            self._learn(list(fresh))
-        return [self._take(words) for words in split]
-
-    def _take(self, words: list[bytes]) -> np.ndarray:
-        if not words:
-            return np.empty(0, dtype=np.uint32)
-        try:
-            codes = np.fromiter(map(self.codes.__getitem__, words), dtype=np.int64, count=len(words))
-        except KeyError:  # it has a word too long to be kept
-            return self._mixed(words)
-        lengths = self.lengths[codes]
-        ends = np.cumsum(lengths)
-        at = np.arange(int(ends[-1]), dtype=np.int64)
-        return self.ids[at + np.repeat(self.starts[codes] - (ends - lengths), lengths)]
-
-    def _mixed(self, words: list[bytes]) -> np.ndarray:
-        parts, run = [], []
-        for w in words:
-            if w in self.codes:
-                run.append(w)
-                continue
-            parts += [self._take(run), self._encode([w])[0]]
-            run = []
-        return np.concatenate([*parts, self._take(run)])
+            self._learn(fresh)
+        # Words of this batch that the table doesn't keep follow its ids.
+        codes = [get(w, -1) for w in found.table]
+        code = np.array(codes, dtype=np.int64)
+        starts, lengths, ids = self.starts[code], self.lengths[code], self.ids
+        loose = np.flatnonzero(code < 0)
+        if len(loose):
+            more, n = self._encode([found.table[i] for i in loose])
+            starts[loose] = self.used + np.cumsum(n) - n
+            lengths[loose] = n
+            ids = np.concatenate([self.ids[: self.used], np.array(more, dtype=np.uint32)])
+        counts = lengths[found.codes]
+        ends = np.cumsum(counts)
+        at = np.arange(int(ends[-1]) if len(ends) else 0, dtype=np.int64)
+        at += np.repeat(starts[found.codes] - (ends - counts), counts)
+        return ids[at], np.concatenate([[0], ends])[found.starts]
 
     def decode(self, ids: np.ndarray) -> str:
         """The text of ids through the id-to-piece table; this vocabulary has no decoder, so pieces are joined by blanks."""
@@ -131,10 +166,3 @@ def table_for(vocabulary: str) -> WordTable:
     if vocabulary not in _TABLES:
         _TABLES[vocabulary] = WordTable(vocabulary)
     return _TABLES[vocabulary]
-
-
-def slices(batches, rows: int = 1024):
-    """Arrow batches cut into parts of at most ``rows`` rows, so that a task holds few texts at once."""
-    for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
