@@ -27,7 +27,7 @@ def encode(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = table_for(where)
         for part in slices(batches):
-            ids, starts = table.encode_batch(part.column("raw"))
+            ids, starts = table.encode_column(part.column("raw"))
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pa.array(ids.astype("int32")))], ["doc_id", "ids"])
 
     return docs.select("doc_id", F.col("text").cast("binary").alias("raw")).mapInArrow(run, f"doc_id {kind}, ids array<int>")
@@ -57,7 +57,7 @@ def digest_round_trip(docs: DataFrame, vocabulary: str | None = None) -> DataFra
         names = [str(i) for i in range(len(table.pieces))]
         for part in slices(batches):
             n, a, b = [], [], []
-            ids, starts = table.encode_batch(part.column("raw"))
+            ids, starts = table.encode_column(part.column("raw"))
             for first, last in itertools.pairwise(starts.tolist()):
                 listed = ids[first:last].tolist()
                 n.append(len(listed))

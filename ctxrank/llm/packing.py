@@ -188,7 +188,7 @@ def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW, e
         end = np.array([end_id], dtype=np.uint32)
         for part in slices(batches):
             id_type = part.schema.field("doc_id").type
-            all_ids, starts = table.encode_batch(part.column("raw"))
+            all_ids, starts = table.encode_column(part.column("raw"))
             for doc_id, first, last in zip(part.column("doc_id").to_pylist(), starts[:-1].tolist(), starts[1:].tolist(), strict=True):
                 ids = np.concatenate([all_ids[first:last], end])
                 held[number] = [doc_id, ids, len(ids)]

@@ -45,7 +45,7 @@ def byte_letters() -> list[str]:
 
 
 class WordTable:
-    """word -> ids, filled as words are met; ``encode_batch`` gives the ids of whole texts."""
+    """word -> ids, filled as words are met; ``encode_column`` gives the ids of whole texts."""
 
     def __init__(self, vocabulary: str):
         import json
@@ -127,7 +127,12 @@ class WordTable:
         self.used += n
         self.codes.update(zip(words, range(first, first + len(words)), strict=True))
 
-    def encode_batch(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    def encode_batch(self, texts: list[bytes | None]) -> list[np.ndarray]:
+        """The ids of each text."""
+        ids, starts = self.encode_column(pa.array(texts, pa.binary()))
+        return np.split(ids, starts[1:-1]) if texts else []
+
+    def encode_column(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts of a binary column one after the other, starts of the texts in them, one more than texts)."""
         found = Words(column)
         get = self.codes.get
