@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import gc
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -19,20 +17,37 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is configured."""
+    """The folder that driver and executors share (``spark.checkpoint.dir``).
+
+    Where none is configured, a local master gets one below its warehouse; a cluster has to name one.
+    """
     sc = spark.sparkContext
     folder = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not folder:
-        folder = tempfile.mkdtemp(prefix="ctxrank-shared-")
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        folder = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/ctxrank-shared-{uuid.uuid4().hex}"
         sc.setCheckpointDir(folder)
     return folder
 
 
+#: runtime setting by which Spark removes the shuffle files of a finished execution at once
+CLEAN_UP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: lineage is cut and survives lost executors."""
+    """Write ``df`` to the shared folder and read it back: lineage is cut and survives lost executors.
+
+    The written table replaces the shuffles behind it, so their files are removed when it is complete.
+    """
     spark = df.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/tables/{label}-{uuid.uuid4().hex}"
-    df.write.mode("error").option("compression", "zstd").parquet(path)
+    before = spark.conf.get(CLEAN_UP, None)
+    spark.conf.set(CLEAN_UP, "true")
+    try:
+        df.write.mode("error").option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.unset(CLEAN_UP) if before is None else spark.conf.set(CLEAN_UP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -47,15 +62,12 @@ def words_of(raw: bytes | None) -> list[bytes]:
 
 
 def discard(df: DataFrame) -> None:
-    """Delete a table written by ``materialise`` that is no longer needed."""
+    """Delete a table written by ``materialise`` that is no longer needed; other tables' files are left alone."""
     spark = df.sparkSession
     jvm = spark.sparkContext._jvm
     for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
         path = jvm.org.apache.hadoop.fs.Path(name)
+        own = jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark).rstrip('/')}/tables")
+        if path.getParent().toUri().getPath() != own.toUri().getPath():
+            raise ValueError(f"{name} is not a table of the shared folder")
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-
-
-def release(spark: SparkSession) -> None:
-    """Let Spark drop shuffle files of finished steps now: it does so when their plans are collected as garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()

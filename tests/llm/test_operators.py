@@ -115,13 +115,14 @@ def test_tree_join_loses_no_pair():
 
 def test_group_counts_of_a_very_large_set_are_whole(monkeypatch):
     shingles = np.sort(np.arange(70_000, dtype=np.uint64) + (np.uint64(5) << np.uint64(58)))
-    monkeypatch.setattr(ngram_join, "Shingler", lambda: type("Fixed", (), {"of": lambda self, raw: shingles})())
+    monkeypatch.setattr(ngram_join, "shingle_batch", lambda column: [shingles])
     monkeypatch.setattr(ngram_join, "raw_texts", lambda docs: type("Local", (), {"mapInArrow": lambda self, run, schema: run})())
     run = ngram_join.prefixes(None, np.empty(0, np.uint64))
     batch = pa.RecordBatch.from_arrays([pa.array([1]), pa.array([b"x"])], ["id", "raw"])
     row = next(run(iter([batch]))).to_pylist()[0]
-    point = np.frombuffer(row["point"], dtype=f"<u{len(row['point']) // ngram_join.GROUPS}")
+    point = np.frombuffer(row["point"], dtype=ngram_join.COUNT).reshape(ngram_join.GROUPS, -1).sum(axis=1)
     assert row["n"] == 70_000 and point.tolist() == [70_000 * (g == 5) for g in range(ngram_join.GROUPS)]
+    assert ngram_join.folded([row["point"], np.zeros(ngram_join.GROUPS, ngram_join.COUNT).tobytes()])[0].tolist() == point.tolist()
 
 
 def test_exact_dedup(docs, texts, empty):
