@@ -1,13 +1,14 @@
 """Language identification by interpolated Kneser-Ney character models, one per language.
 
-Training reads at most ``TRAIN_DOCS`` labelled documents per language, by hash order; n-grams of up to five
-characters run inside words, which are padded by a blank on either side. The models of all languages share sorted
+Training reads at most ``SAMPLE_DOCS`` labelled documents per language, by hash order, and keeps every n-gram of them;
+one in ``CALIBRATION`` of the documents is set aside for calibration. N-grams of up to five
+characters run inside words (runs of letters), which are padded by a blank on either side. The models of all languages share sorted
 arrays of n-gram hashes: for every n-gram that some language has, each language's fully interpolated log
 probability, and for every context each language's back-off weight. A text's score under a language is the mean
 cross-entropy of its characters; the lowest wins. Words are scored once per task and summed by position.
 
-``accepted`` is the calibrated rejection: the winner's cross-entropy lies within what ``ACCEPT_SHARE`` of its own
-training documents show. The prediction itself is always a learned language, or ``und`` without letters.
+``accepted`` is the calibrated rejection: the winner's cross-entropy lies within what ``ACCEPT_SHARE`` of the documents
+of its language show that were set aside. The prediction itself is always a learned language, or ``und`` without letters.
 
 Cases: null and empty texts and texts without a letter give ``und`` with score 0; null languages take no part in
 training; without training documents every text is ``und``; ties go to the language that sorts first.
@@ -15,25 +16,25 @@ training; without training documents every text is ``und``; ties go to the langu
 
 from __future__ import annotations
 
-import re
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise
-from .words import slices
+from .words import Words, slices
 
 ORDER = 5
-TRAIN_DOCS = 1_500  # labelled documents per language at most
-MAX_NGRAMS = 300_000  # n-grams per language at most, the most frequent ones
+SAMPLE_DOCS = 800  # labelled documents per language at most; so few that Spark ranks them in each partition first
+CALIBRATION = 5  # one in so many of them is for calibration
 ACCEPT_SHARE = 0.999
 TABLE_WORDS = 400_000
-LETTERS = re.compile(r"[^\W\d_]+")
+LETTERS = regex.compile(r"\p{L}+")
 PRIME = np.uint64(0x100000001B3)
 
 
@@ -170,14 +171,14 @@ class Scorer:
         self._begin()
 
     def _begin(self) -> None:
-        self.codes: dict[str, int] = {}
+        self.codes: dict[bytes, int] = {}
         self.values = np.zeros((1 << 14, len(self.model.languages) + 1))
 
-    def _learn(self, words: list[str]) -> None:
+    def _learn(self, words: list[bytes]) -> None:
         runs, owner = [], []
         for w in words:
             code = self.codes[w] = len(self.codes)
-            for r in runs_of(w):
+            for r in runs_of(w.decode("utf-8", "replace")):
                 runs.append(r)
                 owner.append(code)
         while len(self.codes) > len(self.values):
@@ -187,19 +188,21 @@ class Scorer:
             totals, chars = self.model.score_runs(runs)
             np.add.at(self.values, np.array(owner), np.column_stack([totals, chars]))
 
-    def score(self, texts: list[str | None]) -> np.ndarray:
-        """Per text: log2 probability under each language, and the number of characters."""
-        split = [t.split() if t else [] for t in texts]
-        fresh = {w for words in split for w in words}.difference(self.codes)
+    def score(self, column: pa.Array) -> np.ndarray:
+        """Per text of a binary column: log2 probability under each language, and the number of characters."""
+        found = Words(column)
+        fresh = [w for w in found.table if w not in self.codes]
         if len(self.codes) + len(fresh) > TABLE_WORDS and self.codes:
             self._begin()
-            fresh = {w for words in split for w in words}
+            fresh = found.table
         if fresh:
-            self._learn(list(fresh))
-        out = np.zeros((len(texts), self.values.shape[1]))
-        for i, words in enumerate(split):
-            if words:
-                out[i] = self.values[np.fromiter(map(self.codes.__getitem__, words), np.int64, len(words))].sum(axis=0)
+            self._learn(fresh)
+        values = self.values[np.fromiter(map(self.codes.__getitem__, found.table), np.int64, len(found.table))]
+        out = np.zeros((len(found), self.values.shape[1]))
+        some = np.flatnonzero(found.lengths)
+        if len(some):
+            for k in range(out.shape[1]):
+                out[some, k] = np.add.reduceat(values[found.codes, k], found.starts[some])
         return out
 
 
@@ -217,20 +220,21 @@ def decide(model: Model, scores: np.ndarray):
 
 
 def training_sample(docs: DataFrame, held_out) -> DataFrame:
-    """(lang, text) of at most TRAIN_DOCS documents per language by hash order; only ids are ranked."""
+    """(lang, text, aside) of at most SAMPLE_DOCS documents per language by hash order; only ids are ranked."""
     ids = docs.where(~held_out & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "lang")
     w = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = ids.withColumn("__n", F.row_number().over(w)).where(F.col("__n") <= TRAIN_DOCS).select("doc_id").distinct()
-    return docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).join(F.broadcast(materialise(chosen, "chosen")), "doc_id").select("lang", "text")
+    ranked = ids.withColumn("__n", F.row_number().over(w)).where(F.col("__n") <= SAMPLE_DOCS)
+    chosen = materialise(ranked.groupBy("doc_id").agg((F.min("__n") % CALIBRATION == 0).alias("aside")), "chosen")
+    return docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "lang", "text").join(F.broadcast(chosen), "doc_id").select("lang", "text", "aside")
 
 
 def fit(sample: DataFrame) -> Model | None:
     """The model of all languages; each language's n-grams are counted in a task of its own."""
     def count(pdf: pd.DataFrame) -> pd.DataFrame:
-        top = count_ngrams(pdf.text).most_common(MAX_NGRAMS)
-        return pd.DataFrame({"lang": pdf.lang.iloc[0], "gram": [g for g, _ in top], "n": [c for _, c in top]})
+        grams = count_ngrams(pdf.text)
+        return pd.DataFrame({"lang": pdf.lang.iloc[0], "gram": list(grams.keys()), "n": list(grams.values())})
 
-    rows = sample.groupBy("lang").applyInPandas(count, "lang string, gram string, n long").toPandas()
+    rows = sample.select("lang", "text").groupBy("lang").applyInPandas(count, "lang string, gram string, n long").toPandas()
     counts = {lang: dict(zip(part.gram, part.n, strict=True)) for lang, part in rows.groupby("lang") if len(part)}
     return Model(counts) if counts else None
 
@@ -246,18 +250,18 @@ def predict(docs: DataFrame, model: Model | None) -> DataFrame:
         scorer = Scorer(model)
         cutoffs = np.append(model.cutoffs, -np.inf)
         for part in slices(batches):
-            best, sure, entropy = decide(model, scorer.score(part.column("text").to_pylist()))
+            best, sure, entropy = decide(model, scorer.score(part.column("raw")))
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([names[b] for b in best]), pa.array(sure), pa.array(entropy), pa.array(entropy <= cutoffs[best])], ["doc_id", "lang_pred", "score", "cross_entropy", "accepted"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, lang_pred string, score double, cross_entropy double, accepted boolean")
+    return docs.select("doc_id", F.col("text").cast("binary").alias("raw")).mapInArrow(run, f"doc_id {kind}, lang_pred string, score double, cross_entropy double, accepted boolean")
 
 
 def identify(docs: DataFrame, held_out) -> DataFrame:
     """Fit on the documents that ``held_out`` (a Column) leaves and predict all."""
     sample = materialise(training_sample(docs, held_out).where("lang <> 'und'"), "training")
-    model = fit(sample)
+    model = fit(sample.where(~F.col("aside")))
     if model is not None:
-        own = predict(sample.select(F.col("lang").alias("doc_id"), "text"), model).where("doc_id = lang_pred")
+        own = predict(sample.where("aside").select(F.col("lang").alias("doc_id"), "text"), model).where("doc_id = lang_pred")
         limits = {r[0]: r[1] for r in own.groupBy("lang_pred").agg(F.expr(f"percentile(cross_entropy, {ACCEPT_SHARE})")).collect()}
         model.cutoffs = np.array([limits.get(lang, np.inf) for lang in model.languages])
     flag = docs.select("doc_id", "text", held_out.alias("held_out"))

@@ -92,10 +92,12 @@ def profile(docs: DataFrame) -> DataFrame:
         held, size = [], 0
 
         def counted() -> pa.RecordBatch:
-            values, counts = np.unique(np.concatenate(held), return_counts=True)
-            again = counts > 1
-            k = int(again.sum())
-            return pa.RecordBatch.from_arrays([pa.array(values[again].view(np.int64)), pa.array(counts[again].astype(np.int64)), pa.nulls(k, pa.binary()), pa.array(np.zeros(k, bool))], names)
+            every = np.concatenate(held)
+            held.clear()
+            every.sort()
+            values, more = np.unique(every[1:][every[1:] == every[:-1]], return_counts=True)
+            k = len(values)
+            return pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(more.astype(np.int64) + 1), pa.nulls(k, pa.binary()), pa.array(np.zeros(k, bool))], names)
 
         names = ["id", "n", "digest", "is_doc"]
         for part in slices(batches):
@@ -105,7 +107,7 @@ def profile(docs: DataFrame) -> DataFrame:
             size += sum(map(len, sets))
             if size > CHUNK:
                 yield counted()
-                held, size = [], 0
+                size = 0
         if held:
             yield counted()
 

@@ -13,6 +13,7 @@ of a document the best counts; without labels of both kinds everything is kept;
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialise
-from .words import slices
+from .words import Words, slices
 
 BUCKETS = 1 << 15
 TARGET_DOCS = 20_000  # labelled good documents that the target model counts at most
@@ -31,16 +32,14 @@ SEED = 7
 M1, M2, M3, M4 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93))
 
 
+#: letters of one case, and digits, look alike; other bytes of ASCII stay
+LOOKS = bytes(65 if 65 <= c <= 90 else 97 if 97 <= c <= 122 or c >= 128 else 48 if 48 <= c <= 57 else c for c in range(256))
+RUN = re.compile(rb"(.)\1+", re.DOTALL)
+
+
 def shape_of(word: bytes) -> bytes:
-    """Runs of letters of one case, digits and equal signs, at most eight of them."""
-    out = bytearray()
-    for c in word:
-        k = 65 if 65 <= c <= 90 else 97 if 97 <= c <= 122 or c >= 128 else 48 if 48 <= c <= 57 else c
-        if not out or out[-1] != k:
-            out.append(k)
-            if len(out) == 8:
-                break
-    return bytes(out)
+    """Runs of letters of one case, digits and equal signs."""
+    return RUN.sub(rb"\1", word.translate(LOOKS))
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -49,39 +48,37 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 class Features:
-    """Buckets of a text's features; hashes of distinct words are kept in a bounded table."""
+    """Buckets of the features of a batch of texts; hashes of distinct words are kept in bounded tables."""
 
     def __init__(self):
         from xxhash import xxh3_64_intdigest
 
         self.hash = xxh3_64_intdigest
-        self._begin()
-
-    def _begin(self) -> None:
-        self.codes: dict[bytes, int] = {}
-        self.words = np.zeros(1 << 14, dtype=np.uint64)
-        self.shapes = np.zeros(1 << 14, dtype=np.uint64)
-
-    def of(self, text: bytes | None) -> np.ndarray:
-        words = text.split() if text else []
-        if not words:
-            return np.empty(0, dtype=np.int64)
-        if len(self.codes) > TABLE_WORDS:
-            self._begin()
-        for w in set(words).difference(self.codes):
-            code = self.codes[w] = len(self.codes)
-            if code == len(self.words):
-                self.words, self.shapes = (np.concatenate([a, np.zeros_like(a)]) for a in (self.words, self.shapes))
-            self.words[code], self.shapes[code] = self.hash(w.lower()), self.hash(shape_of(w))
-        codes = np.fromiter(map(self.codes.__getitem__, words), dtype=np.int64, count=len(words))
-        h, s = self.words[codes], self.shapes[codes]
-        same = np.zeros(len(codes), dtype=np.uint64)
-        same[1:] = codes[1:] == codes[:-1]
+        self.shapes: dict[bytes, int] = {}
+
+    def _shape(self, word: bytes) -> int:
+        looks = word.translate(LOOKS)
+        found = self.shapes.get(looks)
+        if found is None:
+            if len(self.shapes) >= TABLE_WORDS:
+                self.shapes.clear()
+            found = self.hash(RUN.sub(rb"\1", looks))
+            if len(looks) <= 64:
+                self.shapes[looks] = found
+        return found
+
+    def of(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(bucket, number of the text) of every feature of a binary column of texts."""
+        found = Words(column)
+        h = np.fromiter((self.hash(w.lower()) for w in found.table), np.uint64, len(found.table))[found.codes]
+        s = np.fromiter(map(self._shape, found.table), np.uint64, len(found.table))[found.codes]
+        text = np.repeat(np.arange(len(found)), found.lengths)
+        two, three = text[1:] == text[:-1], text[2:] == text[:-2]
+        same = np.zeros(len(h), dtype=np.uint64)
+        same[1:] = two & (found.codes[1:] == found.codes[:-1])
         s = mix(s * M1 + same)
-        parts = [mix(h * M1), mix(h[:-1] * M2 + h[1:] * M3)]
-        if len(s) > 2:
-            parts.append(mix(s[:-2] * M1 + s[1:-1] * M2 + s[2:] * M3 + np.uint64(1)))
-        return (np.concatenate(parts) % np.uint64(BUCKETS)).astype(np.int64)
+        parts = [mix(h * M1), mix(h[:-1] * M2 + h[1:] * M3)[two], mix(s[:-2] * M1 + s[1:-1] * M2 + s[2:] * M3 + np.uint64(1))[three]]
+        return (np.concatenate(parts) % np.uint64(BUCKETS)).astype(np.int64), np.concatenate([text, text[1:][two], text[2:][three]])
 
 
 def labelled_sample(labels: DataFrame) -> DataFrame:
@@ -98,15 +95,14 @@ def fit(docs: DataFrame, sample: DataFrame) -> np.ndarray:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         features, raw, target = Features(), np.zeros(BUCKETS, np.int64), np.zeros(BUCKETS, np.int64)
         for part in slices(batches):
-            texts, good = part.column("raw").to_pylist(), part.column("good").to_pylist()
-            found = [features.of(t) for t in texts]
-            raw += np.bincount(np.concatenate(found), minlength=BUCKETS)
-            if hits := [f for f, g in zip(found, good, strict=True) if g]:
-                target += np.bincount(np.concatenate(hits), minlength=BUCKETS)
+            bucket, text = features.of(part.column("raw"))
+            good = part.column("good").fill_null(0).to_numpy(zero_copy_only=False) > 0
+            raw += np.bincount(bucket, minlength=BUCKETS)
+            target += np.bincount(bucket[good[text]], minlength=BUCKETS)
         at = np.flatnonzero(raw)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(raw[at]), pa.array(target[at])], ["bucket", "raw", "target"])
 
-    counts = marked.select("raw", "good").mapInArrow(count, "bucket long, raw long, target long").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toPandas()
+    counts = materialise(marked.select("raw", "good").mapInArrow(count, "bucket long, raw long, target long").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")), "buckets").toPandas()
     raw, target = np.ones(BUCKETS), np.ones(BUCKETS)
     raw[counts.bucket] += counts.raw
     target[counts.bucket] += counts.target
@@ -122,8 +118,9 @@ def weigh(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         features = Features()
         for part in slices(batches):
-            found = [features.of(t) for t in part.column("raw").to_pylist()]
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([len(f) for f in found], pa.int64()), pa.array([float(ratio[f].sum()) for f in found], pa.float64())], ["doc_id", "n_features", "log_weight"])
+            bucket, text = features.of(part.column("raw"))
+            n, weight = (np.bincount(text, w, minlength=part.num_rows) for w in (None, ratio[bucket]))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n.astype(np.int64)), pa.array(weight)], ["doc_id", "n_features", "log_weight"])
 
     return docs.select("doc_id", F.col("text").cast("binary").alias("raw")).mapInArrow(run, f"doc_id {kind}, n_features long, log_weight double")
 

@@ -18,6 +18,7 @@ BATCH_BYTES = 1 << 25  # of text in a part, unless one text alone is longer
 def slices(batches: Iterator[pa.RecordBatch], rows: int = BATCH_ROWS, column: str = "raw") -> Iterator[pa.RecordBatch]:
     """Arrow batches cut into parts of at most ``rows`` rows and about BATCH_BYTES of ``column``, if there is one."""
     for batch in batches:
+        pa.default_memory_pool().release_unused()
         if column not in batch.schema.names:
             yield from (batch.slice(at, rows) for at in range(0, batch.num_rows, rows))
             continue
