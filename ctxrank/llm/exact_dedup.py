@@ -5,7 +5,8 @@
 2. A Misra-Gries style frequent-items sketch (``approx_top_k``) names at most ``HEAVY_LIMIT`` candidate
    digests; an exact map-side-combined aggregate verifies their counts and finds their winners.
 3. The verified winners (at most ``HEAVY_LIMIT`` rows, whatever the input) are broadcast, so rows of heavy
-   groups are decided where they are read; all other digests take one ordinary shuffle of thin rows.
+   groups are decided where they are read; all other digests take ordinary shuffles of thin rows: winners are
+   aggregated map-side and joined back, so a group that the broadcast has no room for can be split as well.
 
 The sketch only decides which way a digest goes; results are exact either way.
 
@@ -15,7 +16,7 @@ text exactly one is kept; an empty table gives an empty result; columns other th
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import ascii_lower, materialise
@@ -42,8 +43,9 @@ def decide(table: DataFrame) -> DataFrame:
     """(doc_id, row, digest, keep_id, group_size, kept) for every row of ``digests``."""
     heavy = F.broadcast(heavy_winners(table))
     fast = table.join(heavy, "digest", "inner")
-    w = Window.partitionBy("digest")
-    slow = table.join(heavy, "digest", "left_anti").select("digest", "doc_id", "row", F.max(F.struct("doc_id", "row")).over(w).alias("winner"), F.count(F.lit(1)).over(w).alias("group_size"))
+    rest = table.join(heavy, "digest", "left_anti")
+    winners = rest.groupBy("digest").agg(F.max(F.struct("doc_id", "row")).alias("winner"), F.count(F.lit(1)).alias("group_size"))
+    slow = rest.join(winners.hint("merge"), "digest").select("digest", "doc_id", "row", "winner", "group_size")
     both = fast.select(*slow.columns).unionByName(slow)
     return both.select("doc_id", "row", "digest", F.col("winner.doc_id").alias("keep_id"), "group_size", (F.col("row") == F.col("winner.row")).alias("kept"))
 
