@@ -66,6 +66,11 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small(df: DataFrame, rows: int, most: int = 1_000_000) -> DataFrame:
+    """``df`` of so many (thin) rows, broadcast unless there are too many; the optimiser then chooses."""
+    return F.broadcast(df) if rows <= most else df
+
+
 def ascii_lower(text):
     """Lower-case A-Z only; every other code point stays."""
     return F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)

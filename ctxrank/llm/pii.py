@@ -129,10 +129,10 @@ def _joined(kinds) -> Column:
 
 
 def pii_report(docs: DataFrame) -> DataFrame:
-    """doc_id, counts of the base kinds, the digest of the base spans, and all spans as text."""
+    """doc_id, counts of the base kinds, the digest of the base spans, all spans as text, and their scores in that order."""
     found = find(docs)
     counts = [F.size(k).cast("long").alias(f"n_{k}") for k in BASE]
-    return found.select("doc_id", *counts, F.sha2(_joined(BASE), 256).alias("base_sha256"), _joined([*BASE, *ADDED]).alias("spans"))
+    return found.select("doc_id", *counts, F.sha2(_joined(BASE), 256).alias("base_sha256"), _joined([*BASE, *ADDED]).alias("spans"), F.concat_ws(",", F.concat(*[F.transform(k, lambda x: F.round(x["score"], 2).cast("string")) for k in [*BASE, *ADDED]])).alias("scores"))
 
 
 def redact(docs: DataFrame) -> DataFrame:

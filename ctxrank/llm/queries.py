@@ -65,6 +65,16 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(read_table(spark, sf_dir, "pages"))
 
 
+def url_aliases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``judge`` on pages that link: five pages in turn form a chain of canonical links and redirects, as the given pages
+    declare none."""
+    pages = read_table(spark, sf_dir, "pages").select("page_id", "url")
+    after = pages.select((F.col("page_id") - 1).alias("page_id"), F.col("url").alias("next"))
+    tag = F.when(F.col("page_id") % 2 == 0, F.concat(F.lit('<link rel="canonical" href="'), "next", F.lit('">'))).otherwise(F.concat(F.lit('<meta http-equiv="refresh" content="0; url='), "next", F.lit('">')))
+    linked = pages.join(after, "page_id", "left").select("page_id", "url", F.when(F.col("page_id") % 5 != 4, tag).alias("html"))
+    return judge(linked).select("page_id", "verdict", "reason")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_join": op1_ngram_join,
     "op2_quality": op2_quality,
@@ -76,4 +86,5 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_language": op8_language,
     "op9_pii": op9_pii,
     "op10_url_filter": op10_url_filter,
+    "url_aliases": url_aliases,
 }

@@ -6,7 +6,8 @@ otherwise blocks all, and a class without rules is allowed. Classes are connecte
 DataFrame rounds; they only involve pages that declare a link.
 
 Cases: null urls, and urls without ``://``, have an empty host and path and the verdict allow; null html has no
-links; repeated rows give repeated results; other columns are ignored.
+links; relative targets are resolved against their page, targets of other schemes and fragments are no links; repeated
+rows give repeated results; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -59,12 +60,31 @@ def link_targets(html: Column) -> Column:
     return F.transform(tags, address)
 
 
+def without_dots(path: Column) -> Column:
+    """A path with its ``.`` and ``..`` segments resolved."""
+    last = F.element_at(F.split(path, "/"), -1)
+    kept = F.aggregate(F.split(path, "/"), F.array().cast("array<string>"), lambda acc, x: F.when(x == "..", F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(1)))).when(x == ".", acc).otherwise(F.concat(acc, F.array(x))))
+    return F.concat(F.concat_ws("/", kept), F.when(last.isin(".", ".."), "/").otherwise(""))
+
+
+def resolved(target: Column, url: Column) -> Column:
+    """The address that ``target`` means on the page ``url``; null for fragments, other schemes and empty targets."""
+    t = F.trim(F.regexp_replace(target, "(?i)&(?:amp|#38|#x26);", "&"))
+    base = F.regexp_extract(url, r"^((?s).*?://[^/?#]*)", 1)
+    path = path_of(url)
+    folder = F.regexp_replace(F.when(path == "", "/").otherwise(path), "[^/]*$", "")
+    place, query = F.regexp_extract(t, r"^([^?#]*)", 1), F.regexp_extract(t, r"^[^?]*(\?[^#]*)", 1)
+    return (F.when(F.contains(t, F.lit("://")), t).when(F.startswith(t, F.lit("//")), F.concat(F.lit("x:"), t))
+            .when((t == "") | F.startswith(t, F.lit("#")) | t.rlike("^[A-Za-z][A-Za-z0-9+.-]*:"), F.lit(None))
+            .when(F.startswith(t, F.lit("/")), F.concat(base, without_dots(place), query))
+            .when(F.startswith(t, F.lit("?")), F.concat(base, path, query))
+            .otherwise(F.concat(base, without_dots(F.concat(folder, place)), query)))
+
+
 def alias_edges(pages: DataFrame) -> DataFrame:
     """(a, b): the url of a page and each url that it declares itself equal to or moves to."""
     links = pages.select(F.col("url").alias("u"), F.explode(link_targets(F.col("html"))).alias("t"))
-    base = F.regexp_extract("u", r"^((?s).*?://[^/?#]*)", 1)
-    target = F.when(F.contains("t", F.lit("://")), F.col("t")).when(F.startswith("t", F.lit("//")), F.concat(F.lit("x:"), "t")).when(F.startswith("t", F.lit("/")), F.concat(base, "t"))
-    return links.select(node_of(F.col("u")).alias("a"), node_of(target).alias("b")).where("a is not null and b is not null")
+    return links.select(node_of(F.col("u")).alias("a"), node_of(resolved(F.col("t"), F.col("u"))).alias("b")).where("a is not null and b is not null")
 
 
 def judge(pages: DataFrame, rules: list[tuple[str, str]] = RULES) -> DataFrame:

@@ -12,10 +12,13 @@ outwards per query and entries beyond the bound are not considered. Queries are
 (page, block) pair is one row, so no task holds more than one page and one block at a time.
 
 Equal vectors are stored once with their k + 1 least ids (no others can be among the k best), so a hot vector is one
-entry. Vectors are integers (floor(scale * x)), and scores are exact integers.
+entry. Vectors are integers (floor(scale * x)), and scores are exact integers: products are taken in doubles while no
+score can reach 2^53, in 64-bit integers up to 2^63, and in Python's integers beyond; a score outside a long is given as
+the nearest long. Bounds have room for the rounding of distances.
 
 Cases: vectors that are null or hold null or non-finite components take no part, neither as query nor as candidate;
-null ids neither; vectors of another length than the most frequent one neither; fewer than k candidates give all; ties
+null ids neither; vectors of another length than the most frequent one (the greatest of equally frequent) neither, as they
+have no inner product with it; fewer than k candidates give all; ties
 go to the smaller id; rows that repeat id and vector count once; an empty table gives an empty result.
 """
 
@@ -29,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, small
 
 SCALE = 64
 FIT_ROWS = 4096  # vectors on which pivots are fitted at most, by hash order
@@ -45,7 +48,7 @@ def usable(rows: DataFrame, scale: int = SCALE) -> DataFrame:
     finite = F.forall(x, lambda e: e.isNotNull() & ~F.isnan(e.cast("double")) & (F.abs(e.cast("double")) < float("inf")))
     good = rows.where(F.col("vec_id").isNotNull() & x.isNotNull() & (F.size(x) > 0) & finite)
     ints = good.select("vec_id", F.transform(x, lambda e: F.floor(e.cast("double") * scale)).alias("v"))
-    sizes = ints.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), "n").limit(1).select("n")
+    sizes = ints.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), F.desc("n")).limit(1).select("n")
     return ints.join(F.broadcast(sizes), F.size("v") == F.col("n"), "left_semi")
 
 
@@ -118,33 +121,39 @@ def build_pages(index: DataFrame) -> DataFrame:
 
 def search_pairs(pairs: DataFrame, k: int, lift: Lift) -> DataFrame:
     """(query_id, vec_id, score): of each (page, block) row, each query's k best that its bound doesn't exclude."""
+    kind = np.float64 if lift.reach**2 < 2.0**52 else np.int64 if lift.reach**2 < 2.0**62 else object
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for r in range(b.num_rows):
                 row = {name: b.column(name)[r] for name in b.schema.names}
                 q_ids = np.array(row["q_ids"].as_py())
-                q = np.array(row["q_flat"].values.to_numpy(zero_copy_only=False), dtype=np.float64).reshape(len(q_ids), -1)
                 bound, q_dist = (np.array(row[c].as_py(), dtype=np.float64) for c in ("q_bound", "q_dist"))
-                v = np.array(row["flat"].values.to_numpy(zero_copy_only=False), dtype=np.float64).reshape(-1, q.shape[1])
                 dists = row["dists"].values.to_numpy(zero_copy_only=False)
-                ids = row["ids"].as_py()
                 first = np.searchsorted(dists, q_dist - bound, "left")
                 last = np.searchsorted(dists, q_dist + bound, "right")
+                asked = np.flatnonzero(last > first)
+                if not len(asked):
+                    continue
+                # Only entries in the annulus of some query of the block are read.
+                lo, hi = int(first[asked].min()), int(last[asked].max())
+                q = row["q_flat"].values.to_numpy(zero_copy_only=False).reshape(len(q_ids), -1)[asked].astype(kind)
+                width = q.shape[1]
+                v = row["flat"].values.to_numpy(zero_copy_only=False)[lo * width : hi * width].reshape(-1, width).astype(kind)
+                ids = row["ids"].as_py()
                 scores = q @ v.T
                 out_q, out_v, out_s = [], [], []
-                for i in range(len(q_ids)):
-                    s = scores[i, first[i] : last[i]]
-                    if not len(s):
-                        continue
+                for n, i in enumerate(asked.tolist()):
+                    s = scores[n, first[i] - lo : last[i] - lo]
                     if len(s) > k + 1:
                         least = np.partition(s, len(s) - k - 1)[len(s) - k - 1]
                         take = np.flatnonzero(s >= least)
                     else:
                         take = np.arange(len(s))
-                    found = sorted((-s[j], x) for j in take for x in ids[first[i] + j] if x != q_ids[i])[:k]
+                    found = sorted((-int(s[j]), x) for j in take for x in ids[first[i] + j] if x != q_ids[i])[:k]
                     out_q += [q_ids[i]] * len(found)
                     out_v += [x for _, x in found]
-                    out_s += [int(-x) for x, _ in found]
+                    out_s += [max(-(2**63), min(2**63 - 1, -x)) for x, _ in found]
                 yield pa.RecordBatch.from_arrays([pa.array(out_q, pa.int64()), pa.array(out_v, pa.int64()), pa.array(out_s, pa.int64())], ["query_id", "vec_id", "score"])
 
     return pairs.mapInArrow(run, "query_id long, vec_id long, score long")
@@ -163,7 +172,8 @@ def top_k(rows: DataFrame, is_query: Column, k: int = K) -> DataFrame:
     if vectors.isEmpty():
         return empty
     distinct = materialise(distinct_vectors(vectors, k), "distinct")
-    reach = float(np.sqrt(distinct.agg(F.max(F.aggregate("v", F.lit(0).cast("long"), lambda a, x: a + x * x))).first()[0])) + 1e-9
+    square = F.aggregate("v", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
+    reach = float(np.sqrt(distinct.agg(F.max(square)).first()[0])) * (1 + 1e-12) + 1e-9
     lift = Lift(fit_pivots(distinct), reach)
     pages = build_pages(keyed(distinct, lift))
     queries = vectors.where(is_query).distinct()
@@ -178,7 +188,7 @@ def top_k(rows: DataFrame, is_query: Column, k: int = K) -> DataFrame:
 
     placed = materialise(queries.mapInArrow(place, "query_id long, v array<long>, d array<double>, near int, norm2 double"), "queries")
     # Round 1: the ring of the nearest non-empty pivot whose bounds lie closest to the query's distance.
-    rings = F.broadcast(directory.groupBy("pivot").agg(F.array_sort(F.collect_list(F.struct("lo", "hi", "page"))).alias("rings")))
+    rings = small(directory.groupBy("pivot").agg(F.array_sort(F.collect_list(F.struct("lo", "hi", "page"))).alias("rings")), pages.count())
     nearest = F.array_sort(F.transform("d", lambda x, i: F.struct(x.alias("x"), i.alias("i"))))
     homes = placed.withColumn("near", F.element_at(F.filter(nearest, lambda z: F.array_contains(F.lit(sorted(r[0] for r in directory.select("pivot").distinct().collect())), z["i"])), 1)["i"])
     homes = homes.join(rings, F.col("near") == F.col("pivot")).withColumn("dq", F.element_at("d", F.col("near") + 1))
@@ -187,10 +197,10 @@ def top_k(rows: DataFrame, is_query: Column, k: int = K) -> DataFrame:
     first = materialise(search_pairs(paired(homes.select("query_id", "v", F.col("home").alias("page"), F.lit(float("inf")).alias("bound"), "dq"), pages), k, lift), "first")
     beat = best(first, k).groupBy("query_id").agg(F.count(F.lit(1)).alias("n"), F.min("score").alias("least")).where(F.col("n") == k).select("query_id", "least")
     # Round 2: a candidate must be at least as good as the k-th score, so no further than this from the query.
-    bound = F.when(F.col("least").isNull(), float("inf")).otherwise(F.sqrt(F.greatest(F.col("norm2") + reach**2 - 2 * F.col("least"), F.lit(0.0))) + 1e-6)
+    bound = F.when(F.col("least").isNull(), float("inf")).otherwise(F.sqrt(F.greatest(F.col("norm2") + reach**2 - 2 * F.col("least").cast("double"), F.lit(0.0))) + 1e-6 + 1e-7 * (F.sqrt("norm2") + reach))
     asking = homes.select("query_id", "v", "d", "norm2", "home").join(beat, "query_id", "left").withColumn("bound", bound)
     visits = asking.withColumn("z", F.explode(F.transform("d", lambda x, i: F.struct(i.alias("i"), x.alias("x")))))
-    visits = visits.join(F.broadcast(directory), F.col("z.i") == F.col("pivot")).where((F.col("page") != F.col("home")) & (F.greatest(F.col("lo") - F.col("z.x"), F.col("z.x") - F.col("hi"), F.lit(0.0)) <= F.col("bound")))
+    visits = visits.join(small(directory, pages.count()), F.col("z.i") == F.col("pivot")).where((F.col("page") != F.col("home")) & (F.greatest(F.col("lo") - F.col("z.x"), F.col("z.x") - F.col("hi"), F.lit(0.0)) <= F.col("bound")))
     second = search_pairs(paired(visits.select("query_id", "v", "page", "bound", F.col("z.x").alias("dq")), pages), k, lift)
     return best(first.unionByName(second), k)
 
