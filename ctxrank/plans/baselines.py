@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import heapq
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -77,6 +80,67 @@ def rewrite_topk(postings: DataFrame, q: DataFrame, u: DataFrame, k: int) -> Dat
 
 
 MERGES = {"cosine", "sum", "min", "max", "product", "avg"}
+BLOCK = 4096  # depths per block of the search for the depth at which naive ranked stops
+
+
+def streams_by_rank(d_u: DataFrame) -> DataFrame:
+    """(concept, doc_id, weight, depth): concept streams by falling weight, with ranks from 1.
+
+    Rows are sorted in ranges, so a concept's stream is spread over as many tasks as it fills; a rank is the place in the
+    range and what the concept has in earlier ranges, one row for each range and concept.
+    """
+    keyed = d_u.where("weight > 0").select("concept", "doc_id", "weight", (-F.round("weight", 12)).alias("key"))
+    order = ["concept", "key", "doc_id"]
+    placed = keyed.repartitionByRange(*order).sortWithinPartitions(*order).select("concept", "doc_id", "weight", F.spark_partition_id().alias("range"), F.monotonically_increasing_id().alias("at"))
+    placed = materialise(placed, "streams")
+    sizes = placed.groupBy("range", "concept").agg(F.count(F.lit(1)).alias("n"), F.min("at").alias("first"))
+    earlier = Window.partitionBy("concept").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sizes.select("range", "concept", (F.coalesce(F.sum("n").over(earlier), F.lit(0)) + 1 - F.col("first")).alias("shift"))
+    return placed.join(F.broadcast(offsets), ["range", "concept"]).select("concept", "doc_id", "weight", (F.col("at") + F.col("shift")).cast("int").alias("depth"))
+
+
+def stopping_depths(known: DataFrame, thr: DataFrame, k: int) -> DataFrame:
+    """(qid, stop): the first depth at which k of the documents seen by then reach the threshold there.
+
+    That is where the k-th best score seen reaches it. Documents are dealt into blocks of depths; a block starts from the
+    k best scores of all blocks before it, so one pass over the documents answers all depths.
+    """
+    block = lambda c: F.floor((F.col(c) - 1) / BLOCK).cast("int").alias("block")
+    docs = known.select("qid", block("seen"), "seen", F.round("score", 9).alias("score"))
+    w = Window.partitionBy("qid", "block").orderBy(F.desc("score"))
+    best = docs.withColumn("n", F.row_number().over(w)).where(F.col("n") <= k).select("qid", "block", "score")
+
+    def carry(pdf: pd.DataFrame) -> pd.DataFrame:
+        out, held = [], []
+        for b, part in pdf.sort_values("block").groupby("block"):
+            out.append((int(pdf.qid.iloc[0]), int(b), list(held)))
+            held = heapq.nlargest(k, held + part.score.tolist())
+        out.append((int(pdf.qid.iloc[0]), int(pdf.block.max()) + 1, held))
+        return pd.DataFrame(out, columns=["qid", "block", "held"])
+
+    carried = materialise(best.groupBy("qid").applyInPandas(carry, "qid int, block int, held array<double>"), "carried")
+    depths = thr.select("qid", block("depth"), "depth", F.round("thr", 9).alias("thr"))
+    # A block of depths past the last document starts from what all blocks gave.
+    starts = depths.select("qid", "block").distinct().join(carried.withColumnRenamed("block", "from"), "qid").where(F.col("from") <= F.col("block")).groupBy("qid", "block").agg(F.max_by("held", "from").alias("held"))
+    asked = depths.join(starts, ["qid", "block"]).select("qid", "block", F.col("depth").alias("seen"), "thr", "held", F.lit(None).cast("double").alias("score"))
+    rows = docs.select("qid", "block", "seen", F.lit(None).cast("double").alias("thr"), F.lit(None).cast("array<double>").alias("held"), "score").unionByName(asked)
+
+    def first(pdf: pd.DataFrame) -> pd.DataFrame:
+        levels = pdf[pdf.thr.notna()].sort_values("seen")
+        if not len(levels):
+            return pd.DataFrame({"qid": [], "stop": []})
+        scores = pdf[pdf.score.notna()].sort_values("seen")
+        heap = sorted(levels.held.iloc[0])
+        seen, score, at = scores.seen.to_numpy(), scores.score.to_numpy(), 0
+        for depth, least in zip(levels.seen.tolist(), levels.thr.tolist(), strict=True):
+            while at < len(seen) and seen[at] <= depth:
+                heapq.heappush(heap, score[at]) if len(heap) < k else heapq.heappushpop(heap, score[at])
+                at += 1
+            if len(heap) == k and heap[0] >= least:
+                return pd.DataFrame({"qid": [pdf.qid.iloc[0]], "stop": [depth]})
+        return pd.DataFrame({"qid": [], "stop": []})
+
+    return rows.groupBy("qid", "block").applyInPandas(first, "qid int, stop int").groupBy("qid").agg(F.min("stop").alias("stop"))
 
 
 def monotone_topk(d_u: DataFrame, qhat: DataFrame, c: int, k: int, merge: str = "cosine") -> DataFrame:
@@ -86,14 +150,13 @@ def monotone_topk(d_u: DataFrame, qhat: DataFrame, c: int, k: int, merge: str =
     there; the answer is the best k of those seen at the first depth at which k seen documents reach the threshold.
     With a monotone merge this is exact; with cosine it stops too early.
     """
-    w = Window.partitionBy("concept").orderBy(F.desc(F.round("weight", 12)), "doc_id")
-    used = d_u.where("weight > 0").join(F.broadcast(qhat.select("concept").distinct()), "concept") if merge != "cosine" else d_u.where("weight > 0")
-    streams = used.withColumn("depth", F.row_number().over(w))
+    if merge not in MERGES:
+        raise ValueError(f"merge is one of {sorted(MERGES)}")
+    used = d_u.join(F.broadcast(qhat.select("concept").distinct()), "concept") if merge != "cosine" else d_u
+    streams = streams_by_rank(used)
+    rows = streams.select("concept", "doc_id", "weight")
     first = streams.groupBy("doc_id").agg(F.min("depth").alias("seen"))
-    if merge == "cosine":
-        scores = S.context_cosine(used, qhat)
-    else:
-        scores = monotone_scores(used, qhat, merge)
+    scores = S.context_cosine(rows, qhat) if merge == "cosine" else monotone_scores(rows, qhat, merge)
     # Thresholds per depth and query: streams past their end count as 0.
     at = streams.select("concept", "depth", F.col("weight").alias("t"))
     if merge == "cosine":
@@ -102,20 +165,8 @@ def monotone_topk(d_u: DataFrame, qhat: DataFrame, c: int, k: int, merge: str =
         thr = dots.join(norms, "depth").select("qid", "depth", (F.col("dot") / F.col("n")).alias("thr"))
     else:
         thr = merged(at.join(F.broadcast(qhat), "concept"), ["qid", "depth"], "t", merge, qhat).select("qid", "depth", F.col("score").alias("thr"))
-    known = scores.join(first, "doc_id")
-    # At each depth: how many documents seen by then reach its threshold. Depths are searched in growing blocks, each
-    # completely, because with cosine the condition may hold at a depth and fail later: the first one counts.
-    thr, known = materialise(thr, "thresholds"), materialise(known, "seen")
-    queries, deepest = thr.agg(F.count_distinct("qid"), F.max("depth")).first()
-    limit = 64
-    while True:
-        t, d = thr.where(F.col("depth") <= limit), known.where(F.col("seen") <= limit)
-        counted = t.join(d, (t["qid"] == d["qid"]) & (d["seen"] <= t["depth"]) & (F.round("score", 9) >= F.round("thr", 9))).groupBy(t["qid"], "depth").agg(F.count(F.lit(1)).alias("n"))
-        stop = materialise(counted.where(F.col("n") >= k).groupBy("qid").agg(F.min("depth").alias("stop")), "stops")
-        if limit >= (deepest or 0) or stop.count() == queries:
-            break
-        limit *= 8
-    seen = known.join(F.broadcast(stop), "qid", "left").where(F.col("seen") <= F.coalesce("stop", F.lit(2**31 - 1)))
+    known = materialise(scores.join(first, "doc_id"), "seen")
+    seen = known.join(F.broadcast(stopping_depths(known, thr, k)), "qid", "left").where(F.col("seen") <= F.coalesce("stop", F.lit(2**31 - 1)))
     return S.ranked(seen.select("qid", "doc_id", "score"), k)
 
 

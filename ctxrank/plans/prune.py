@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from ..functions import cone
 from ..functions import score as S
-from ..sources.tables import materialise
+from ..sources.tables import discard, materialise
 from . import index as I
 
 
@@ -45,7 +45,7 @@ def cone_topk(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, *
     """
     spark = postings.sparkSession
     lists = I.prune_terms(lists if lists is not None else I.build_lists(postings, shards, base), u)
-    lists = materialise(lists, "lists")
+    lists = materialise(lists, "lists", partition=["band"])  # a round reads the files of its band only
     mine = materialise(postings.join(F.broadcast(u.select("term").distinct()), "term", "left_semi"), "forward")
     u_rows = [(r.concept, r.term, r.weight) for r in u.select("concept", "term", "weight").collect()]
     meta: dict[tuple[str, int], float] = {}
@@ -74,7 +74,7 @@ def cone_topk(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, *
     steps = [("band", b) for b in range(top_band + 1)]
     if schedule == "sig_first":
         steps = [("sig", top_band)] + steps
-    read_sig = False
+    read_sig, previous = False, {}
     for kind, b in steps:
         if kind == "sig":
             block, read_sig = lists.where(F.col("term").isin(sig_terms)), True
@@ -102,6 +102,7 @@ def cone_topk(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, *
         found = keys.join(I.lookup(mine, keys, u), ["doc_id", "concept"], "left").select("qid", "doc_id", "concept", F.coalesce("weight", F.lit(0.0)).alias("weight"))
         fresh = found.groupBy("qid", "doc_id").agg(F.map_from_entries(F.collect_list(F.struct("concept", "weight"))).alias("m"))
         state = state.join(fresh, ["qid", "doc_id"], "full_outer")
+        stale = [t for t in (reads, keys) if t is not None]
         old = F.coalesce("v", F.array_repeat(F.lit(None).cast("double"), c))
         ended = F.array(*[F.lit(t <= 0.0) for t in tau])
         v = F.transform(F.arrays_zip(old.alias("v"), ended.alias("e")), lambda z, h: F.coalesce(z["v"], F.try_element_at("m", h), F.when(z["e"], F.lit(0.0))))
@@ -138,9 +139,13 @@ def cone_topk(postings: DataFrame, q: DataFrame, u: DataFrame, c: int, k: int, *
         else:
             drop = w.isNotNull() & cone.droppable(F.col("v"), tau_col, w, F.col("qhat"), F.col("q_sig"), F.col("floor"))
         state = materialise(tested.select("qid", "doc_id", "v", F.when(partly & F.coalesce(drop, F.lit(False)), "out").otherwise(F.col("status")).alias("status")), "state")
+        random_reads = keys.count()
+        for table in stale + ([merged_before] if (merged_before := previous.get("state")) is not None else []):
+            discard(table)
+        previous["state"] = state
         n_out, n_live = state.agg(F.count_if(F.col("status") == "out"), F.count_if(partly)).first()
         costs["sorted"] += seen.get["n"]
-        costs["random"] += keys.count()
+        costs["random"] += random_reads
         rounds.append({"band": b, "sorted": seen.get["n"], "excluded": n_out, "live": n_live, "floor": max(floors.values())})
     final = state.where("status <> 'out'").join(query_table(), "qid").withColumn("n", F.sqrt(S.dot(F.col("v"), F.col("v")))).where("n > 0")
     scored = final.select("qid", "doc_id", (S.dot(F.col("v"), F.col("qhat")) / F.col("n")).alias("score")).where("score > 0")

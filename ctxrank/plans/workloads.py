@@ -102,17 +102,18 @@ def workload(spark: SparkSession, sf_dir: str, matrix: str, c: int = 16, words:
     return Workload(postings, u, q, c, m)
 
 
-METHODS = ("accumulate", "cone", "box", "monotone", "rewrite", "cosine", "diagonal")
+METHODS = ("accumulate", "scan", "cone", "box", "monotone", "rewrite", "cosine", "diagonal")
+TIMED = ("scan", "accumulate", "cone", "monotone", "rewrite")
 
 
-def run_method(w: Workload, name: str, k: int) -> DataFrame:
-    """Ranked rows of a method; each is run with its defaults."""
+def run_method(w: Workload, name: str, k: int, lists: DataFrame | None = None) -> DataFrame:
+    """Ranked rows of a method; each is run with its defaults. ``lists``: the pruning engine's lists, built beforehand."""
     if name == "accumulate":
         return w.exact(k)
     if name == "scan":
         return B.scan_sql(w.postings.sparkSession, w.postings, w.q, w.u, k)
     if name in ("cone", "box"):
-        return shards.cone_topk_shards(w.postings, w.q, w.u, w.c, k, bound=name)[0]
+        return shards.cone_topk_shards(w.postings, w.q, w.u, w.c, k, bound=name, lists=lists)[0]
     if name == "monotone":
         return B.monotone_topk(S.project(w.postings, w.u), w.qhat, w.c, k)
     return {"rewrite": B.rewrite_topk, "diagonal": B.accumulate_diagonal}[name](w.postings, w.q, w.u, k) if name != "cosine" else B.cosine_topk(w.postings, w.q, k)
@@ -134,26 +135,58 @@ def precision_sweep(w: Workload, ks=(5, 10, 20, 50, 100), methods=METHODS) -> Da
     return out
 
 
-def time_sweep(w: Workload, k: int = 10, methods=("scan", "accumulate", "cone", "box", "monotone", "rewrite"), repeats: int = 1) -> list[tuple[str, float]]:
-    """(method, seconds) over all queries of a workload."""
-    return [(name, round(metrics.timed(lambda n=name: run_method(w, n, k), repeats), 3)) for name in methods]
+def replicated(w: Workload, times: int) -> Workload:
+    """The workload with every document ``times`` times, under new ids."""
+    step = (w.postings.agg(F.max("doc_id")).first()[0] or 0) + 1
+    copies = w.postings.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).select((F.col("doc_id") + F.col("i") * step).alias("doc_id"), "term", "weight")
+    return Workload(materialise(copies, "copies"), w.u, w.q, w.c, w.documents * times)
 
 
-def access_sweep(w: Workload, k: int = 10) -> DataFrame:
-    """(method, sorted, random, excluded_share): access counts of the pruning variants against the accumulators."""
-    spark = w.postings.sparkSession
+def time_rows(w: Workload, k: int, methods=TIMED, repeats: int = 1) -> list[tuple[str, float, float]]:
+    """(method, seconds, speed-up over the accumulators) of all queries of a workload (C2, C6). Postings and the pruning
+    engine's lists are there already, as the published indexes are."""
+    lists = shards.context_lists(w.postings, w.u.drop("ctx_id"))
+    took = {name: metrics.timed(lambda n=name: run_method(w, n, k, lists), repeats) for name in methods}
+    base = took.get("accumulate", min(took.values()))
+    return [(name, round(t, 3), round(metrics.speedup(base, t), 3)) for name, t in took.items()]
+
+
+def time_sweep(points: list[tuple[int, Workload, int]], methods=TIMED, repeats: int = 1) -> DataFrame:
+    """(at, method, seconds, speedup) for (value of the varied parameter, workload, k) points."""
+    rows = [(at, *row) for at, w, k in points for row in time_rows(w, k, methods, repeats)]
+    return points[0][1].postings.sparkSession.createDataFrame(rows, "at int, method string, seconds double, speedup double")
+
+
+def positions(w: Workload) -> int:
+    """List positions that the accumulators read for all queries: the whole lists of context words."""
     terms = [r.term for r in w.u.select("term").distinct().collect()]
-    read = S.project(w.postings.where(F.col("term").isin(terms)), w.u).count() * w.qhat.select("qid").distinct().count()
-    rows = [("accumulate", float(read), 0.0, 0.0)]
-    for bound, floor in (("cone", "exact"), ("cone", "safe"), ("cone", "corner"), ("box", "corner")):
-        _, costs = shards.cone_topk_shards(w.postings, w.q, w.u, w.c, k, bound=bound, floor=floor, seed_wave=floor != "exact", shards=1)
-        a = metrics.accesses(costs).agg(F.sum("sorted"), F.sum("random")).first()
-        share = metrics.exclusion(costs, w.documents).agg(F.avg("share")).first()[0]
-        rows.append((f"{bound}/{floor}", float(a[0]), float(a[1]), round(share, 4)))
-    return spark.createDataFrame(rows, "method string, sorted double, random double, excluded_share double")
+    return w.postings.where(F.col("term").isin(terms)).count() * w.qhat.select("qid").distinct().count()
 
 
-def clock(fn) -> float:
-    began = time.perf_counter()
-    fn()
-    return time.perf_counter() - began
+def access_sweep(w: Workload, k: int = 10) -> DataFrame:
+    """(method, sorted, random, excluded_share): what the pruning variants read against the accumulators."""
+    lists = shards.context_lists(w.postings, w.u.drop("ctx_id"))
+    rows = [("accumulate", float(positions(w)), 0.0, 0.0)]
+    variants = [("cone/exact", {"floor": "exact", "seed_wave": False}), ("cone/safe", {"floor": "safe"}), ("cone/corner", {}), ("box/corner", {"bound": "box"}),
+                ("box/no feedback", {"bound": "box", "exclude": False}), ("box/random", {"bound": "box", "access": "random"}), ("box/sorted only", {"bound": "box", "access": "sorted_only"})]
+    for name, options in variants:
+        _, costs = shards.cone_topk_shards(w.postings, w.q, w.u, w.c, k, lists=lists, **options)
+        a = metrics.accesses(costs).agg(F.sum("sorted"), F.sum("random")).first()
+        share = metrics.exclusion(costs, w.documents).agg(F.avg("share")).first()[0]
+        rows.append((name, float(a[0]), float(a[1]), round(share, 4)))
+    return w.postings.sparkSession.createDataFrame(rows, "method string, sorted double, random double, excluded_share double")
+
+
+def floor_gain(workloads: dict[str, Workload], k: int = 10) -> DataFrame:
+    """(workload, floor, seconds, reads, gain): the partial floor off and on (C4, W10); gain is the ratio of reads."""
+    rows = []
+    for name, w in workloads.items():
+        lists, first = shards.context_lists(w.postings, w.u.drop("ctx_id")), 0.0
+        for floor in ("exact", "corner"):
+            began = time.perf_counter()
+            _, costs = shards.cone_topk_shards(w.postings, w.q, w.u, w.c, k, bound="box", floor=floor, seed_wave=False, lists=lists)
+            a = metrics.accesses(costs).agg(F.sum("sorted"), F.sum("random")).first()
+            reads = float(a[0] + a[1])
+            first = first or reads
+            rows.append((name, floor, round(time.perf_counter() - began, 3), reads, round(first / max(reads, 1.0), 4)))
+    return next(iter(workloads.values())).postings.sparkSession.createDataFrame(rows, "workload string, floor string, seconds double, reads double, gain double")

@@ -1,10 +1,9 @@
-"""Context files, read natively or through a Python data source for local files: one ``concept<TAB>term<TAB>weight`` line per entry, ``#`` comments."""
+"""Context files through Spark's own readers, which reach any store: one ``concept<TAB>term<TAB>weight`` line per entry, ``#`` comments."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 
 def write_context(u: DataFrame, path: str) -> None:
@@ -17,32 +16,3 @@ def read_context(spark: SparkSession, path: str, ctx_id: int = 0) -> DataFrame:
     parts = F.split("value", "\t")
     lines = spark.read.text(path).where("value <> '' AND value NOT LIKE '#%'")
     return lines.select(F.lit(ctx_id).alias("ctx_id"), parts[0].cast("int").alias("concept"), parts[1].alias("term"), parts[2].cast("double").alias("weight"))
-
-
-class ContextFiles(DataSource):
-    """``spark.read.format("context").option("ctx_id", 1).load(path)`` gives ctx_id, concept, term, weight."""
-
-    @classmethod
-    def name(cls) -> str:
-        return "context"
-
-    def schema(self) -> str:
-        return "ctx_id int, concept int, term string, weight double"
-
-    def reader(self, schema) -> DataSourceReader:
-        return ContextReader(self.options)
-
-
-class ContextReader(DataSourceReader):
-    def __init__(self, options):
-        self.path, self.ctx_id = options["path"], int(options.get("ctx_id", "0"))
-
-    def partitions(self):
-        return [InputPartition(self.path)]
-
-    def read(self, partition):
-        with open(partition.value, encoding="utf-8") as lines:
-            for line in lines:
-                if line.strip() and not line.startswith("#"):
-                    concept, term, weight = line.rstrip("\n").split("\t")
-                    yield self.ctx_id, int(concept), term, float(weight)

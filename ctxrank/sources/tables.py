@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -34,17 +33,31 @@ def save_bucketed(df: DataFrame, name: str, buckets: int, by: list[str], sort: l
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; a temporary folder only where it is unset, as in tests."""
+    """``spark.checkpoint.dir`` of the session; a local master without one gets a folder below its warehouse."""
     sc = spark.sparkContext
     folder = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not folder:
-        folder = tempfile.mkdtemp(prefix="ctxrank-shared-")
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        folder = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/ctxrank-shared-{uuid.uuid4().hex}"
         sc.setCheckpointDir(folder)
     return folder
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
+def materialise(df: DataFrame, label: str, partition: list[str] | None = None) -> DataFrame:
     """Write to the shared folder and read back: the plan stays small and survives lost executors."""
     path = f"{shared_folder(df.sparkSession).rstrip('/')}/rounds/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(*partition) if partition else df.write).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path).select(*df.columns)
+
+
+def discard(df: DataFrame) -> None:
+    """Delete a table that ``materialise`` wrote without partitions; other tables' files are left alone."""
+    spark = df.sparkSession
+    path_of = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+    own = path_of(f"{shared_folder(spark).rstrip('/')}/rounds").toUri().getPath()
+    for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        path = path_of(name)
+        if path.getParent().toUri().getPath() != own:
+            raise ValueError(f"{name} is not a table of the shared folder")
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
