@@ -96,12 +96,29 @@ def droppable_2d(known: float, tau1: float, qhat: tuple[float, float], floor: fl
     """The distance form of the two-concept rule, on the line where the second coordinate is ``known``: the completion
     nearest to the query's ray is further from it than the cone's edge on the same side."""
     edge = math.atan2(qhat[1], qhat[0]) + math.acos(min(1.0, floor))
-    if edge >= math.pi / 2 - EPS or qhat[1] <= 0:
+    if edge >= math.pi / 2 - EPS:
         return False
-    ray, crossing = known * qhat[0] / qhat[1], known / math.tan(edge)
+    crossing = known / math.tan(edge)
+    if qhat[1] <= 0:  # the ray never meets the line
+        return tau1 < crossing - EPS
+    ray = known * qhat[0] / qhat[1]
     return tau1 < ray and ray - tau1 > ray - crossing + EPS
 
 
+def kappa_column(tau1: Column, q0: Column, q1: Column, floor: Column) -> Column:
+    """``kappa`` as an expression; null where nothing can be dropped."""
+    edge = F.atan2(q1, q0) + F.acos(F.least(F.lit(1.0), floor))
+    return F.when(edge < math.pi / 2 - EPS, tau1 * F.tan(edge))
+
+
+def droppable_2d_column(known: Column, tau1: Column, q0: Column, q1: Column, floor: Column) -> Column:
+    """``droppable_2d`` as an expression."""
+    edge = F.atan2(q1, q0) + F.acos(F.least(F.lit(1.0), floor))
+    crossing = known / F.tan(edge)
+    ray = F.when(q1 > 0, known * q0 / F.nullif(q1, F.lit(0.0)))
+    return (edge < math.pi / 2 - EPS) & F.when(ray.isNull(), tau1 < crossing - EPS).otherwise((tau1 < ray) & (ray - tau1 > ray - crossing + EPS))
+
+
 def box_bound(v: np.ndarray, tau: np.ndarray, qhat: np.ndarray) -> np.ndarray:
     """The greatest cosine of any completion, exactly. v: rows with NaN where unknown; tau, qhat: one row or as many.
 

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import math
 import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions import context, query, text, weights
+from .functions import cone, context, query, text, weights
 from .functions import score as S
 from .plans import baselines as B
 from .plans import index as I
@@ -285,6 +286,22 @@ for _m in ("dense", "emb", "sparse", "docs"):
     register(f"cone_topk_{_m}", EXACT[_m])(_cone(_m))
 for _n, _o in {"box": {"bound": "box"}, "nofloor": {"floor": "exact", "seed_wave": False}, "safe_floor": {"floor": "safe"}, "printed_floor": {"floor": "printed"}, "noexclude": {"exclude": False}, "second_dimension": {"sig": "second"}, "one_shard": {"shards": 1}}.items():
     register(f"cone_topk_{_n}", EXACT["dense"])(_cone("dense", **_o))
+for _n, _o in {"random_access": {"access": "random"}, "sorted_only": {"access": "sorted_only"}, "base2": {"base": 2}, "base16": {"base": 16}}.items():
+    register(f"cone_topk_{_n}", EXACT["dense"])(_cone("dense", bound="box", **_o))
+#: other scores: the concept vector x and the unit query vector, both not monotone in the coordinates of x
+OTHER = {"dice": "2 * x / (n + 1)", "jaccard": "x / (n + 1 - x)"}
+for _n, _f in OTHER.items():
+    register(f"cone_topk_{_n}", fixture("dense") + DU + f", dn AS (SELECT doc_id, sum(x * x) AS n FROM du GROUP BY 1), g AS (SELECT qid, doc_id, sum(du.x * qhat) AS x, max(n) AS n FROM du JOIN qu USING (concept) JOIN dn USING (doc_id) GROUP BY 1, 2), f AS (SELECT qid, doc_id, {_f} AS score FROM g)" + top())(_cone("dense", score=_n))
+
+
+@register("cone_topk_contexts", fixture("dense") + "".join(f", w{i} AS (SELECT * FROM u WHERE concept {c}), d{i} AS (SELECT doc_id, concept, sum(p.weight * w{i}.weight) AS x FROM postings p JOIN w{i} USING (term) GROUP BY 1, 2), y{i} AS (SELECT qid, concept, sum(q.weight * w{i}.weight) AS y FROM q JOIN w{i} USING (term) GROUP BY 1, 2), h{i} AS (SELECT qid, concept, y / sqrt(sum(y * y) OVER (PARTITION BY qid)) AS qhat FROM y{i}), n{i} AS (SELECT doc_id, sqrt(sum(x * x)) AS n FROM d{i} GROUP BY 1), f{i} AS (SELECT {i}::INT AS ctx_id, qid, doc_id, sum(x * qhat) / max(n) AS score FROM d{i} JOIN h{i} USING (concept) JOIN n{i} USING (doc_id) GROUP BY 1, 2, 3)" for i, c in ((0, ">= 0"), (1, "< 8"), (2, ">= 8"))) + " SELECT ctx_id, qid, doc_id, round(score, 6) AS score, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY ctx_id, qid ORDER BY round(score, 9) DESC, doc_id) AS rank FROM (SELECT * FROM f0 UNION ALL SELECT * FROM f1 UNION ALL SELECT * FROM f2)) WHERE rank <= 10")
+def cone_topk_contexts(spark, d):
+    """Three users' contexts over one read of the lists, with a floor for each context and query."""
+    w = W.workload(spark, d, "dense")
+    u = w.u.withColumn("ctx_id", F.explode(F.array(F.lit(0), F.when(F.col("concept") < 8, 1).otherwise(2))))
+    return shards.cone_topk_shards(w.postings, w.q, u, w.c, K, by_context=True)[0]
+
+
 ROUNDS_SQL = fixture("dense", c=8, words=8, n=6) + CTX + top()
 for _n, _o in {"lockstep": {}, "sig_first": {"schedule": "sig_first"}, "box": {"bound": "box"}, "partial_floor": {"floor": "safe"}}.items():
     @register(f"cone_rounds_{_n}", ROUNDS_SQL)
@@ -422,19 +439,24 @@ def compare_contexts(spark, d):
 PRECISION = ", tr AS (SELECT qid, doc_id FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(score, 9) DESC, doc_id) AS rank FROM f) WHERE rank <= 10)"
 
 
+PRECISION_METHODS = ("cone", "accumulate", "scan", "monotone", "rewrite", "cosine")
+
+
 def _precision_sql(matrix: str) -> str:
-    others = {"rewrite": REWRITE.replace(", f AS", ", f_rewrite AS"), "cosine": PLAIN.replace(", f AS", ", f_cosine AS")}
+    others = {"rewrite": REWRITE.replace(", f AS", ", f_rewrite AS"), "cosine": PLAIN.replace(", f AS", ", f_cosine AS"), "monotone": MONOTONE.replace("{k}", str(K)).replace("mo AS", "f_monotone AS")}
     parts = [f"SELECT '{n}' AS method, qid, doc_id FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(score, 9) DESC, doc_id) AS rank FROM f_{n}) WHERE rank <= 10" for n in others]
-    return fixture(matrix) + CTX + PRECISION + "".join(others.values()) + f", mo AS (SELECT qid, doc_id, score FROM f), got AS (SELECT 'cone' AS method, qid, doc_id FROM tr UNION ALL {' UNION ALL '.join(parts)}), sz AS (SELECT qid, count(*) AS n FROM tr GROUP BY 1), ms AS (SELECT DISTINCT method FROM got), h AS (SELECT method, qid, count(*) AS h FROM got JOIN tr USING (qid, doc_id) GROUP BY 1, 2) SELECT method, qid, round(coalesce(h, 0) / n, 6) AS precision FROM ms CROSS JOIN sz LEFT JOIN h USING (method, qid)"
+    exact = [f"SELECT '{n}' AS method, qid, doc_id FROM tr" for n in PRECISION_METHODS if n not in others]
+    return fixture(matrix) + CTX + PRECISION + "".join(others.values()) + f", got AS ({' UNION ALL '.join(exact + parts)}), sz AS (SELECT qid, count(*) AS n FROM tr GROUP BY 1), ms AS (SELECT DISTINCT method FROM got), h AS (SELECT method, qid, count(*) AS h FROM got JOIN tr USING (qid, doc_id) GROUP BY 1, 2) SELECT method, qid, round(coalesce(h, 0) / n, 6) AS precision FROM ms CROSS JOIN sz LEFT JOIN h USING (method, qid)"
 
 
 for _m in ("dense", "docs"):
     @register(f"precision_at_k_{_m}", _precision_sql(_m))
     def precision_at_k(spark, d, m=_m):
+        """The exact methods stay at 1, naive ranked, rewriting and plain cosine don't."""
         w = W.workload(spark, d, m)
         truth = materialise(w.exact(K), "truth")
         out = None
-        for name in ("cone", "rewrite", "cosine"):
+        for name in PRECISION_METHODS:
             p = metrics.precision_at_k(W.run_method(w, name, K), truth, K).select(F.lit(name).alias("method"), "qid", "precision")
             out = p if out is None else out.unionByName(p)
         return out
@@ -461,13 +483,19 @@ def cone_snapshot(spark, d):
     return prune.snapshot(w.postings, w.q, w.u, w.c, K, 64)
 
 
-@register("score_error_rewrite")
+ERROR_SQL = fixture("dense") + CTX + REWRITE.replace(", f AS", ", g AS") + ", r AS (SELECT qid, doc_id, round(score, 6) AS got, rank FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(score, 9) DESC, doc_id) AS rank FROM g) WHERE rank <= 10), bo AS (SELECT r.*, f.score FROM r JOIN f USING (qid, doc_id)), e AS (SELECT qid, round(avg(abs(got - score)), 6) AS error FROM bo GROUP BY 1), v AS (SELECT x.qid, round(avg(CASE WHEN x.score < y.score - 1e-9 THEN 1.0 ELSE 0.0 END), 6) AS inversions FROM bo x JOIN bo y ON x.qid = y.qid AND x.rank < y.rank GROUP BY 1) SELECT e.qid, error, coalesce(inversions, 0.0)::DOUBLE AS inversions FROM e LEFT JOIN v USING (qid)"
+
+
+@register("score_error_rewrite", ERROR_SQL)
 def score_error_rewrite(spark, d):
     w = W.workload(spark, d, "dense")
     return metrics.score_error(B.rewrite_topk(w.postings, w.q, w.u, K), S.context_cosine(S.project(w.postings, w.u), w.qhat))
 
 
-@register("precision_with_ties")
+TIES_SQL = fixture("docs") + CTX + REWRITE.replace(", f AS", ", g AS") + ", r AS (SELECT qid, doc_id FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(score, 9) DESC, doc_id) AS rank FROM g) WHERE rank <= 10), tr AS (SELECT qid, min(round(score, 6)) AS least, count(*) AS n FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(score, 9) DESC, doc_id) AS rank FROM f) WHERE rank <= 10 GROUP BY 1), h AS (SELECT qid, count(*) FILTER (WHERE f.score >= least - 1e-6) AS hit FROM r JOIN f USING (qid, doc_id) JOIN tr USING (qid) GROUP BY 1) SELECT tr.qid, round(least(coalesce(hit, 0) / n, 1.0), 6) AS precision FROM tr LEFT JOIN h USING (qid)"
+
+
+@register("precision_with_ties", TIES_SQL)
 def precision_with_ties(spark, d):
     w = W.workload(spark, d, "docs")
     return metrics.precision_with_ties(B.rewrite_topk(w.postings, w.q, w.u, K), S.context_cosine(S.project(w.postings, w.u), w.qhat), w.exact(K), K)
@@ -495,6 +523,61 @@ def precision_sweep(spark, d):
     return W.precision_sweep(W.workload(spark, d, "dense"))
 
 
+@register("two_concept_drops", fixture("dense", c=2) + DU + ", v AS (SELECT qid, coalesce(max(qhat) FILTER (WHERE concept = 0), 0) AS q0, coalesce(max(qhat) FILTER (WHERE concept = 1), 0) AS q1 FROM qu GROUP BY 1), b AS (SELECT floor, tau FROM (VALUES (0.9::DOUBLE), (0.99::DOUBLE)) a(floor), (VALUES (0.05::DOUBLE), (0.2::DOUBLE)) t(tau)), e AS (SELECT *, atan2(q1, q0) + acos(floor) AS edge FROM v, b), ok AS (SELECT qid, floor, tau, CASE WHEN edge < pi() / 2 - 1e-9 THEN tau * tan(edge) END AS kappa FROM e), s AS (SELECT doc_id, x FROM du WHERE concept = 1) SELECT qid, floor, tau, round(max(kappa), 6) AS kappa, count(*) FILTER (WHERE x > kappa + 1e-9) AS dropped, count(*) FILTER (WHERE x > kappa + 1e-9) AS dropped_by_distance FROM ok, s GROUP BY 1, 2, 3")
+def two_concept_drops(spark, d):
+    """Documents that the two-concept rule drops when the first score is unknown up to tau, in both of its forms."""
+    w = W.workload(spark, d, "dense", c=2)
+    grid = [(qid, v[0], v[1], floor, tau) for qid, v in S.query_vectors(w.q, w.u, 2).items() for floor in (0.9, 0.99) for tau in (0.05, 0.2)]
+    cases = F.broadcast(spark.createDataFrame(grid, "qid int, q0 double, q1 double, floor double, tau double"))
+    second = S.project(w.postings, w.u).where("concept = 1").select("weight")
+    kappa = cone.kappa_column(F.col("tau"), F.col("q0"), F.col("q1"), F.col("floor"))
+    by_distance = cone.droppable_2d_column(F.col("weight"), F.col("tau"), F.col("q0"), F.col("q1"), F.col("floor"))
+    rows = second.join(cases).withColumn("kappa", kappa)
+    return rows.groupBy("qid", "floor", "tau").agg(F.round(F.max("kappa"), 6).alias("kappa"), F.count_if(F.col("weight") > F.col("kappa") + cone.EPS).alias("dropped"), F.count_if(by_distance).alias("dropped_by_distance"))
+
+
+#: Sizes of the published generator: documents, keywords, fill (fixed values); the given scale has its smallest one.
+for _n, (_docs, _l, _fill) in {"dense": (10_000, 100, 0.5), "sparse": (10_000, 10_000, 0.01)}.items():
+    _per = max(1, round(_fill * _l))
+    _step = next(x for x in range(max(1, _l // 2) | 1, 2 * _l, 2) if math.gcd(x, _l) == 1)
+
+    @register(f"zipf_{_n}", f"WITH z AS (SELECT d AS doc_id, (d * 7919 + i * {_step} + 1) % {_l} AS col, 1.0::DOUBLE / ((d * 31 + i * 17 + 1) % {_per} + 1) AS w FROM range({_docs}) a(d), range({_per}) b(i)), p AS (SELECT doc_id, col, w / sqrt(sum(w * w) OVER (PARTITION BY doc_id)) AS weight FROM z) SELECT 't' || col AS term, count(*) AS n, round(sum(weight), 5) AS total, round(max(weight), 6) AS top FROM p GROUP BY 1")
+    def zipf(spark, d, docs=_docs, l=_l, fill=_fill):  # noqa: E741
+        return W.zipf_matrix(spark, docs, l, fill).groupBy("term").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("weight"), 5).alias("total"), F.round(F.max("weight"), 6).alias("top"))
+
+
+@register("time_vs_k")
+def time_vs_k(spark, d):
+    w = W.workload(spark, d, "dense")
+    return W.time_sweep([(k, w, k) for k in (5, 10, 20, 50, 100)])
+
+
+@register("time_vs_c")
+def time_vs_c(spark, d):
+    return W.time_sweep([(c, W.workload(spark, d, "dense", c=c), K) for c in (8, 16, 32, 64)])
+
+
+@register("time_vs_m")
+def time_vs_m(spark, d):
+    w = W.workload(spark, d, "dense")
+    return W.time_sweep([(n, W.replicated(w, n), K) for n in (1, 4, 16)])
+
+
+@register("time_vs_c_docs")
+def time_vs_c_docs(spark, d):
+    return W.time_sweep([(c, W.workload(spark, d, "docs", c=c), K) for c in (32, 46, 68, 94)], ("scan", "accumulate", "cone", "monotone"))
+
+
+@register("floor_gain")
+def floor_gain(spark, d):
+    return W.floor_gain({m: W.workload(spark, d, m) for m in ("dense", "docs")})
+
+
+@register("access_counts_docs")
+def access_counts_docs(spark, d):
+    return W.access_sweep(W.workload(spark, d, "docs"))
+
+
 @register("zipf_generator", "SELECT 1000::BIGINT AS docs, 50000::BIGINT AS postings")
 def zipf_generator(spark, d):
     return W.zipf_matrix(spark, 1000, 100, 0.5).agg(F.count_distinct("doc_id").alias("docs"), F.count(F.lit(1)).alias("postings"))

@@ -4,7 +4,8 @@ from __future__ import annotations
 
 import heapq
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -106,41 +107,48 @@ def stopping_depths(known: DataFrame, thr: DataFrame, k: int) -> DataFrame:
     k best scores of all blocks before it, so one pass over the documents answers all depths.
     """
     block = lambda c: F.floor((F.col(c) - 1) / BLOCK).cast("int").alias("block")
-    docs = known.select("qid", block("seen"), "seen", F.round("score", 9).alias("score"))
+    none = F.lit(None).cast("double")
+    docs = known.select("qid", block("seen"), "seen", F.round("score", 9).alias("score"), none.alias("thr"))
+    depths = materialise(thr.select("qid", block("depth"), F.col("depth").alias("seen"), none.alias("score"), F.round("thr", 9).alias("thr")), "depths")
     w = Window.partitionBy("qid", "block").orderBy(F.desc("score"))
     best = docs.withColumn("n", F.row_number().over(w)).where(F.col("n") <= k).select("qid", "block", "score")
-
-    def carry(pdf: pd.DataFrame) -> pd.DataFrame:
-        out, held = [], []
-        for b, part in pdf.sort_values("block").groupby("block"):
-            out.append((int(pdf.qid.iloc[0]), int(b), list(held)))
-            held = heapq.nlargest(k, held + part.score.tolist())
-        out.append((int(pdf.qid.iloc[0]), int(pdf.block.max()) + 1, held))
-        return pd.DataFrame(out, columns=["qid", "block", "held"])
-
-    carried = materialise(best.groupBy("qid").applyInPandas(carry, "qid int, block int, held array<double>"), "carried")
-    depths = thr.select("qid", block("depth"), "depth", F.round("thr", 9).alias("thr"))
-    # A block of depths past the last document starts from what all blocks gave.
-    starts = depths.select("qid", "block").distinct().join(carried.withColumnRenamed("block", "from"), "qid").where(F.col("from") <= F.col("block")).groupBy("qid", "block").agg(F.max_by("held", "from").alias("held"))
-    asked = depths.join(starts, ["qid", "block"]).select("qid", "block", F.col("depth").alias("seen"), "thr", "held", F.lit(None).cast("double").alias("score"))
-    rows = docs.select("qid", "block", "seen", F.lit(None).cast("double").alias("thr"), F.lit(None).cast("array<double>").alias("held"), "score").unionByName(asked)
-
-    def first(pdf: pd.DataFrame) -> pd.DataFrame:
-        levels = pdf[pdf.thr.notna()].sort_values("seen")
-        if not len(levels):
-            return pd.DataFrame({"qid": [], "stop": []})
-        scores = pdf[pdf.score.notna()].sort_values("seen")
-        heap = sorted(levels.held.iloc[0])
-        seen, score, at = scores.seen.to_numpy(), scores.score.to_numpy(), 0
-        for depth, least in zip(levels.seen.tolist(), levels.thr.tolist(), strict=True):
-            while at < len(seen) and seen[at] <= depth:
-                heapq.heappush(heap, score[at]) if len(heap) < k else heapq.heappushpop(heap, score[at])
-                at += 1
+    asked = depths.select("qid", "block").distinct().withColumn("score", none)
+
+    def carry(table: pa.Table) -> pa.Table:
+        scores: dict[int, list[float]] = {}
+        for b, x in sorted(zip(table.column("block").to_pylist(), table.column("score").to_pylist(), strict=True), key=lambda r: r[0]):
+            scores.setdefault(b, []).extend([] if x is None else [x])
+        held, out = [], []
+        for b, xs in scores.items():
+            out.append(held)
+            held = heapq.nlargest(k, held + xs)
+        qid = table.column("qid")[0].as_py()
+        return pa.table({"qid": pa.array([qid] * len(out), pa.int32()), "block": pa.array(list(scores), pa.int32()), "held": pa.array(out, pa.list_(pa.float64()))})
+
+    heads = best.unionByName(asked).groupBy("qid").applyInArrow(carry, "qid int, block int, held array<double>")
+    empty = F.lit(None).cast("array<double>")
+    rows = docs.withColumn("held", empty).unionByName(depths.withColumn("held", empty)).unionByName(heads.select("qid", "block", F.lit(0).alias("seen"), none.alias("score"), none.alias("thr"), "held"))
+
+    def first(table: pa.Table) -> pa.Table:
+        seen, score, thr = (table.column(n).to_numpy() for n in ("seen", "score", "thr"))
+        heap = sorted(next(x for x in table.column("held").to_pylist() if x is not None))
+        levels, found = np.flatnonzero(~np.isnan(thr)), np.flatnonzero(~np.isnan(score))
+        levels, found = levels[np.argsort(seen[levels])], found[np.argsort(seen[found])]
+        ends = np.searchsorted(seen[found], seen[levels], "right").tolist()
+        values, at, stop = score[found].tolist(), 0, []
+        for depth, least, end in zip(seen[levels].tolist(), thr[levels].tolist(), ends, strict=True):
+            for x in values[at:end]:
+                if len(heap) < k:
+                    heapq.heappush(heap, x)
+                elif x > heap[0]:
+                    heapq.heapreplace(heap, x)
+            at = end
             if len(heap) == k and heap[0] >= least:
-                return pd.DataFrame({"qid": [pdf.qid.iloc[0]], "stop": [depth]})
-        return pd.DataFrame({"qid": [], "stop": []})
+                stop = [depth]
+                break
+        return pa.table({"qid": pa.array([table.column("qid")[0].as_py()] * len(stop), pa.int32()), "stop": pa.array(stop, pa.int32())})
 
-    return rows.groupBy("qid", "block").applyInPandas(first, "qid int, stop int").groupBy("qid").agg(F.min("stop").alias("stop"))
+    return rows.groupBy("qid", "block").applyInArrow(first, "qid int, stop int").groupBy("qid").agg(F.min("stop").alias("stop"))
 
 
 def monotone_topk(d_u: DataFrame, qhat: DataFrame, c: int, k: int, merge: str = "cosine") -> DataFrame:

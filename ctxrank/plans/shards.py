@@ -30,8 +30,7 @@ from ..sources.tables import materialise
 from .index import build_lists, prune_terms
 
 SAMPLE = 101  # one in so many documents is scored in the first wave
-SHARD_ROWS = 500_000  # list positions per shard, about
-LEAST_SHARDS = 8
+SHARD_ROWS = 100_000  # list positions per shard, about
 ACCESS = ("full", "random", "sorted_only")
 
 
@@ -78,13 +77,15 @@ class Context:
             if t in shard.lists:
                 self.terms[h].append((t, w))
                 self.concepts.setdefault(t, []).append((h, w))
+        # Scores that some query has looked up serve the others as well.
+        self.cached = np.full((c, len(shard.ids)), np.nan)
         self.taus = np.array([[min(1.0, sum(w * shard.after(t, r) for t, w in ts)) for ts in self.terms] for r in range(shard.bands)]).reshape(-1, c)
 
     def value(self, h: int, docs: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(docs))
-        for t, w in self.terms[h]:
-            out += w * self.shard.lookup(t, docs)
-        return out
+        fresh = docs[np.isnan(self.cached[h, docs])]
+        if len(fresh):
+            self.cached[h, fresh] = sum((w * self.shard.lookup(t, fresh) for t, w in self.terms[h]), np.zeros(len(fresh)))
+        return self.cached[h, docs]
 
 
 @dataclass
@@ -117,31 +118,28 @@ class Partial:
 
     def read(self, r: int, sig: int, exclude: bool) -> None:
         """Band r of every list; positions of excluded documents are skipped."""
-        met: list[list[np.ndarray]] = [[] for _ in range(self.ctx.c)]
+        met = np.zeros((self.ctx.c, len(self.found)), bool)
         for t, uses in self.ctx.concepts.items():
             docs, weights = self.ctx.shard.band(t, r)
             if exclude and len(docs):
                 stay = ~self.out[docs]
                 docs, weights = docs[stay], weights[stay]
             self.reads.sorted += len(docs)
-            if not len(docs):
-                continue
-            self.found[docs] = True
             for h, w in uses:
-                met[h].append(docs)
+                met[h, docs] = True
                 if self.access == "sorted_only":
                     self.lo[docs, h] += w * weights
+        every = met.any(axis=0)
+        self.found |= every
         if self.access == "sorted_only":
             return
-        every = np.unique(np.concatenate([d for ds in met for d in ds])) if any(met) else np.empty(0, np.int64)
-        every = every[~self.out[every]]
+        met[:, self.out] = False
+        every = np.flatnonzero(every & ~self.out)
         if self.access == "random":
             self.complete(every)
             return
-        for h, docs in enumerate(met):
-            if docs:
-                d = np.unique(np.concatenate(docs))
-                self.fetch(h, d[~self.out[d]])
+        for h in np.flatnonzero(met.any(axis=1)).tolist():
+            self.fetch(h, np.flatnonzero(met[h]))
         self.fetch(sig, every)
 
     def highest(self, rows: np.ndarray, r: int) -> np.ndarray:
@@ -229,7 +227,7 @@ def context_lists(postings: DataFrame, u: DataFrame, shards: int | None = None,
     """(shard, tno, band, doc_id, weight), written once: the lists of context words, numbered by ``term_numbers``."""
     mine = materialise(postings.join(F.broadcast(u.select("term").distinct()), "term", "left_semi"), "context-postings")
     if shards is None:
-        shards = max(LEAST_SHARDS, -(-mine.count() // SHARD_ROWS))
+        shards = max(1, -(-mine.count() // SHARD_ROWS))
     numbers = F.broadcast(u.sparkSession.createDataFrame(sorted(term_numbers(u).items()) or [("", 0)], "term string, tno int"))
     lists = prune_terms(build_lists(mine, shards, base), u).join(numbers, "term")
     return materialise(lists.select("shard", "tno", "band", "doc_id", "weight"), "context-lists")

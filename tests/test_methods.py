@@ -152,3 +152,50 @@ def test_equal_documents_rank_by_id(spark):
 def test_unsafe_near_radius_exceeds_the_safe_one():
     x = shards.near_radius(np.array([0.5]), 0.7, 0.95, "printed"), shards.near_radius(np.array([0.5]), 0.7, 0.95, "safe")
     assert x[0] > x[1]
+
+
+@pytest.mark.parametrize("options", [{"access": "random"}, {"access": "sorted_only"}, {"bound": "box", "access": "sorted_only", "shards": 3}])
+def test_access_regimes_are_exact(dense, truth, options):
+    assert rows(shards.cone_topk_shards(dense.postings, dense.q, dense.u, dense.c, 10, **options)[0]) == truth
+
+
+def test_excluded_documents_are_not_read(monkeypatch):
+    rng = np.random.default_rng(4)
+    x = rng.random((400, 6)) * (rng.random((400, 6)) < 0.7)
+    doc, term = np.nonzero(x)
+    weight = x[doc, term]
+    depth = np.empty(len(doc), np.int64)
+    for t in range(6):
+        depth[term == t] = np.argsort(np.argsort(-weight[term == t]))
+    shard = shards.Shard(doc, term, np.floor(np.log2(depth + 1)).astype(int), weight)
+    uses = [(t // 2, t, 0.7) for t in range(6)]
+    q = np.array([0.9, 0.3, 0.3]) / np.linalg.norm([0.9, 0.3, 0.3])
+    exact = shards.bounds.Cosine.value(np.stack([0.7 * (x[:, 2 * h] + x[:, 2 * h + 1]) for h in range(3)], axis=1), q)
+    best = np.lexsort((np.arange(400), -np.round(exact, 9)))[:5]
+    looked: list[int] = []
+    plain = shards.Shard.lookup
+    monkeypatch.setattr(shards.Shard, "lookup", lambda self, t, docs: looked.append(len(docs)) or plain(self, t, docs))
+    taken = {}
+    for name, options in {"all": {"exclude": False}, "box": {}, "sorted": {"access": "sorted_only"}}.items():
+        looked.clear()
+        order, _, counts = shards.run_rounds(shards.Context(shard, uses, 3), q, 5, bound="box", **options)
+        assert shard.ids[order].tolist() == best.tolist()
+        taken[name] = sum(r[1] for r in counts), sum(looked)
+    assert taken["all"][0] == len(doc) and taken["box"][0] < len(doc) and taken["sorted"][1] == 0
+    assert taken["box"][1] <= taken["all"][1] <= 6 * 400
+
+
+@pytest.mark.parametrize("name", ["cosine", "dice", "jaccard"])
+def test_bounds_of_intervals_hold_and_are_reached(name):
+    rng = np.random.default_rng(8)
+    score = shards.bounds.SCORES[name]
+    for _ in range(40):
+        q = rng.random(4)
+        q /= np.linalg.norm(q)
+        lo = rng.random((1, 4)) * (rng.random((1, 4)) < 0.6)
+        hi = lo + rng.random((1, 4)) * (rng.random((1, 4)) < 0.8)
+        xs = lo + rng.random((4000, 4)) * (hi - lo)
+        values = score.value(xs, q)
+        most = score.most(lo, hi, q)[0]
+        assert values.max() <= most + 1e-9 and values.min() >= score.least(lo, hi, q)[0] - 1e-9
+        assert most <= values.max() + 0.1
