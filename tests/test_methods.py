@@ -162,6 +162,7 @@ def test_access_regimes_are_exact(dense, truth, options):
 def test_excluded_documents_are_not_read(monkeypatch):
     rng = np.random.default_rng(4)
     x = rng.random((400, 6)) * (rng.random((400, 6)) < 0.7)
+    x /= np.maximum(np.linalg.norm(x, axis=1), 1e-9)[:, None]
     doc, term = np.nonzero(x)
     weight = x[doc, term]
     depth = np.empty(len(doc), np.int64)
