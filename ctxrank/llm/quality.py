@@ -120,7 +120,7 @@ def weigh(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
         for part in slices(batches):
             bucket, text = features.of(part.column("raw"))
             n, weight = (np.bincount(text, w, minlength=part.num_rows) for w in (None, ratio[bucket]))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n.astype(np.int64)), pa.array(weight)], ["doc_id", "n_features", "log_weight"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n.astype(np.int64)), pa.array(weight.astype(np.float64))], ["doc_id", "n_features", "log_weight"])
 
     return docs.select("doc_id", F.col("text").cast("binary").alias("raw")).mapInArrow(run, f"doc_id {kind}, n_features long, log_weight double")
 

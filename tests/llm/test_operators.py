@@ -319,3 +319,126 @@ def test_url_filter(spark):
     assert got[3][1:] == ("net/de/", "allow") and got[4][1:] == (None, "allow")
     assert got[5][1:] == ("example.com/en/7", "allow") and got[9][1:] == ("example.net/de/8", "block")
     assert got[6] == ("", None, "allow") and got[7] == ("", None, "allow") and got[8][1:] == (None, "block")
+
+
+def test_ngram_join_of_a_document_with_several_texts(spark):
+    a, b = WORDS[:60], WORDS[60:]
+    rows = [(1, " ".join(a)), (5, " ".join(["x", *a[1:]])), (5, " ".join(["y", *b[1:]])), (9, " ".join(b)), (3, "alone here")]
+    got = {(r.doc_id, r.n_shingles, r.component_id) for r in ngram_join.link_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {(1, 56, 1), (5, 56, 1), (9, 56, 1), (3, 1, 3)}
+
+
+def test_ngram_join_of_a_family_without_a_common_leader(spark):
+    """Documents that drift step by step: each links to the next ones only, and all of them are one component."""
+    rng = np.random.default_rng(3)
+    text, rows = [f"v{x}" for x in rng.integers(0, 10**9, 200)], []
+    for i in range(60):
+        rows.append((i, " ".join(text)))
+        for at in rng.integers(0, 200, 2):
+            text[at] = f"z{i}-{at}"
+    long = " ".join(f"q{x}" for x in rng.integers(0, 10**9, 30_000))
+    rows += [(1000, long), (1001, long + " end"), (1002, " ".join(f"p{x}" for x in rng.integers(0, 10**9, 30_000)))]
+    sets = {i: {tuple(w[k : k + 5]) for k in range(len(w) - 4)} for i, t in rows if (w := t.split())}
+    label = {i: i for i in sets}
+    for a in sorted(sets):
+        for b in sorted(sets):
+            if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]) and label[a] != label[b]:
+                low, high = sorted((label[a], label[b]))
+                label = {i: low if x == high else x for i, x in label.items()}
+    got = {r.doc_id: r.component_id for r in ngram_join.link_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == label
+
+
+def test_vector_search_beyond_doubles(spark):
+    rows = [(0, [1e7, 1.0, 0.0]), (1, [1e7, 0.0, 1.0]), (2, [1e7, 2.0, 0.0]), (20, [0.0, 1.0, 1.0]), (21, [-1e7, 0.0, 3.0]), (22, [1.0])]
+    got = collections.defaultdict(list)
+    for r in vector_search.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") % 20 == 0, 2).collect():
+        got[r.query_id].append((r["rank"], r.vec_id, r.score))
+    ints = {i: [math.floor(64 * x) for x in v] for i, v in rows if len(v) == 3}
+    for q in (0, 20):
+        want = sorted((-sum(x * y for x, y in zip(ints[q], v, strict=True)), i) for i, v in ints.items() if i != q)[:2]
+        assert sorted(got[q]) == [(n + 1, i, -s) for n, (s, i) in enumerate(want)]
+
+
+def test_personal_data_equals_plain_patterns(spark, small):
+    base = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+
+    def luhn(d):
+        return sum(int(x) if i % 2 == 0 else sum(divmod(2 * int(x), 10)) for i, x in enumerate(reversed(d))) % 10 == 0
+
+    def good(kind, m):
+        d = re.sub("[^0-9]", "", m)
+        return {"email": True, "ip": kind == "ip" and all(int(p) <= 255 for p in m.split(".")), "card": 13 <= len(d) <= 19 and luhn(d), "phone": 9 <= len(d) <= 15}[kind]
+
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()]
+    rows += [(10**6, "a@b.c.d. x@y 1.2.3.4.5 256.1.1.1 +1 (222) 333-4444) 4111-1111 1111 1111 5"), (10**6 + 1, None), (10**6 + 2, "a@b.co" * 20_000), (10**6 + 2, "")]
+    docs = spark.createDataFrame([(i, t, "clash") for i, t in rows], "doc_id long, text string, email string")
+    got = sorted((r.doc_id, r.n_email, r.n_ip, r.n_card, r.n_phone, r.base_sha256, len(r.spans.split(",")) == len(r.scores.split(","))) for r in pii.pii_report(docs).collect())
+    want = []
+    for i, t in rows:
+        found = {k: [m.span() for m in re.finditer(p, t or "") if good(k, m.group())] for k, p in base.items()}
+        joined = ",".join(f"{k}:{a}:{b}" for k in base for a, b in found[k])
+        want.append((i, *(len(found[k]) for k in base), hashlib.sha256(joined.encode()).hexdigest(), True))
+    assert got == sorted(want)
+
+
+def test_quality_weights_equal_plain_counts(spark):
+    from xxhash import xxh3_64_intdigest as h64
+
+    rows = [(1, "Good words go here"), (2, "good Words, go go"), (3, "BUY 100 now!! now!!"), (4, None), (5, ""), (5, "go go"), (6, "x" * 50_000 + " y")]
+    docs = spark.createDataFrame([(i, t, 1.0) for i, t in rows], "doc_id long, text string, log_weight double")
+    sample = spark.createDataFrame([(1, 1), (2, 1), (3, 0)], "doc_id long, quality int")
+    mask, (m1, m2, m3, m4) = (1 << 64) - 1, (int(x) for x in (quality.M1, quality.M2, quality.M3, quality.M4))
+
+    def mix(x):
+        x = ((x ^ (x >> 33)) * m4) & mask
+        return x ^ (x >> 29)
+
+    def buckets(text):
+        w = (text or "").encode().split()
+        hs = [h64(x.lower()) for x in w]
+        ss = [mix((h64(quality.shape_of(x)) * m1 + (i > 0 and w[i - 1] == x)) & mask) for i, x in enumerate(w)]
+        out = [mix((a * m1) & mask) for a in hs] + [mix((a * m2 + b * m3) & mask) for a, b in zip(hs, hs[1:])]
+        return [x % quality.BUCKETS for x in out + [mix((a * m1 + b * m2 + c * m3 + 1) & mask) for a, b, c in zip(ss, ss[1:], ss[2:])]]
+
+    raw, target = np.ones(quality.BUCKETS), np.ones(quality.BUCKETS)
+    for i, t in rows:
+        for b in buckets(t):
+            raw[b] += 1
+            target[b] += i in (1, 2)
+    ratio = quality.fit(docs, sample)
+    seen = sorted({b for _, t in rows for b in buckets(t)})
+    want = np.log(target / target.sum()) - np.log(raw / raw.sum())
+    assert np.allclose(ratio[seen], want[seen])
+    got = sorted((r.doc_id, r.n_features, round(r.log_weight, 6)) for r in quality.weigh(docs, ratio).collect())
+    assert got == sorted((i, len(buckets(t)), round(float(sum(ratio[b] for b in buckets(t))), 6)) for i, t in rows)
+
+
+def test_language_models_interpolate_and_sum_to_one(spark):
+    model = langid.Model({"a": dict(langid.count_ngrams(["abab abba baab", "ab"])), "b": dict(langid.count_ngrams(["bcbc cbcb bc"]))})
+    for lang in range(2):
+        prob, back, floor = langid.Model._interpolate(dict(langid.count_ngrams([["abab abba baab", "ab"], ["bcbc cbcb bc"]][lang])))
+        for context in {g[:-1] for g in prob if len(g) > 1}:
+            inside = sum(langid.Model._full((prob, back, floor), context + x) for x in "abc ")
+            assert inside <= 1 + 1e-9
+        text = " abcab "
+        want = sum(math.log2(langid.Model._full((prob, back, floor), text[max(0, i - 4) : i + 1])) for i in range(1, len(text)))
+        got, chars = model.score_runs([text])
+        assert got[0, lang] == pytest.approx(want, rel=1e-9) and chars[0] == len(text) - 1
+    pred = {r.doc_id: r.lang_pred for r in langid.predict(spark.createDataFrame([(1, "½ ² 12"), (2, "Ⅷ"), (3, "ab ba"), (4, "cb"), (5, None), (5, "cb")], "doc_id long, text string"), model).collect()}
+    assert pred[1] == pred[2] == "und" and pred[3] == "a" and pred[4] == "b"
+
+
+def test_url_targets_are_resolved(spark):
+    rows = [("x.html", "http://h.c/a/x.html"), ("../y?p=1&amp;q=2#f", "http://h.c/y?p=1&q=2"), ("./", "http://h.c/a/"), ("/r/./s/../t", "http://h.c/r/t"), ("?z", "http://h.c/a/b?z"), ("#top", None), ("mailto:a@b.c", None), ("//o.p/q", "x://o.p/q"), ("https://u.v/w", "https://u.v/w"), ("", None)]
+    got = spark.createDataFrame([(t, w) for t, w in rows], "t string, w string").select("w", url_filter.node_of(url_filter.resolved(F.col("t"), F.lit("http://h.c/a/b?old"))).alias("got"), url_filter.node_of(F.col("w")).alias("want")).collect()
+    assert [r.got for r in got] == [r.want for r in got]
+
+
+@pytest.mark.parametrize("stage", range(5))
+def test_operators_on_empty_tables(spark, empty, small, stage):
+    import corpus_pipeline
+
+    assert not corpus_pipeline.STAGES[stage][1](spark, empty, small).collect()
+    one = [bpe.digest_round_trip(empty), lm_score.score(empty, held_out(7)), pii.pii_report(empty), url_filter.judge(spark.createDataFrame([], "page_id long, url string, html string")), vector_search.top_k(spark.createDataFrame([], "vec_id long, embedding array<float>"), F.col("vec_id") % 20 == 0)][stage]
+    assert not one.collect()
