@@ -66,6 +66,17 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def materialise_by(df: DataFrame, label: str, column: str) -> DataFrame:
+    """``materialise`` in buckets of ``column``: what is grouped by that column later needs no shuffle of the table."""
+    spark = df.sparkSession
+    name = f"{label.replace('-', '_')}_{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark).rstrip('/')}/tables/{name}"
+    buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    with settings(spark, WHILE_WRITING):
+        df.write.bucketBy(buckets, column).option("path", path).option("compression", "zstd").saveAsTable(name)
+    return spark.table(name)
+
+
 def small(df: DataFrame, rows: int, most: int = 1_000_000) -> DataFrame:
     """``df`` of so many (thin) rows, broadcast unless there are too many; the optimiser then chooses."""
     return F.broadcast(df) if rows <= most else df

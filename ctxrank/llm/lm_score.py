@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialise, words_of
+from .common import discard, materialise, materialise_by, words_of
 from .words import slices
 
 MIN_COUNT = 8  # occurrences of a candidate context
@@ -35,7 +35,7 @@ DIVERGENCE = 0.02  # nats
 CACHED = 4096  # most frequent words, which every task has without a join
 FLUSH_WORDS = 500_000
 FLUSH_POSITIONS = 2_000_000
-BLOCK_BYTES = 6_000_000  # characters per block of texts, about
+BLOCK_BYTES = 12_000_000  # characters per block of texts, about
 END, NONE = 0, -1
 
 
@@ -213,7 +213,7 @@ def score(docs: DataFrame, held_out: Column) -> DataFrame:
         return pa.schema(fields + [(n, pa.int64()) for n in longs] + [(n, pa.float64()) for n in doubles] + [(n, pa.binary()) for n in binaries]).empty_table()
 
     dictionary = dealt.groupBy("block").applyInArrow(distinct_words, "block long, word binary").join(words.select("word", "id"), "word")
-    encoded = materialise(dealt.groupBy("block").cogroup(dictionary.groupBy("block")).applyInArrow(encode, f"{fact_schema}, ids binary"), "encoded")
+    encoded = materialise_by(dealt.groupBy("block").cogroup(dictionary.groupBy("block")).applyInArrow(encode, f"{fact_schema}, ids binary"), "encoded", "block")
     discard(words)
     discard(unigrams)
 
@@ -239,7 +239,7 @@ def score(docs: DataFrame, held_out: Column) -> DataFrame:
         return texts.select([*facts, "ids"]).append_column("counts", pa.array(counts, pa.binary()))
 
     found = encoded.select("block", "ids").groupBy("block").applyInArrow(distinct_pairs, "block long, a long, b long").join(pairs, ["a", "b"])
-    annotated = materialise(encoded.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(annotate, f"{fact_schema}, ids binary, counts binary"), "annotated")
+    annotated = materialise_by(encoded.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(annotate, f"{fact_schema}, ids binary, counts binary"), "annotated", "block")
     discard(encoded)
 
     # Contexts of two symbols: triples.
