@@ -100,17 +100,6 @@ def dot(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
 
 
-def monotone_violations(d_u: DataFrame, qhat: list[float], sample: int) -> DataFrame:
-    """(low, high): documents of the ``sample`` least ids where ``high`` is at least as large in every concept as
-    ``low`` but scores less; proof that a threshold on sub-scores may stop too early."""
-    q = F.array(*[F.lit(x) for x in qhat])
-    rows = dense(d_u, len(qhat)).orderBy("doc_id").limit(sample)
-    rows = rows.withColumn("score", dot(F.col("v"), q) / F.sqrt(dot(F.col("v"), F.col("v"))))
-    a, b = (rows.select(F.col("doc_id").alias(n), F.col("v").alias(f"v_{n}"), F.col("score").alias(f"s_{n}")) for n in ("low", "high"))
-    dominates = F.forall(F.zip_with("v_low", "v_high", lambda x, y: x <= y), lambda t: t)
-    return a.join(F.broadcast(b), (F.col("low") != F.col("high")) & dominates & (F.col("s_low") > F.col("s_high") + 1e-9)).select("low", "high", F.round("s_low", 6).alias("score_low"), F.round("s_high", 6).alias("score_high"))
-
-
 def dominated(d_u: DataFrame, qhat: list[float], block: int = 2000) -> DataFrame:
     """(doc_id, score, dominated, by, by_score, pairs): every document, whether another is at least as large in every
     concept but scores less, the least id of such a document, its score and how many there are. Blocks of documents are

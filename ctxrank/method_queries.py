@@ -195,16 +195,15 @@ def context_compose(spark, d):
     return context.compose(type_relation(spark, d), type_links(spark, d)).withColumn("weight", F.round("weight", 6))
 
 
-@register("relate_levenshtein", f"WITH {TOKENS}, l(concept, label) AS (VALUES (0, 'the'), (1, 'that'), (2, 'tion'), (3, 'with')), j AS (SELECT term, concept, levenshtein(term, label) AS d, greatest(length(term), length(label)) AS m FROM dfs, l WHERE regexp_full_match(term, '[a-z]+') AND abs(length(term) - length(label)) <= 1) SELECT term, concept::INT AS concept, round(1 - d / m, 6) AS weight FROM j WHERE d <= 1 AND d < m")
-def relate_levenshtein(spark, d):
-    labels = spark.createDataFrame([(0, "the"), (1, "that"), (2, "tion"), (3, "with")], "concept int, label string")
-    v = weights.vocabulary(weights.build(text.tokens(table(spark, d, "documents")), "binary"))
-    return context.relate(v.where(F.col("term").rlike("^[a-z]+$")), labels, 1).withColumn("weight", F.round("weight", 6))
+#: Distance 1 in code points (DuckDB's levenshtein counts bytes): one letter replaced, added or left out at some place.
+ONE_EDIT = """(length(term) = length(label) AND list_contains([left(term, i) = left(label, i) AND substr(term, i + 2) = substr(label, i + 2) for i in range(length(label))], true)
+    OR length(term) = length(label) + 1 AND list_contains([left(term, i) = left(label, i) AND substr(term, i + 2) = substr(label, i + 1) for i in range(length(label) + 1)], true)
+    OR length(term) = length(label) - 1 AND list_contains([left(term, i) = left(label, i) AND substr(term, i + 1) = substr(label, i + 2) for i in range(length(label))], true))"""
 
 
-@register("relate_levenshtein_whole")
-def relate_levenshtein_whole(spark, d):
-    """The whole vocabulary; distances are in code points, which DuckDB's levenshtein does not count."""
+@register("relate_levenshtein", f"WITH {TOKENS}, l(concept, label) AS (VALUES (0, 'the'), (1, 'that'), (2, 'tion'), (3, 'with')), j AS (SELECT term, concept, (term <> label)::INT AS d, greatest(length(term), length(label)) AS m FROM dfs, l WHERE abs(length(term) - length(label)) <= 1 AND (term = label OR {ONE_EDIT})) SELECT term, concept::INT AS concept, round(1 - d / m, 6) AS weight FROM j WHERE d < m")
+def relate_levenshtein(spark, d):
+    """The whole vocabulary; distances are in code points."""
     labels = spark.createDataFrame([(0, "the"), (1, "that"), (2, "tion"), (3, "with")], "concept int, label string")
     v = weights.vocabulary(weights.build(text.tokens(table(spark, d, "documents")), "binary"))
     return context.relate(v, labels, 1).withColumn("weight", F.round("weight", 6))
@@ -462,19 +461,16 @@ for _m in ("dense", "docs"):
         return out
 
 
-@register("monotone_violations", fixture("dense", c=4, n=8) + DU + ", q1 AS (SELECT concept, qhat FROM qu WHERE qid = (SELECT min(qid) FROM qu)), ids AS (SELECT DISTINCT doc_id FROM du ORDER BY 1 LIMIT 300), m AS (SELECT doc_id, h AS concept, coalesce(x, 0) AS x, coalesce(qhat, 0) AS qh FROM ids CROSS JOIN range(4) t(h) LEFT JOIN (SELECT doc_id, concept AS h, x FROM du) USING (doc_id, h) LEFT JOIN (SELECT concept AS h, qhat FROM q1) USING (h)), s AS (SELECT doc_id, sum(x * qh) / sqrt(sum(x * x)) AS s FROM m GROUP BY 1), dom AS (SELECT a.doc_id AS low, b.doc_id AS high FROM m a JOIN m b ON a.concept = b.concept AND a.doc_id <> b.doc_id GROUP BY 1, 2 HAVING bool_and(a.x <= b.x)) SELECT low, high, round(x.s, 6) AS score_low, round(y.s, 6) AS score_high FROM dom JOIN s x ON x.doc_id = low JOIN s y ON y.doc_id = high WHERE x.s > y.s + 1e-9")
+@register("monotone_violations", fixture("dense", c=4, n=8) + DU + """, q1 AS (SELECT concept, qhat FROM qu WHERE qid = (SELECT min(qid) FROM qu)), dr AS (SELECT doc_id, concept, round(x, 9) AS x FROM du), ids AS (SELECT doc_id FROM dr GROUP BY 1 HAVING bool_or(x <> 0)),
+    m AS (SELECT doc_id, h, coalesce(x, 0) AS x, coalesce(qhat, 0) AS qh FROM ids CROSS JOIN range(4) t(h) LEFT JOIN (SELECT doc_id, concept AS h, x FROM dr) USING (doc_id, h) LEFT JOIN (SELECT concept AS h, qhat FROM q1) USING (h)),
+    s AS (SELECT doc_id, sum(x * qh) / sqrt(sum(x * x)) AS s, max(x) FILTER (h = 0) AS x0, max(x) FILTER (h = 1) AS x1, max(x) FILTER (h = 2) AS x2, max(x) FILTER (h = 3) AS x3 FROM m GROUP BY 1),
+    p AS (SELECT a.doc_id, min(b.doc_id) AS other, arg_min(b.s, b.doc_id) AS t, count(*) AS n FROM s a JOIN s b ON b.s < a.s - 1e-9 AND a.x0 <= b.x0 AND a.x1 <= b.x1 AND a.x2 <= b.x2 AND a.x3 <= b.x3 GROUP BY 1)
+    SELECT s.doc_id, round(s, 6) AS score, n IS NOT NULL AS dominated, other AS "by", round(t, 6) AS by_score, coalesce(n, 0) AS pairs FROM s LEFT JOIN p USING (doc_id)""")
 def monotone_violations(spark, d):
-    w = W.workload(spark, d, "dense", c=4, n=8)
-    qhat = min(S.query_vectors(w.q, w.u, 4).items())[1]
-    return S.monotone_violations(S.project(w.postings, w.u), qhat, 300)
-
-
-@register("monotone_violations_whole")
-def monotone_violations_whole(spark, d):
     """All documents, one row each: the pairs themselves grow with the square of the documents."""
     w = W.workload(spark, d, "dense", c=4, n=8)
     qhat = min(S.query_vectors(w.q, w.u, 4).items())[1]
-    return S.dominated(S.project(w.postings, w.u), qhat)
+    return S.dominated(S.project(w.postings, w.u).withColumn("weight", F.round("weight", 9)), qhat)
 
 
 @register("cone_snapshot")

@@ -10,7 +10,7 @@ import pytest
 import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SAMPLE = ["tokens_count", "context_compose", "project_documents", "rewrite_topk", "first_seen", "asof_events", "json_props", "tumbling_events", "agg_filtered", "join_range_bands", "session_events"]
+SAMPLE = ["tokens_count", "context_compose", "project_documents", "rewrite_topk", "first_seen", "relate_levenshtein", "monotone_violations", "asof_events", "json_props", "tumbling_events", "agg_filtered", "join_range_bands", "session_events"]
 
 
 @pytest.fixture(scope="module")

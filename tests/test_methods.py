@@ -34,7 +34,7 @@ def test_cosine_is_not_monotone(spark):
     qhat = spark.createDataFrame([(0, 0, h), (0, 1, h)], "qid int, concept int, qhat double")
     got = {r.doc_id: r.score for r in S.context_cosine(d_u, qhat).collect()}
     assert got[1] == pytest.approx(1.0) and got[2] == pytest.approx(0.857493, abs=1e-5)
-    assert [(r.low, r.high) for r in S.monotone_violations(d_u, [h, h], 10).collect()] == [(1, 2)]
+    assert [(r.doc_id, r.by) for r in S.dominated(d_u, [h, h]).where("dominated").collect()] == [(1, 2)]
 
 
 def test_registered_precision_sweep_has_all_methods(spark, small):
@@ -80,7 +80,7 @@ def test_relation_covers_the_whole_vocabulary(spark, tmp_path):
         return row[-1]
 
     want = {(t, c): round(1 - distance(t, x) / max(len(t), len(x)), 6) for t in terms for c, x in enumerate(labels) if distance(t, x) <= 1}
-    got = {(r.term, r.concept): r.weight for r in QUERIES["relate_levenshtein_whole"](spark, str(tmp_path)).collect()}
+    got = {(r.term, r.concept): r.weight for r in QUERIES["relate_levenshtein"](spark, str(tmp_path)).collect()}
     assert got == pytest.approx(want) and ("étion", 2) in got and ("thé", 0) in got
 
 
