@@ -8,9 +8,12 @@ to the root, which is the add-one base model. A token is scored in the longest s
 Contexts don't reach across texts.
 
 Counts are exact over all training documents. Words are numbered by falling count, so the count of a number is a step
-function with few steps. Texts are dealt into blocks and written as word numbers; words, word pairs and triples are tables
-that grow with the corpus, and a block's distinct keys are joined with them once, so that each block is scored with its
-own dictionary. A context of two words is frequent only if its words are a frequent pair, so only those triples are counted.
+function with few steps. Texts are dealt into blocks and written as word numbers. Of every block its distinct pairs, and
+later triples, go to buckets by hash as arrays with their counts in training; a bucket adds them up and answers each block
+in the order in which it asked, so no key is a row of its own. All keys of a context lie in one bucket, which judges it,
+but contexts of ``HOT`` occurrences are spread over buckets by next symbol and judged from sums over these. Blocks and
+buckets have a bounded size, and both grow in number with the corpus. A context of two words is frequent only if its words
+are a frequent pair, so only those triples are counted.
 
 Cases: null and empty texts are their end token alone; a null doc_id is never held out; without training documents all
 counts are 0; repeated rows are scored alike; other columns are ignored.
@@ -23,20 +26,22 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialise, materialise_by, words_of
-from .words import slices
+from .common import discard, materialise, materialise_by
+from .words import Words, slices
 
 MIN_COUNT = 8  # occurrences of a candidate context
 DEPTH = 2
 DIVERGENCE = 0.02  # nats
 CACHED = 4096  # most frequent words, which every task has without a join
 FLUSH_WORDS = 500_000
-FLUSH_POSITIONS = 2_000_000
 BLOCK_BYTES = 12_000_000  # characters per block of texts, about
-END, NONE = 0, -1
+BUCKET_KEYS = 1_000_000  # keys of all blocks per bucket, about
+HOT = 1_000_000  # occurrences of a context whose next symbols are spread over buckets
+END = 0
 
 
 def word_counts(training: DataFrame) -> DataFrame:
@@ -50,8 +55,10 @@ def word_counts(training: DataFrame) -> DataFrame:
             return batch
 
         for part in slices(batches):
-            for raw in part.column("raw").to_pylist():
-                counts.update(words_of(raw))
+            words = Words(part.column("raw"), lower=True)
+            for word, n in zip(words.table, np.bincount(words.codes, minlength=len(words.table)).tolist(), strict=True):
+                if n:
+                    counts[word] += n
             if len(counts) > FLUSH_WORDS:
                 yield flush()
         if counts:
@@ -118,57 +125,171 @@ def before(x: np.ndarray, steps: int) -> np.ndarray:
     return np.concatenate([np.zeros(steps, np.int64), x])[: len(x)]
 
 
-def counted(texts: DataFrame, numbers: Numbers, columns_of, names: list[str]) -> DataFrame:
-    """(names, c) of the keys that ``columns_of`` finds in a batch of texts."""
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size = [], 0
-
-        def flush() -> pa.RecordBatch:
-            columns = [np.concatenate(c) for c in zip(*held, strict=True)]
-            row, at = numbers.codes(*columns)
-            return pa.RecordBatch.from_arrays([*(pa.array(c[row]) for c in columns), pa.array(np.bincount(at).astype(np.int64))], [*names, "c"])
-
-        for part in slices(batches, 256):
-            held.append(columns_of(part))
-            size += len(held[-1][0])
-            if size > FLUSH_POSITIONS:
-                yield flush()
-                held, size = [], 0
-        if size:
-            yield flush()
-
-    return texts.mapInArrow(run, ", ".join(f"{n} long" for n in [*names, "c"])).groupBy(*names).agg(F.sum("c").alias("c"))
-
-
-def pair_columns(numbers: Numbers, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of a candidate context of one symbol and its next symbol."""
-    a = before(x, 1)
-    rows = numbers.count(a) >= MIN_COUNT
-    return a[rows], x[rows]
-
-
-def triple_columns(x: np.ndarray, c1: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Triples of a candidate context of two symbols and its next symbol."""
-    b = before(x, 1)
-    rows = (b != END) & (before(c1, 1) >= MIN_COUNT)
-    return before(x, 2)[rows], b[rows], x[rows]
-
-
-def with_probability(rows: DataFrame, numbers: Numbers, schema: str, names: list[str]) -> DataFrame:
-    """Add p, smoothed towards ``lower`` (the root's where there is no such column), and d, what it adds to the divergence."""
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            c, n, kinds = arrays(batch, "c", "n", "kinds")
-            lower = batch.column("lower").to_numpy() if "lower" in batch.schema.names else numbers.root(*arrays(batch, "b"))
-            p = (c + kinds * lower) / (n + kinds)
-            yield pa.RecordBatch.from_arrays([*(batch.column(name) for name in names), pa.array(p), pa.array(p * np.log(p / lower))], [*names, "p", "d"])
-
-    return rows.mapInArrow(run, schema)
-
-
-def heads(rows: DataFrame, names: list[str]) -> DataFrame:
-    """(names, n, kinds) of contexts."""
-    return rows.groupBy(*names).agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("kinds"))
+def mixed(columns: list[np.ndarray]) -> np.ndarray:
+    """A hash of each row."""
+    h = np.zeros(len(columns[0]), np.uint64)
+    for column in columns:
+        h = (h ^ column.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+        h ^= h >> np.uint64(29)
+    return h
+
+
+class Level:
+    """Contexts of ``len(names) - 1`` symbols: keys (context, next symbol) of blocks, their buckets and what these answer.
+
+    A request holds a block's distinct keys that belong to a bucket, their counts in the block's training texts, and the
+    probabilities of the next symbols after the context's suffix (none where that is the root). Buckets from ``buckets``
+    on hold keys of hot contexts. Requests with a negative bucket only name contexts of a block. An answer has the counts of
+    the whole corpus and, per key, the number of different next symbols of its context, negative if it doesn't diverge.
+    """
+
+    REQUEST = "bucket long, block long, a binary, b binary, s binary, c binary, lower binary"
+    ANSWER = f"{REQUEST}, kinds binary"
+
+    def __init__(self, number: int, numbers: Numbers, buckets: int):
+        self.number, self.numbers, self.buckets, self.hot = number, numbers, buckets, HOT
+        self.names = ["a", "b", "s"][2 - number :]
+        self.context = self.names[:-1]
+
+    def table(self, rows: list[dict], schema: str) -> pa.Table:
+        kinds = {"long": pa.int64(), "binary": pa.binary()}
+        return pa.Table.from_pylist(rows, pa.schema([(n, kinds[t]) for n, t in (f.split() for f in schema.split(", "))]))
+
+    def deal(self, keys: list[np.ndarray], n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(order of keys by bucket, the buckets, where each begins), for contexts of ``n`` occurrences."""
+        m = np.uint64(self.buckets)
+        bucket = np.where(n >= self.hot, mixed(keys) % m + m, mixed(keys[:-1]) % m).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        found, starts = np.unique(bucket[order], return_index=True)
+        return order, found, starts
+
+    def heads(self, keys: list[np.ndarray]) -> np.ndarray:
+        """Whether a sorted key is the first of its context."""
+        new = np.zeros(len(keys[0]), bool)
+        new[:1] = True
+        for column in keys[:-1]:
+            new[1:] |= column[1:] != column[:-1]
+        return new
+
+    def ask(self, block: int, keys: list[np.ndarray], n: np.ndarray, c: np.ndarray, lower: np.ndarray | None, named: np.ndarray) -> pa.Table:
+        """A block's requests; ``named`` says which contexts are named in one of a bucket of its own."""
+        order, buckets, starts = self.deal(keys, n)
+        columns = dict(zip(self.names, (k[order].astype(self.numbers.id_type) for k in keys), strict=True)) | {"c": c[order].astype(self.numbers.count_type)}
+        if lower is not None:
+            columns["lower"] = lower[order].astype("<f4")
+        ends = np.append(starts[1:], len(order))
+        rows = [{"bucket": int(at), "block": block, **{k: v[i:j].tobytes() for k, v in columns.items()}} for at, i, j in zip(buckets, starts, ends, strict=True)]
+        heads = self.heads(keys) & named
+        if heads.any():
+            rows.append({"bucket": -1 - block, "block": block, **{k: v[heads].astype(self.numbers.id_type).tobytes() for k, v in zip(self.context, keys, strict=False)}})
+        return self.table(rows, self.REQUEST)
+
+    def gain(self, keys: list[np.ndarray], c: np.ndarray, lower: np.ndarray, totals=None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(number of each sorted key's context, next symbols of the contexts, their occurrences, their divergence or its
+        part in these keys), with the numbers of ``totals`` (next symbols, occurrences), if given."""
+        at = np.cumsum(self.heads(keys)) - 1
+        kinds, n = np.bincount(at, c > 0), np.bincount(at, c)
+        k, m = totals or (kinds, n)
+        seen = np.flatnonzero(c)
+        p, q = (c[seen] + k[at[seen]] * lower[seen]) / (k + m)[at[seen]], lower[seen]
+        return at, kinds.astype(np.int64), n.astype(np.int64), np.bincount(at[seen], p * np.log(p / q), len(kinds))
+
+    def keys_of(self, table) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+        """(keys, counts, probabilities after the suffix) of requests or of a hot bucket's sums."""
+        keys = [joined(table.column(n), self.numbers.id_type) for n in self.names]
+        lower = self.numbers.root(keys[-1]) if self.number == 1 else np.frombuffer(b"".join(table.column("lower").to_pylist()), "<f4").astype(np.float64)
+        return keys, joined(table.column("c"), self.numbers.count_type), lower
+
+    def answer(self, key, table):
+        bucket = key[0].as_py()
+        if bucket < 0:
+            return table.append_column("kinds", pa.nulls(table.num_rows, pa.binary()))
+        keys, c, lower = self.keys_of(table)
+        row, at = self.numbers.codes(*keys)
+        total = np.bincount(at, c).astype(np.int64)
+        keys, lower = [k[row] for k in keys], lower[row]
+        counts = total.astype(self.numbers.count_type)[at]
+        rows, kinds = [], None
+        if bucket >= self.buckets:
+            own = {n: k.astype(self.numbers.id_type).tobytes() for n, k in zip(self.names, keys, strict=True)}
+            rows.append({"bucket": bucket, **own, "c": total.astype(self.numbers.count_type).tobytes(), "lower": lower.astype("<f4").tobytes()})
+        else:
+            head, k, _, d = self.gain(keys, total, lower)
+            kinds = np.where(d >= DIVERGENCE, k, -k)[head][at].astype("<i4")
+            kept = np.unique(keys[-2][d[head] >= DIVERGENCE])
+            rows.append({"bucket": bucket, "b": kept.astype(self.numbers.id_type).tobytes()})
+        ends = np.cumsum(pc.binary_length(table.column("s")).to_numpy().astype(np.int64) // self.numbers.id_type.itemsize)
+        for block, i, j in zip(table.column("block").to_pylist(), [0, *ends[:-1]], ends, strict=True):
+            rows.append({"bucket": bucket, "block": block, "c": counts[i:j].tobytes(), "kinds": None if kinds is None else kinds[i:j].tobytes()})
+        return self.table(rows, self.ANSWER)
+
+    def answers(self, requests: DataFrame) -> DataFrame:
+        return materialise(requests.groupBy("bucket").applyInArrow(lambda key, table: self.answer(key, table), self.ANSWER), "answers")
+
+    def listed(self, rows: DataFrame, by: str, names: list[str]) -> DataFrame:
+        """(by, names) of arrays of symbols, one row each."""
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in slices(batches, 16):
+                sizes = pc.binary_length(batch.column(names[0])).to_numpy().astype(np.int64) // self.numbers.id_type.itemsize
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(batch.column(by).to_numpy(), sizes)), *(pa.array(joined(batch.column(n), self.numbers.id_type)) for n in names)], [by, *names])
+
+        return rows.select(by, *names).mapInArrow(run, ", ".join(f"{n} long" for n in [by, *names]))
+
+    def hot_contexts(self, answers: DataFrame) -> DataFrame:
+        """(context, kinds) of hot contexts, negative if they don't diverge."""
+        names = self.context
+        sums = answers.where(F.col("block").isNull() & (F.col("bucket") >= self.buckets)).select("bucket", *self.names, "c", "lower")
+
+        def rows_of(keys, columns, bucket=None):
+            first = self.heads(keys)
+            start = {} if bucket is None else {"bucket": np.full(int(first.sum()), bucket)}
+            return pa.table(start | dict(zip(names, (k[first] for k in keys[:-1]), strict=True)) | columns)
+
+        def count(key, table):
+            keys, c, lower = self.keys_of(table)
+            _, k, n, _ = self.gain(keys, c, lower)
+            return rows_of(keys, {"kinds": k, "n": n}, key[0].as_py())
+
+        def judge(key, table, totals):
+            keys, c, lower = self.keys_of(table)
+            order = np.lexsort([totals.column(n).to_numpy() for n in reversed(names)])
+            k, n = (totals.column(x).to_numpy()[order] for x in ("kinds", "n"))
+            return rows_of(keys, {"d": self.gain(keys, c, lower, (k, n))[3]})
+
+        typed = ", ".join(f"{n} long" for n in names)
+        parts = materialise(sums.groupBy("bucket").applyInArrow(count, f"bucket long, {typed}, kinds long, n long"), "heads")
+        totals = parts.groupBy(*names).agg(F.sum("kinds").alias("kinds"), F.sum("n").alias("n"))
+        gains = sums.groupBy("bucket").cogroup(parts.select("bucket", *names).join(totals, names).groupBy("bucket")).applyInArrow(judge, f"{typed}, d double")
+        hot = materialise(gains.groupBy(*names).agg(F.sum("d").alias("d")).join(totals, names).select(*names, F.when(F.col("d") >= DIVERGENCE, F.col("kinds")).otherwise(-F.col("kinds")).alias("kinds")), "hot")
+        discard(parts)
+        return hot
+
+    def entries(self, answers: DataFrame, hot: DataFrame) -> DataFrame:
+        """What blocks learn of this level: answers of buckets, and hot contexts (with a null bucket)."""
+        null = F.lit(None)
+        given = answers.where(F.col("block").isNotNull() & (F.col("bucket") >= 0)).select("block", F.lit(self.number).alias("level"), "bucket", null.cast("long").alias("a"), null.cast("long").alias("b"), null.cast("long").alias("n"), "c", "kinds")
+        of_hot = self.listed(answers.where("bucket < 0"), "block", self.context).join(hot, self.context)
+        return given.union(of_hot.select("block", F.lit(self.number).alias("level"), null.cast("long"), F.col("a") if self.number > 1 else null.cast("long"), "b", F.col("kinds").alias("n"), null.cast("binary"), null.cast("binary")))
+
+    def values(self, entries: pa.Table, keys: list[np.ndarray], n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(counts, next symbols of the context or their negative) of a block's keys."""
+        mine = entries.filter(pc.equal(entries.column("level"), self.number))
+        given = mine.filter(pc.is_valid(mine.column("bucket"))).sort_by("bucket")
+        order = self.deal(keys, n)[0]
+        c, kinds = np.zeros(len(order), np.int64), np.zeros(len(order), np.int64)
+        c[order] = joined(given.column("c"), self.numbers.count_type)
+        some = pc.drop_null(given.column("kinds"))
+        cold = order[: len(order) - int((n >= self.hot).sum())]
+        kinds[cold] = joined(some, np.dtype("<i4"))
+        hot = mine.filter(pc.is_null(mine.column("bucket")))
+        if hot.num_rows:
+            there = np.flatnonzero(n >= self.hot)
+            table = arrays(hot, *self.context)
+            row, at = self.numbers.codes(*(np.concatenate([t, k[there]]) for t, k in zip(table, keys, strict=False)))
+            value = np.zeros(len(row), np.int64)
+            value[at[: hot.num_rows]] = arrays(hot, "n")[0]
+            kinds[there] = value[at[hot.num_rows :]]
+        return c, kinds
 
 
 def score(docs: DataFrame, held_out: Column) -> DataFrame:
@@ -188,8 +309,8 @@ def score(docs: DataFrame, held_out: Column) -> DataFrame:
 
     def distinct_words(key, table):
         found: set[bytes] = set()
-        for raw in table.column("raw").to_pylist():
-            found.update(words_of(raw))
+        for part in slices(table.to_batches()):
+            found.update(Words(part.column("raw"), lower=True).table)
         found.difference_update(known)
         return pa.table({"block": pa.array([key[0].as_py()] * len(found), pa.int64()), "word": pa.array(list(found), pa.binary())})
 
@@ -197,102 +318,96 @@ def score(docs: DataFrame, held_out: Column) -> DataFrame:
     fact_schema = f"doc_id {id_type}, held_out boolean, block long, n_tokens long, n_known long, base_score double"
 
     def encode(key, texts, entries):
-        get = (dict(zip(entries.column("word").to_pylist(), entries.column("id").to_pylist(), strict=True)) | known | {None: END}).get
+        get = (dict(zip(entries.column("word").to_pylist(), entries.column("id").to_pylist(), strict=True)) | known).get
         outs = []
-        for batch in slices(texts.to_batches(), 256):
-            split = [words_of(t) for t in batch.column("raw").to_pylist()]
-            lengths = np.fromiter(map(len, split), np.int64, len(split)) + 1
-            x = np.fromiter((get(w, numbers.unknown) for t in split for w in (*t, None)), np.int64, int(lengths.sum()))
+        for batch in slices(texts.to_batches()):
+            words = Words(batch.column("raw"), lower=True)
+            lengths = words.lengths + 1
+            ids = np.fromiter((get(w, numbers.unknown) for w in words.table), np.int64, len(words.table))
+            x = np.insert(ids[words.codes], words.starts[1:], END)
             c, at = numbers.count(x), np.cumsum(lengths) - lengths
             ids = [p.tobytes() for p in np.split(x.astype(numbers.id_type), at[1:])]
             outs.append(pa.table({"doc_id": batch.column("doc_id"), "held_out": batch.column("held_out"), "block": np.full(len(at), key[0].as_py()), "n_tokens": lengths, "n_known": np.add.reduceat((c > 0).astype(np.int64), at), "base_score": np.add.reduceat(np.log10((c + 1) / numbers.total), at), "ids": pa.array(ids, pa.binary())}))
-        return pa.concat_tables(outs) if outs else empty(texts, ["n_tokens", "n_known"], ["base_score"], ["ids"])
-
-    def empty(texts, longs, doubles, binaries, block=True):
-        fields = [("doc_id", texts.schema.field("doc_id").type), ("held_out", pa.bool_())] + [("block", pa.int64())] * block
-        return pa.schema(fields + [(n, pa.int64()) for n in longs] + [(n, pa.float64()) for n in doubles] + [(n, pa.binary()) for n in binaries]).empty_table()
+        return pa.concat_tables(outs) if outs else pa.schema([("doc_id", texts.schema.field("doc_id").type), ("held_out", pa.bool_()), ("block", pa.int64()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("ids", pa.binary())]).empty_table()
 
     dictionary = dealt.groupBy("block").applyInArrow(distinct_words, "block long, word binary").join(words.select("word", "id"), "word")
     encoded = materialise_by(dealt.groupBy("block").cogroup(dictionary.groupBy("block")).applyInArrow(encode, f"{fact_schema}, ids binary"), "encoded", "block")
     discard(words)
     discard(unigrams)
 
-    # Contexts of one symbol: pairs.
-    pairs = materialise(counted(encoded.where(~F.col("held_out")).select("ids"), numbers, lambda part: pair_columns(numbers, joined(part.column("ids"), numbers.id_type)), ["a", "b"]), "pairs")
-    first = materialise(heads(pairs, ["a"]), "heads")
+    buckets = max(1, -(-(encoded.agg(F.sum("n_tokens")).first()[0] or 0) // BUCKET_KEYS))
+    one, two = (Level(number, numbers, buckets) for number in (1, 2))
+    asked = encoded.select("block", "held_out", "n_tokens", "ids")
 
-    def distinct_pairs(key, table):
-        a, b = pair_columns(numbers, joined(table.column("ids"), numbers.id_type))
-        row, _ = numbers.codes(a, b)
-        return pa.table({"block": np.full(len(row), key[0].as_py()), "a": a[row], "b": b[row]})
+    def symbols(texts):
+        """(symbols, whether they are in training) of a block."""
+        return joined(texts.column("ids"), numbers.id_type), np.repeat(~texts.column("held_out").to_numpy(zero_copy_only=False), arrays(texts, "n_tokens")[0])
 
-    def annotate(key, texts, entries):
-        if not texts.num_rows:
-            return empty(texts, ["n_tokens", "n_known"], ["base_score"], ["ids", "counts"])
-        x = joined(texts.column("ids"), numbers.id_type)
-        a, b, c = arrays(entries, "a", "b", "c")
-        row, at = numbers.codes(np.concatenate([a, before(x, 1)]), np.concatenate([b, x]))
-        value = np.zeros(len(row), np.int64)
-        value[at[: len(a)]] = c
-        lengths = arrays(texts, "n_tokens")[0]
-        counts = [p.tobytes() for p in np.split(value[at[len(a) :]].astype(numbers.count_type), np.cumsum(lengths)[:-1])]
-        return texts.select([*facts, "ids"]).append_column("counts", pa.array(counts, pa.binary()))
-
-    found = encoded.select("block", "ids").groupBy("block").applyInArrow(distinct_pairs, "block long, a long, b long").join(pairs, ["a", "b"])
-    annotated = materialise_by(encoded.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(annotate, f"{fact_schema}, ids binary, counts binary"), "annotated", "block")
-    discard(encoded)
-
-    # Contexts of two symbols: triples.
-    chances = materialise(with_probability(pairs.join(first, "a"), numbers, "a long, b long, p double, d double", ["a", "b"]), "chances")
-    discard(pairs)
-    triples = materialise(counted(annotated.where(~F.col("held_out")).select("ids", "counts"), numbers, lambda part: triple_columns(joined(part.column("ids"), numbers.id_type), joined(part.column("counts"), numbers.count_type)), ["a", "b", "s"]), "triples")
-    second = materialise(heads(triples, ["a", "b"]), "heads")
-    lower = chances.select(F.col("a").alias("b"), F.col("b").alias("s"), F.col("p").alias("lower"))
-    gains = with_probability(triples.join(lower, ["b", "s"]).join(second, ["a", "b"]), numbers, "a long, b long, p double, d double", ["a", "b"]).groupBy("a", "b").agg(F.sum("d").alias("d"))
-    kept2 = materialise(second.join(gains.where(F.col("d") >= DIVERGENCE), ["a", "b"]).select("a", "b", "kinds"), "states")
-    needed = kept2.select(F.col("b").alias("a")).distinct()
-    diverging = chances.groupBy("a").agg(F.sum("d").alias("d")).where(F.col("d") >= DIVERGENCE).select("a")
-    kept1 = first.join(diverging.union(needed).distinct(), "a").select("a", "kinds")
-    none = F.lit(NONE).cast("long")
-    states = materialise(
-        kept1.select("a", none.alias("b"), none.alias("s"), F.col("kinds").alias("value"))
-        .union(kept2.select("a", "b", none, "kinds"))
-        .union(triples.join(kept2.select("a", "b"), ["a", "b"]).select("a", "b", "s", "c")), "states")
-    for table in (chances, triples, first, second, kept2):
-        discard(table)
-
-    def keys(x: np.ndarray, c1: np.ndarray):
+    def distinct(x, at, columns):
+        """(positions of keys, number of the key of each, distinct keys)."""
+        columns = [c[at] for c in columns]
+        row, key = numbers.codes(*columns)
+        return at, key, [c[row] for c in columns], row
+
+    def pairs(x):
+        a = before(x, 1)
+        return distinct(x, np.flatnonzero(numbers.count(a) >= MIN_COUNT), (a, x))
+
+    def triples(x, c1):
         a = before(x, 1)
-        one = np.flatnonzero(numbers.count(a) >= MIN_COUNT)
-        two = np.flatnonzero((a != END) & (before(c1, 1) >= MIN_COUNT))
-        older, newer = before(x, 2)[two], a[two]
-        no = np.full(max(len(one), len(two)), NONE)
-        columns = [np.concatenate(c) for c in ((a[one], older, older), (no[: len(one)], newer, newer), (no[: len(one)], no[: len(two)], x[two]))]
-        return one, two, columns
-
-    def distinct_keys(key, table):
-        columns = keys(joined(table.column("ids"), numbers.id_type), joined(table.column("counts"), numbers.count_type))[2]
-        row, _ = numbers.codes(*columns)
-        return pa.table({"block": np.full(len(row), key[0].as_py()), **{n: c[row] for n, c in zip("abs", columns, strict=True)}})
+        return distinct(x, np.flatnonzero((a != END) & (before(c1, 1) >= MIN_COUNT)), (before(x, 2), a, x))
+
+    def after_one(x, entries):
+        """Per position: count of its pair, its probability after one symbol, whether that context diverges; and the
+        positions of pairs."""
+        at, key, keys, _ = pairs(x)
+        n = numbers.count(keys[0])
+        c, kinds = one.values(entries, keys, n)
+        count, p, kept = np.zeros(len(x), np.int64), numbers.root(x), np.zeros(len(x), bool)
+        k = np.abs(kinds)
+        count[at], p[at], kept[at] = c[key], ((c + k * numbers.root(keys[1])) / (n + k))[key], (kinds > 0)[key]
+        return at, count, p, kept
+
+    def ask_pairs(key, texts):
+        x, training = symbols(texts)
+        at, of, keys, _ = pairs(x)
+        return one.ask(key[0].as_py(), keys, numbers.count(keys[0]), np.bincount(of, training[at], len(keys[0])), None, np.ones(len(keys[0]), bool))
+
+    def ask_triples(key, texts, entries):
+        if not texts.num_rows:
+            return two.table([], two.REQUEST)
+        x, training = symbols(texts)
+        _, c1, p1, _ = after_one(x, entries)
+        at, of, keys, row = triples(x, c1)
+        n = before(c1, 1)[at][row]
+        return two.ask(key[0].as_py(), keys, n, np.bincount(of, training[at], len(row)), p1[at][row], n >= two.hot)
 
     def apply(key, texts, entries):
         if not texts.num_rows:
-            return empty(texts, ["n_tokens", "n_known", "train_tokens"], ["base_score", "score"], [], block=False)
-        x, c1 = joined(texts.column("ids"), numbers.id_type), joined(texts.column("counts"), numbers.count_type)
-        one, two, columns = keys(x, c1)
-        table = arrays(entries, "a", "b", "s")
-        row, at = numbers.codes(*(np.concatenate(c) for c in zip(table, columns, strict=True)))
-        value = np.zeros(len(row), np.int64)
-        value[at[: len(table[0])]] = arrays(entries, "value")[0]
-        kinds1, kinds2, c2 = np.split(value[at[len(table[0]) :]], [len(one), len(one) + len(two)])
-        p = numbers.root(x)
-        # A context that isn't retained has no entry, and so no next symbols: the suffix's probability stays.
-        p[one] = np.where(kinds1 > 0, (c1[one] + kinds1 * p[one]) / (numbers.count(before(x, 1)[one]) + kinds1), p[one])
-        p[two] = np.where(kinds2 > 0, (c2 + kinds2 * p[two]) / (before(c1, 1)[two] + kinds2), p[two])
+            return pa.schema([("doc_id", texts.schema.field("doc_id").type), ("held_out", pa.bool_()), *((n, pa.int64()) for n in ("n_tokens", "n_known", "train_tokens")), ("base_score", pa.float64()), ("score", pa.float64())]).empty_table()
+        x = joined(texts.column("ids"), numbers.id_type)
+        at1, c1, p1, kept1 = after_one(x, entries)
+        suffixes = entries.filter(pc.equal(entries.column("level"), 0)).column("b").to_numpy()
+        kept1[at1] |= np.isin(before(x, 1)[at1], suffixes)
+        p = np.where(kept1, p1, numbers.root(x))
+        at, of, keys, row = triples(x, c1)
+        n = before(c1, 1)[at]
+        c, kinds = (v[of] for v in two.values(entries, keys, n[row]))
+        # A context that isn't retained leaves the suffix's probability.
+        p[at] = np.where(kinds > 0, (c + kinds * p1[at]) / (n + np.maximum(kinds, 0)), p[at])
         lengths = arrays(texts, "n_tokens")[0]
         total = np.add.reduceat(np.log10(p), np.cumsum(lengths) - lengths)
         return pa.table({"doc_id": texts.column("doc_id"), "held_out": texts.column("held_out"), "n_tokens": lengths, "n_known": texts.column("n_known"), "train_tokens": np.full(len(lengths), numbers.tokens), "base_score": texts.column("base_score"), "score": total})
 
-    entries = annotated.select("block", "ids", "counts").groupBy("block").applyInArrow(distinct_keys, "block long, a long, b long, s long").join(states, ["a", "b", "s"])
+    pairs_answered = one.answers(asked.groupBy("block").applyInArrow(ask_pairs, Level.REQUEST))
+    hot1 = one.hot_contexts(pairs_answered)
+    learnt = one.entries(pairs_answered, hot1)
+    triples_answered = two.answers(asked.groupBy("block").cogroup(learnt.groupBy("block")).applyInArrow(ask_triples, Level.REQUEST))
+    hot2 = two.hot_contexts(triples_answered)
+    # Suffixes of retained contexts of two symbols.
+    kept = two.listed(triples_answered.where(F.col("block").isNull() & (F.col("bucket") < buckets)), "bucket", ["b"]).select("b").union(hot2.where("kinds > 0").select("b")).distinct()
+    null = F.lit(None)
+    suffixes = one.listed(pairs_answered.where("bucket < 0"), "block", ["b"]).join(kept, "b").select("block", F.lit(0), null.cast("long"), null.cast("long"), "b", null.cast("long"), null.cast("binary"), null.cast("binary"))
+    learnt = learnt.union(two.entries(triples_answered, hot2)).union(suffixes)
     schema = f"doc_id {id_type}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return annotated.groupBy("block").cogroup(entries.groupBy("block")).applyInArrow(apply, schema)
+    return encoded.groupBy("block").cogroup(learnt.groupBy("block")).applyInArrow(apply, schema)

@@ -241,7 +241,8 @@ def test_base_score_and_held_out_gain(spark, small):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
-def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monkeypatch):
+@pytest.mark.parametrize("hot", [1_000_000, 40])
+def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monkeypatch, hot):
     rng = np.random.default_rng(5)
     successor = rng.integers(0, 9000, (9000, 2))
     rows = []
@@ -252,6 +253,8 @@ def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monke
         rows.append((i, " ".join(f"w{x}" for x in w)))
     rows += [(700, None), (701, ""), (None, rows[3][1]), (5, rows[5][1])]
     monkeypatch.setattr(lm_score, "BLOCK_BYTES", 60_000)
+    monkeypatch.setattr(lm_score, "BUCKET_KEYS", 9_000)
+    monkeypatch.setattr(lm_score, "HOT", hot)
     got = collections.defaultdict(list)
     for r in lm_score.score(spark.createDataFrame(rows, "doc_id long, text string"), held_out(7)).collect():
         got[r.doc_id].append(r.score)
