@@ -139,7 +139,7 @@ class Level:
 
     A request holds a block's distinct keys that belong to a bucket, their counts in the block's training texts, and the
     probabilities of the next symbols after the context's suffix (none where that is the root). Buckets from ``buckets``
-    on hold keys of hot contexts. Requests with a negative bucket only name contexts of a block. An answer has the counts of
+    on hold keys of hot contexts. Requests with a negative bucket only name symbols of a block. An answer has the counts of
     the whole corpus and, per key, the number of different next symbols of its context, negative if it doesn't diverge.
     """
 
@@ -147,7 +147,7 @@ class Level:
     ANSWER = f"{REQUEST}, kinds binary"
 
     def __init__(self, number: int, numbers: Numbers, buckets: int):
-        self.number, self.numbers, self.buckets, self.hot = number, numbers, buckets, HOT
+        self.number, self.numbers, self.buckets, self.hot, self.least = number, numbers, buckets, HOT, DIVERGENCE
         self.names = ["a", "b", "s"][2 - number :]
         self.context = self.names[:-1]
 
@@ -171,17 +171,20 @@ class Level:
             new[1:] |= column[1:] != column[:-1]
         return new
 
-    def ask(self, block: int, keys: list[np.ndarray], n: np.ndarray, c: np.ndarray, lower: np.ndarray | None, named: np.ndarray) -> pa.Table:
-        """A block's requests; ``named`` says which contexts are named in one of a bucket of its own."""
+    def ask(self, block: int, keys: list[np.ndarray], n: np.ndarray, c: np.ndarray, lower: np.ndarray | None = None, dormant: np.ndarray | None = None) -> pa.Table:
+        """A block's requests. Those of a bucket of its own name its hot contexts, and as ``s`` the ``dormant`` symbols: contexts
+        that stay only if they are suffixes of retained ones."""
         order, buckets, starts = self.deal(keys, n)
         columns = dict(zip(self.names, (k[order].astype(self.numbers.id_type) for k in keys), strict=True)) | {"c": c[order].astype(self.numbers.count_type)}
         if lower is not None:
             columns["lower"] = lower[order].astype("<f4")
         ends = np.append(starts[1:], len(order))
         rows = [{"bucket": int(at), "block": block, **{k: v[i:j].tobytes() for k, v in columns.items()}} for at, i, j in zip(buckets, starts, ends, strict=True)]
-        heads = self.heads(keys) & named
+        heads = self.heads(keys) & (n >= self.hot)
         if heads.any():
             rows.append({"bucket": -1 - block, "block": block, **{k: v[heads].astype(self.numbers.id_type).tobytes() for k, v in zip(self.context, keys, strict=False)}})
+        if dormant is not None and len(dormant):
+            rows.append({"bucket": -1 - block, "block": block, "s": dormant.astype(self.numbers.id_type).tobytes()})
         return self.table(rows, self.REQUEST)
 
     def gain(self, keys: list[np.ndarray], c: np.ndarray, lower: np.ndarray, totals=None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -215,9 +218,10 @@ class Level:
             rows.append({"bucket": bucket, **own, "c": total.astype(self.numbers.count_type).tobytes(), "lower": lower.astype("<f4").tobytes()})
         else:
             head, k, _, d = self.gain(keys, total, lower)
-            kinds = np.where(d >= DIVERGENCE, k, -k)[head][at].astype("<i4")
-            kept = np.unique(keys[-2][d[head] >= DIVERGENCE])
-            rows.append({"bucket": bucket, "b": kept.astype(self.numbers.id_type).tobytes()})
+            kinds = np.where(d >= self.least, k, -k)[head][at].astype("<i4")
+            if self.number > 1:
+                kept = np.unique(keys[-2][d[head] >= self.least])
+                rows.append({"bucket": bucket, "b": kept.astype(self.numbers.id_type).tobytes()})
         ends = np.cumsum(pc.binary_length(table.column("s")).to_numpy().astype(np.int64) // self.numbers.id_type.itemsize)
         for block, i, j in zip(table.column("block").to_pylist(), [0, *ends[:-1]], ends, strict=True):
             rows.append({"bucket": bucket, "block": block, "c": counts[i:j].tobytes(), "kinds": None if kinds is None else kinds[i:j].tobytes()})
@@ -260,7 +264,7 @@ class Level:
         parts = materialise(sums.groupBy("bucket").applyInArrow(count, f"bucket long, {typed}, kinds long, n long"), "heads")
         totals = parts.groupBy(*names).agg(F.sum("kinds").alias("kinds"), F.sum("n").alias("n"))
         gains = sums.groupBy("bucket").cogroup(parts.select("bucket", *names).join(totals, names).groupBy("bucket")).applyInArrow(judge, f"{typed}, d double")
-        hot = materialise(gains.groupBy(*names).agg(F.sum("d").alias("d")).join(totals, names).select(*names, F.when(F.col("d") >= DIVERGENCE, F.col("kinds")).otherwise(-F.col("kinds")).alias("kinds")), "hot")
+        hot = materialise(gains.groupBy(*names).agg(F.sum("d").alias("d")).join(totals, names).select(*names, F.when(F.col("d") >= self.least, F.col("kinds")).otherwise(-F.col("kinds")).alias("kinds")), "hot")
         discard(parts)
         return hot
 
@@ -268,7 +272,7 @@ class Level:
         """What blocks learn of this level: answers of buckets, and hot contexts (with a null bucket)."""
         null = F.lit(None)
         given = answers.where(F.col("block").isNotNull() & (F.col("bucket") >= 0)).select("block", F.lit(self.number).alias("level"), "bucket", null.cast("long").alias("a"), null.cast("long").alias("b"), null.cast("long").alias("n"), "c", "kinds")
-        of_hot = self.listed(answers.where("bucket < 0"), "block", self.context).join(hot, self.context)
+        of_hot = self.listed(answers.where("bucket < 0 and s is null"), "block", self.context).join(hot, self.context)
         return given.union(of_hot.select("block", F.lit(self.number).alias("level"), null.cast("long"), F.col("a") if self.number > 1 else null.cast("long"), "b", F.col("kinds").alias("n"), null.cast("binary"), null.cast("binary")))
 
     def values(self, entries: pa.Table, keys: list[np.ndarray], n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -371,16 +375,16 @@ def score(docs: DataFrame, held_out: Column) -> DataFrame:
     def ask_pairs(key, texts):
         x, training = symbols(texts)
         at, of, keys, _ = pairs(x)
-        return one.ask(key[0].as_py(), keys, numbers.count(keys[0]), np.bincount(of, training[at], len(keys[0])), None, np.ones(len(keys[0]), bool))
+        return one.ask(key[0].as_py(), keys, numbers.count(keys[0]), np.bincount(of, training[at], len(keys[0])))
 
     def ask_triples(key, texts, entries):
         if not texts.num_rows:
             return two.table([], two.REQUEST)
         x, training = symbols(texts)
-        _, c1, p1, _ = after_one(x, entries)
+        at1, c1, p1, kept1 = after_one(x, entries)
         at, of, keys, row = triples(x, c1)
         n = before(c1, 1)[at][row]
-        return two.ask(key[0].as_py(), keys, n, np.bincount(of, training[at], len(row)), p1[at][row], n >= two.hot)
+        return two.ask(key[0].as_py(), keys, n, np.bincount(of, training[at], len(row)), p1[at][row], np.unique(before(x, 1)[at1[~kept1[at1]]]))
 
     def apply(key, texts, entries):
         if not texts.num_rows:
@@ -407,7 +411,7 @@ def score(docs: DataFrame, held_out: Column) -> DataFrame:
     # Suffixes of retained contexts of two symbols.
     kept = two.listed(triples_answered.where(F.col("block").isNull() & (F.col("bucket") < buckets)), "bucket", ["b"]).select("b").union(hot2.where("kinds > 0").select("b")).distinct()
     null = F.lit(None)
-    suffixes = one.listed(pairs_answered.where("bucket < 0"), "block", ["b"]).join(kept, "b").select("block", F.lit(0), null.cast("long"), null.cast("long"), "b", null.cast("long"), null.cast("binary"), null.cast("binary"))
+    suffixes = two.listed(triples_answered.where("bucket < 0 and s is not null"), "block", ["s"]).withColumnRenamed("s", "b").join(kept, "b").select("block", F.lit(0), null.cast("long"), null.cast("long"), "b", null.cast("long"), null.cast("binary"), null.cast("binary"))
     learnt = learnt.union(two.entries(triples_answered, hot2)).union(suffixes)
     schema = f"doc_id {id_type}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return encoded.groupBy("block").cogroup(learnt.groupBy("block")).applyInArrow(apply, schema)

@@ -241,8 +241,8 @@ def test_base_score_and_held_out_gain(spark, small):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
-@pytest.mark.parametrize("hot", [1_000_000, 40])
-def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monkeypatch, hot):
+@pytest.mark.parametrize(("hot", "parity"), [(1_000_000, False), (40, False), (1_000_000, True), (40, True)])
+def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monkeypatch, hot, parity):
     rng = np.random.default_rng(5)
     successor = rng.integers(0, 9000, (9000, 2))
     rows = []
@@ -251,6 +251,11 @@ def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monke
         for _ in range(int(rng.integers(0, 130))):
             w.append(int(successor[w[-1], rng.integers(0, 2)]) if rng.random() < 0.6 else int(rng.zipf(1.2)) % 9000)
         rows.append((i, " ".join(f"w{x}" for x in w)))
+    if parity:  # one symbol tells nothing of the next, two do: states that stay only as suffixes
+        bits = [rng.integers(0, 2, 60) for _ in range(700)]
+        for b in bits:
+            b[2::3] = b[::3] ^ b[1::3]
+        rows = [(i, " ".join("xy"[k] for k in b)) for i, b in enumerate(bits)]
     rows += [(700, None), (701, ""), (None, rows[3][1]), (5, rows[5][1])]
     monkeypatch.setattr(lm_score, "BLOCK_BYTES", 60_000)
     monkeypatch.setattr(lm_score, "BUCKET_KEYS", 9_000)
@@ -269,7 +274,7 @@ def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monke
             if j:
                 following[(t[j - 2] if j > 1 else None, t[j - 1])][w] += 1
     candidates = {k: f for k, f in following.items() if sum(f.values()) >= 8}
-    assert sum(c.values()) > 8 * 2048 and len(c) > 4096 and sum(len(k) == 2 for k in candidates) > 100
+    assert parity or sum(c.values()) > 8 * 2048 and len(c) > 4096 and sum(len(k) == 2 for k in candidates) > 100
 
     def prob(context, w, states):
         if not context:
@@ -281,7 +286,9 @@ def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monke
         return (f[w] + len(f) * low) / (sum(f.values()) + len(f))
 
     kept = {k for k, f in candidates.items() if sum((p := prob(k, w, candidates)) * math.log(p / prob(k[1:], w, candidates)) for w in f) >= 0.02}
-    kept |= {k[1:] for k in kept if len(k) == 2}
+    suffixes = {k[1:] for k in kept if len(k) == 2}
+    assert not parity or suffixes - kept
+    kept |= suffixes
     states = {k: candidates[k] for k in kept}
     assert len(got) == 703 and len(got[5]) == 2
     for i, t in seqs:
