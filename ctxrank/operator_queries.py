@@ -314,5 +314,5 @@ def index_delta(spark, d):
         toks = text.tokens(batch).distinct().groupBy("term").agg(F.count(F.lit(1)).alias("df"))
         toks.write.mode("overwrite").parquet(f"{path}/batch={number}")
 
-    E.run_batches(spark.readStream.schema(T.TABLES["documents"]).option("pathGlobFilter", "documents.parquet").parquet(d), each)
+    E.run_batches(E.given(spark, d, "documents"), each)
     return spark.read.schema("term string, df long, batch int").parquet(path).groupBy("term").agg(F.sum("df").alias("df"))

@@ -14,13 +14,23 @@ from ..schemas import TABLES
 from ..sources.tables import shared_folder
 
 
-def read(spark: SparkSession, folder: str, name: str, glob: str | None = None, files_per_batch: int = 1) -> DataFrame:
-    """A table's files as a stream; event times become instants, as watermarks need."""
-    reader = spark.readStream.schema(TABLES[name]).option("maxFilesPerTrigger", files_per_batch)
+def read(spark: SparkSession, folder: str, name: str, glob: str | None = None, files_per_batch: int | None = 1) -> DataFrame:
+    """A table's files as a stream; event times become instants, as watermarks need. Without ``files_per_batch`` all files
+    that are there are one batch."""
+    reader = spark.readStream.schema(TABLES[name])
+    reader = reader.option("maxFilesPerTrigger", files_per_batch) if files_per_batch else reader
     df = (reader.option("pathGlobFilter", glob) if glob else reader).parquet(folder)
     return df.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in df.columns else df
 
 
+def given(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A given table as a stream, be it one file or a folder of files, in one batch: its files follow no order of time.
+
+    The bracket makes the path a pattern: a plain path has to be a folder here, and a pattern may name a file as well.
+    """
+    return read(spark, f"{sf_dir.rstrip('/')}/{name}.parque[t]", name, files_per_batch=None)
+
+
 def run(df: DataFrame, mode: str = "append", sink: str = "memory", **options) -> DataFrame:
     """Run a stream over all that is there, to a memory table or to Parquet files, and return what it wrote."""
     spark = df.sparkSession

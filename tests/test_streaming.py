@@ -26,3 +26,12 @@ def test_user_interest_decays(spark, tmp_path):
     write(spark, f"{tmp_path}/in", [[(1, 0, 3, 8.0)], [(2, 24, 3, 1.0)]])
     got = [(r.user_id, r.concept, r.weight) for r in E.run(E.user_context(E.read(spark, f"{tmp_path}/in/*", "events"), 16), "update").collect()]
     assert (3, 3, 5.0) in got and (3, 3, 8.0) in got
+
+
+def test_index_delta_reads_a_folder_of_files(spark, tmp_path):
+    from ctxrank.operator_queries import QUERIES
+
+    data = [(1, "Rain, rain and WIND"), (2, "wind"), (3, None), (4, "and sun"), (5, ""), (6, "sun sun wind")]
+    spark.createDataFrame([(i, t, "en", "s", 0) for i, t in data], "doc_id long, text string, lang string, source string, n_chars long").repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.term: r.df for r in QUERIES["index_delta"](spark, str(tmp_path)).collect()}
+    assert got == {"rain": 1, "and": 2, "wind": 3, "sun": 2}
