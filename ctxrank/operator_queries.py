@@ -255,7 +255,7 @@ def udtf_sentences(spark, d):
 
 # --- streaming -----------------------------------------------------------------------------------------------------
 def _events(spark, d):
-    return E.read(spark, d, "events", "events.parquet")
+    return E.given(spark, d, "events")
 
 
 @register("stream_events_count", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")

@@ -31,11 +31,14 @@ def given(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return read(spark, f"{sf_dir.rstrip('/')}/{name}.parque[t]", name, files_per_batch=None)
 
 
-def run(df: DataFrame, mode: str = "append", sink: str = "memory", **options) -> DataFrame:
-    """Run a stream over all that is there, to a memory table or to Parquet files, and return what it wrote."""
+def run(df: DataFrame, mode: str = "append", sink: str = "parquet", **options) -> DataFrame:
+    """Run a stream over all that is there, to files of the shared folder or to a memory table (which the driver holds), and
+    return what it wrote. File sinks only append, so other modes write a folder per batch; of complete results the last stays."""
     spark = df.sparkSession
     name = f"stream_{uuid.uuid4().hex[:12]}"
     base = f"{shared_folder(spark).rstrip('/')}/streams/{name}"
+    if sink != "memory" and mode != "append":
+        return _run_whole(df, mode, sink, base, **options)
     writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{base}/state").options(**options)
     if sink == "memory":
         query = writer.format("memory").queryName(name).start()
@@ -45,10 +48,23 @@ def run(df: DataFrame, mode: str = "append", sink: str = "memory", **options) ->
     return spark.table(name) if sink == "memory" else spark.read.schema(df.schema).format(sink).load(f"{base}/out")
 
 
-def run_batches(df: DataFrame, each) -> None:
+def _run_whole(df: DataFrame, mode: str, sink: str, base: str, **options) -> DataFrame:
+    """``run`` in complete or update mode: every batch's rows go to a folder of its number, so a repeated batch replaces itself."""
+    spark, written = df.sparkSession, []
+
+    def each(batch: DataFrame, number: int) -> None:
+        batch.write.format(sink).mode("overwrite").options(**options).save(f"{base}/out/{number}")
+        written.append(f"{base}/out/{number}")
+
+    run_batches(df, each, mode, f"{base}/state")
+    paths = written[-1:] if mode == "complete" else written
+    return spark.read.schema(df.schema).format(sink).load(paths) if paths else spark.createDataFrame([], df.schema)
+
+
+def run_batches(df: DataFrame, each, mode: str = "append", state: str | None = None) -> None:
     """Run a stream with ``each(batch, number)``, for sinks and upkeep that Spark doesn't have."""
-    base = f"{shared_folder(df.sparkSession).rstrip('/')}/streams/{uuid.uuid4().hex[:12]}"
-    df.writeStream.foreachBatch(each).trigger(availableNow=True).option("checkpointLocation", base).start().awaitTermination()
+    state = state or f"{shared_folder(df.sparkSession).rstrip('/')}/streams/{uuid.uuid4().hex[:12]}"
+    df.writeStream.foreachBatch(each).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", state).start().awaitTermination()
 
 
 def with_lateness(df: DataFrame, delay: str, col: str = "ts") -> DataFrame:

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import datetime as dt
 
+import pytest
+
 from ctxrank.streaming import events as E
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -35,3 +37,23 @@ def test_index_delta_reads_a_folder_of_files(spark, tmp_path):
     spark.createDataFrame([(i, t, "en", "s", 0) for i, t in data], "doc_id long, text string, lang string, source string, n_chars long").repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
     got = {r.term: r.df for r in QUERIES["index_delta"](spark, str(tmp_path)).collect()}
     assert got == {"rain": 1, "and": 2, "wind": 3, "sun": 2}
+
+
+@pytest.mark.parametrize("name", ["session_events", "stream_dedup", "stream_static_join", "tumbling_events", "stream_interval_join"])
+def test_streams_keep_no_rows_on_the_driver_and_read_folders(spark, small, tmp_path, name):
+    from ctxrank.operator_queries import QUERIES
+    from ctxrank.sources.tables import table
+
+    for t in ("events", "customer"):
+        table(spark, small, t).repartition(4).write.parquet(f"{tmp_path}/{t}.parquet")
+    got = QUERIES[name](spark, str(tmp_path))
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "FileScan" in plan and "LocalTableScan" not in plan
+    assert got.count() > 0 and sorted(map(repr, got.collect())) == sorted(map(repr, QUERIES[name](spark, small).collect()))
+
+
+def test_complete_results_over_several_batches_are_the_last(spark, tmp_path):
+    write(spark, f"{tmp_path}/in", [[(1, 0, 1, 1.0)], [(2, 1, 1, 1.0), (3, 2, 2, 1.0)], [(4, 3, 1, 1.0)]])
+    counts = E.read(spark, f"{tmp_path}/in/*", "events").groupBy("user_id").count()
+    assert sorted(map(tuple, E.run(counts, "complete").collect())) == sorted(map(tuple, E.run(counts, "complete", "memory").collect())) == [(1, 3), (2, 1)]
+    assert sorted(map(tuple, E.run(counts, "update").collect())) == [(1, 1), (1, 2), (1, 3), (2, 1)]
