@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..operators.joins import small
 from ..schemas import TABLES
 from ..sources.tables import shared_folder
 
@@ -82,7 +83,7 @@ def dedup(df: DataFrame, keys: list[str], delay: str) -> DataFrame:
 
 
 def join_static(df: DataFrame, static: DataFrame, on: str) -> DataFrame:
-    return df.join(F.broadcast(static), on)
+    return small(df, static, [on])
 
 
 def join_interval(a: DataFrame, b: DataFrame, key: str, within: str, delay: str) -> DataFrame:
