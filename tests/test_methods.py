@@ -64,6 +64,29 @@ def test_dominated_covers_all_documents(spark):
     assert not S.dominated(d_u.limit(0), q).collect()
 
 
+@pytest.mark.parametrize("tile", [64, 70, 8192])
+def test_dominators_are_those_of_all_pairs(monkeypatch, tile):
+    monkeypatch.setattr(S, "TILE", tile)
+    rng = np.random.default_rng(5)
+    for n in (0, 1, 300):
+        v, s = rng.integers(0, 6, (n, 3)) / 2.0, rng.integers(0, 40, n) / 40.0
+        count, first = S.dominators(v, s, v, s, step=97)
+        for i in range(n):
+            hit = (s < s[i] - 1e-9) & (v >= v[i]).all(axis=1)
+            assert (count[i], first[i]) == (hit.sum(), hit.argmax() if hit.any() else -1)
+
+
+def test_dominated_sends_each_row_to_few_blocks(spark, monkeypatch):
+    """At 900,000 documents no row is copied more than eight times for each side."""
+    sent = []
+    monkeypatch.setattr(S.F, "sequence", lambda a, b, plain=F.sequence: sent.append(str(b)) or plain(a, b))
+    few = spark.createDataFrame([(1, 0, 0.5), (2, 0, 0.7)], "doc_id long, concept int, weight double")
+    frame = type(few)
+    monkeypatch.setattr(frame, "count", lambda self: 900_000)
+    S.dominated(few, [1.0])
+    assert max(int(x.split("'")[1]) for x in sent) < 8
+
+
 def test_relation_covers_the_whole_vocabulary(spark, tmp_path):
     from ctxrank.method_queries import QUERIES
 
