@@ -140,6 +140,21 @@ def test_naive_ranked_loses_and_monotone_merge_does_not(dense, truth):
     assert naive < 1
 
 
+@pytest.mark.parametrize("merge", ["cosine", "sum"])
+def test_naive_ranked_by_prefixes_scores_only_what_it_meets(dense, monkeypatch, merge):
+    d_u, scored = S.project(dense.postings, dense.u), []
+    plain = B.merged_until
+    monkeypatch.setattr(B, "merged_until", lambda *a: scored.append((out := plain(*a))[0].select("doc_id").distinct().count()) or out)
+    got = {}
+    for first, further in ((2**30, 2), (2, 32), (20, 32)):
+        scored.clear()
+        monkeypatch.setattr(B, "FIRST", first)
+        monkeypatch.setattr(B, "FURTHER", further)
+        got[first] = rows(B.monotone_topk(d_u, dense.qhat, dense.c, 5, merge)), scored.copy()
+    assert got[2][0] == got[20][0] == got[2**30][0] != [] and len(got[2**30][1]) == 1
+    assert merge != "cosine" or got[20][1][0] < got[2**30][1][0]
+
+
 def test_identity_context_is_plain_cosine(dense):
     u = context.identity(dense.postings)
     assert rows(B.accumulate_topk(dense.postings, dense.q, u, 10)) == rows(B.cosine_topk(dense.postings, dense.q, 10)) == rows(B.rewrite_topk(dense.postings, dense.q, u, 10))
