@@ -107,6 +107,12 @@ def test_relation_covers_the_whole_vocabulary(spark, tmp_path):
     assert got == pytest.approx(want) and ("étion", 2) in got and ("thé", 0) in got
 
 
+def test_sweep_over_concepts_writes_its_matrix_once(spark, small):
+    (a, first, _), (b, second, _) = W.by_concepts(spark, small, "dense", (2, 3), 10)
+    assert (a, first.c, b, second.c) == (2, 2, 3, 3) and first.postings is second.postings
+    assert sorted(second.u.collect()) == sorted(W.workload(spark, small, "dense", c=3).u.collect())
+
+
 def test_scans_equal_accumulators(spark, dense, truth):
     assert rows(B.scan_sql(spark, dense.postings, dense.q, dense.u, 10)) == truth
     assert rows(B.scan_vectors(dense.postings, dense.q, dense.u, 10)) == truth
