@@ -6,6 +6,7 @@ Arrow splits and numbers the words, so Python only sees the distinct words of a
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +34,8 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = BATCH_ROWS, column: st
 
 class Words:
     """Words ``[^\\x20\\x09-\\x0D]+`` of a column of texts (binary UTF-8): ``codes`` of all occurrences, ``starts`` of the
-    texts in it (one more than texts), and ``table``, the distinct words as bytes. Null texts have no words."""
+    texts in it (one more than texts), and ``table``, the distinct words as bytes (``words``: as an Arrow array). Null texts
+    have no words."""
 
     def __init__(self, column: pa.Array, lower: bool = False):
         texts = pc.fill_null(column, b"")
@@ -42,14 +44,19 @@ class Words:
         coded = lists.flatten().dictionary_encode()
         codes = coded.indices.to_numpy(zero_copy_only=False).astype(np.int64, copy=False)
         starts = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False))]).astype(np.int64)
-        self.table: list[bytes] = coded.dictionary.cast(pa.large_binary() if pa.types.is_large_string(coded.dictionary.type) else pa.binary()).to_pylist()
+        self.words = coded.dictionary.cast(pa.large_binary() if pa.types.is_large_string(coded.dictionary.type) else pa.binary())
         # Blanks at either end of a text give empty words.
-        if b"" in self.table:
-            real = codes != self.table.index(b"")
+        empty = np.flatnonzero(pc.binary_length(self.words).to_numpy() == 0)
+        if len(empty):
+            real = codes != empty[0]
             starts = np.concatenate([[0], np.cumsum(real)])[starts]
             codes = codes[real]
         self.codes, self.starts = codes, starts
 
+    @cached_property
+    def table(self) -> list[bytes]:
+        return self.words.to_pylist()
+
     def __len__(self) -> int:
         return len(self.starts) - 1
 

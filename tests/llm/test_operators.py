@@ -241,6 +241,37 @@ def test_base_score_and_held_out_gain(spark, small):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
+def test_lm_score_splits_every_text_once(spark, monkeypatch, tmp_path):
+    log = str(tmp_path / "split")
+
+    class Counted(lm_score.Words):
+        def __init__(self, column, lower=False):
+            super().__init__(column, lower)
+            with open(log, "a") as f:
+                f.write(f"{len(column)}\n")
+
+    monkeypatch.setattr(lm_score, "Words", Counted)
+    monkeypatch.setattr(lm_score, "BLOCK_BYTES", 300)
+    monkeypatch.setattr(lm_score, "WORD_BYTES", 200)
+    rows = [(i, [" A b\t", "", None, " \n ", "é b c d"][i % 5]) for i in range(300)]
+    got = lm_score.score(spark.createDataFrame(rows, "doc_id long, text string"), held_out(7)).collect()
+    assert sorted(r.doc_id for r in got) == list(range(300))
+    assert all(r.n_tokens == len(words(t)) + 1 for r in got for t in [rows[r.doc_id][1]])
+    with open(log) as f:
+        assert sum(map(int, f)) == 300
+
+
+@pytest.mark.parametrize(("width", "rows"), [(4, 1000), (31, 1000), (33, 5), (4, 0)])
+def test_pairs_are_ranked_like_unique(width, rows):
+    rng = np.random.default_rng(3)
+    high, low = (rng.integers(0, min(1 << width, 1 << 31), rows) for _ in range(2))
+    high[rows // 2 :], low[rows // 2 :] = high[: rows - rows // 2], low[: rows - rows // 2]
+    row, at = lm_score.ranked(high, low, width)
+    pairs = sorted(set(zip(high.tolist(), low.tolist(), strict=True)))
+    assert list(zip(high[row].tolist(), low[row].tolist(), strict=True)) == pairs
+    assert [pairs[i] for i in at] == list(zip(high.tolist(), low.tolist(), strict=True))
+
+
 @pytest.mark.parametrize(("hot", "parity"), [(1_000_000, False), (40, False), (1_000_000, True), (40, True)])
 def test_lm_score_keeps_every_context_that_is_frequent_and_diverges(spark, monkeypatch, hot, parity):
     rng = np.random.default_rng(5)
