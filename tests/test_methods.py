@@ -107,6 +107,19 @@ def test_relation_covers_the_whole_vocabulary(spark, tmp_path):
     assert got == pytest.approx(want) and ("étion", 2) in got and ("thé", 0) in got
 
 
+def test_a_sweep_writes_the_lists_of_a_workload_once(spark, small, monkeypatch):
+    built, build = [], W.shards.context_lists
+    monkeypatch.setattr(W.shards, "context_lists", lambda *a: built.append(build(*a)) or built[-1])
+    given, run = [], W.run_method
+    monkeypatch.setattr(W, "run_method", lambda w, n, k, lists=None: given.append((n, k, lists)) or run(w, n, k, lists))
+    a, b = (W.workload(spark, small, "dense", c=c, n=2) for c in (2, 3))
+    got = [(r.at, r.method) for r in W.time_sweep([(3, a, 3), (5, a, 5), (6, b, 5)], ("accumulate", "cone")).collect()]
+    assert got == [(at, m) for at in (3, 5, 6) for m in ("accumulate", "cone")]
+    assert len(built) == 2
+    assert [(n, k, built.index(of)) for n, k, of in given] == [(m, k, i) for k, i in ((3, 0), (5, 0), (5, 1)) for m in ("accumulate", "cone")]
+
+
+
 def test_sweep_over_concepts_writes_its_matrix_once(spark, small):
     (a, first, _), (b, second, _) = W.by_concepts(spark, small, "dense", (2, 3), 10)
     assert (a, first.c, b, second.c) == (2, 2, 3, 3) and first.postings is second.postings
