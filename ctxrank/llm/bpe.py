@@ -26,7 +26,7 @@ def encode(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = table_for(where)
-        for part in slices(batches):
+        for part in slices(batches, keep=where):
             ids, starts = table.encode_column(part.column("raw"))
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pa.array(ids.astype("int32")))], ["doc_id", "ids"])
 
@@ -40,7 +40,7 @@ def decode(encoded: DataFrame, vocabulary: str | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = table_for(where)
-        for part in slices(batches):
+        for part in slices(batches, keep=where):
             texts = [" ".join([table.pieces[i] for i in ids or []]) for ids in part.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(texts, pa.string())], ["doc_id", "text"])
 
@@ -55,7 +55,7 @@ def digest_round_trip(docs: DataFrame, vocabulary: str | None = None) -> DataFra
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = table_for(where)
         names = [str(i) for i in range(len(table.pieces))]
-        for part in slices(batches):
+        for part in slices(batches, keep=where):
             n, a, b = [], [], []
             ids, starts = table.encode_column(part.column("raw"))
             for first, last in itertools.pairwise(starts.tolist()):

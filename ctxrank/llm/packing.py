@@ -186,7 +186,7 @@ def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW, e
             return batch
 
         end = np.array([end_id], dtype=np.uint32)
-        for part in slices(batches):
+        for part in slices(batches, keep=where):
             id_type = part.schema.field("doc_id").type
             all_ids, starts = table.encode_column(part.column("raw"))
             for doc_id, first, last in zip(part.column("doc_id").to_pylist(), starts[:-1].tolist(), starts[1:].tolist(), strict=True):

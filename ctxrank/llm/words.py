@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from functools import cached_property
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
@@ -15,9 +16,26 @@ import pyarrow.compute as pc
 BATCH_ROWS = 1024
 BATCH_BYTES = 1 << 25  # of text in a part, unless one text alone is longer
 
+#: What a Python worker keeps between tasks, by name; a task over texts that doesn't name an entry drops it.
+KEPT: dict[str, Any] = {}
 
-def slices(batches: Iterator[pa.RecordBatch], rows: int = BATCH_ROWS, column: str = "raw") -> Iterator[pa.RecordBatch]:
-    """Arrow batches cut into parts of at most ``rows`` rows and about BATCH_BYTES of ``column``, if there is one."""
+
+def give_back() -> None:
+    """Return free memory to the system: a worker lives longer than its operator, beside other stages."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
+def slices(batches: Iterator[pa.RecordBatch], rows: int = BATCH_ROWS, column: str = "raw", keep: str | None = None) -> Iterator[pa.RecordBatch]:
+    """Arrow batches cut into parts of at most ``rows`` rows and about BATCH_BYTES of ``column``, if there is one. Entries of
+    KEPT other than ``keep`` go before the first batch, so tables of an earlier operator don't add to what this one takes."""
+    for name in [k for k in KEPT if k != keep]:
+        del KEPT[name]
+    give_back()
     for batch in batches:
         pa.default_memory_pool().release_unused()
         if column not in batch.schema.names:
@@ -30,6 +48,8 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = BATCH_ROWS, column: st
             to = min(at + rows, max(at + 1, int(np.searchsorted(ends, before + BATCH_BYTES, "right"))))
             yield batch.slice(at, to - at)
             at = to
+    batch = None
+    give_back()
 
 
 class Words:

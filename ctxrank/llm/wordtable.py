@@ -13,13 +13,14 @@ from __future__ import annotations
 
 import os
 import re
+from array import array
 
 import numpy as np
 import pyarrow as pa
 
-from .words import Words, slices
+from .words import KEPT, Words, slices
 
-TABLE_WORDS = 1_000_000  # words, and pre-tokens, in a worker's table at most, some 200 MB
+TABLE_WORDS = 349_000  # words, and pre-tokens, in a worker's table at most; fits a dict of 1 << 19 places
 TABLE_WORD_BYTES = 64  # longer words are encoded where they stand and not kept
 #: Fixed values of the tokenizer's file, on the characters of ``PLAIN``: what splits a word, and how BPE sees bytes.
 PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]+")
@@ -67,7 +68,7 @@ class WordTable:
         self.marks = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.pieces = [self.tokenizer.id_to_token(i) or "" for i in range(self.tokenizer.get_vocab_size())]
         self.letters = byte_letters()
-        self.parts: dict[str, tuple[int, ...]] = {}
+        self.parts: dict[str, bytes] = {}  # ids as 32-bit numbers
         self._begin()
 
     def _begin(self) -> None:
@@ -77,19 +78,19 @@ class WordTable:
         self.lengths = np.zeros(1 << 15, dtype=np.int64)
         self.used = 0
 
-    def _part(self, part: str) -> tuple[int, ...]:
+    def _part(self, part: str) -> bytes:
         """The ids of a pre-token."""
         if len(self.parts) >= TABLE_WORDS:
             self.parts.clear()
         seen = part if part.isascii() else "".join([self.letters[b] for b in part.encode()])
-        found = tuple([t.id for t in self.tokenizer.model.tokenize(seen)])
+        found = array("I", [t.id for t in self.tokenizer.model.tokenize(seen)]).tobytes()
         if len(part) <= TABLE_WORD_BYTES:
             self.parts[part] = found
         return found
 
-    def _encode(self, words: list[bytes]) -> tuple[list[int], list[int]]:
+    def _encode(self, words: list[bytes]) -> tuple[np.ndarray, list[int]]:
         """(ids of all words, one after the other; number of ids per word)."""
-        found: list[tuple[int, ...] | None] = []
+        found: list[bytes | None] = []
         hard: list[str] = []
         get = self.parts.get
         for w in words:
@@ -103,15 +104,12 @@ class WordTable:
                 ids = get(pieces[0])
                 found.append(self._part(pieces[0]) if ids is None else ids)
             else:
-                ids = ()
-                for p in pieces:
-                    one = get(p)
-                    ids += self._part(p) if one is None else one
-                found.append(ids)
+                each = [get(p) for p in pieces]
+                found.append(b"".join([self._part(p) if one is None else one for p, one in zip(pieces, each, strict=True)]))
         if hard:
             rest = iter(self.tokenizer.encode_batch_fast(hard, add_special_tokens=False))
-            found = [tuple(next(rest).ids) if ids is None else ids for ids in found]
-        return [i for ids in found for i in ids], [len(ids) for ids in found]
+            found = [array("I", next(rest).ids).tobytes() if ids is None else ids for ids in found]
+        return np.frombuffer(b"".join(found), np.uint32), [len(ids) // 4 for ids in found]
 
     def _learn(self, words: list[bytes]) -> None:
         ids, lengths = self._encode(words)
@@ -151,7 +149,7 @@ class WordTable:
             more, n = self._encode([found.table[i] for i in loose])
             starts[loose] = self.used + np.cumsum(n) - n
             lengths[loose] = n
-            ids = np.concatenate([self.ids[: self.used], np.array(more, dtype=np.uint32)])
+            ids = np.concatenate([self.ids[: self.used], more])
         counts = lengths[found.codes]
         ends = np.cumsum(counts)
         at = np.arange(int(ends[-1]) if len(ends) else 0, dtype=np.int64)
@@ -163,11 +161,8 @@ class WordTable:
         return " ".join(map(self.pieces.__getitem__, ids.tolist()))
 
 
-_TABLES: dict[str, WordTable] = {}
-
-
 def table_for(vocabulary: str) -> WordTable:
-    """One table per Python worker and vocabulary; a reused worker keeps its words."""
-    if vocabulary not in _TABLES:
-        _TABLES[vocabulary] = WordTable(vocabulary)
-    return _TABLES[vocabulary]
+    """One table per Python worker and vocabulary; a reused worker keeps its words until a task over texts doesn't name it."""
+    if vocabulary not in KEPT:
+        KEPT[vocabulary] = WordTable(vocabulary)
+    return KEPT[vocabulary]

@@ -178,6 +178,25 @@ def test_tokens_equal_the_library_and_survive_small_tables(docs, texts, monkeypa
     assert pairs[7] == tok.decode(want[7], skip_special_tokens=False)
 
 
+def test_word_table_is_bounded_and_leaves_the_worker_with_its_operator():
+    import tracemalloc
+
+    from ctxrank.llm import words, wordtable
+
+    table = wordtable.table_for(default_vocabulary())
+    tracemalloc.start()
+    for k in range(20):
+        table.encode_batch([" ".join(f"x{i}" for i in range(k * 40_000, (k + 1) * 40_000)).encode()])
+    held = tracemalloc.get_traced_memory()[0]
+    tracemalloc.stop()
+    assert held < 100e6
+    batch = pa.RecordBatch.from_arrays([pa.array([b"one two"])], ["raw"])
+    assert [p.num_rows for p in words.slices(iter([batch]), keep=default_vocabulary())] == [1]
+    assert wordtable.table_for(default_vocabulary()) is table
+    assert [p.num_rows for p in words.slices(iter([batch]))] == [1]
+    assert wordtable.table_for(default_vocabulary()) is not table
+
+
 def test_packing(docs, texts, empty):
     got = packing.pack(docs.where("doc_id > 0")).collect()
     table = WordTable(default_vocabulary())
