@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from pathlib import Path
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -126,6 +128,34 @@ def test_sweep_over_concepts_writes_its_matrix_once(spark, small):
     assert sorted(second.u.collect()) == sorted(W.workload(spark, small, "dense", c=3).u.collect())
 
 
+def test_a_timed_sweep_groups_documents_without_a_shuffle_and_leaves_no_scratch(spark, small):
+    from ctxrank.sources.tables import settings, shared_folder
+
+    (_, w, k), = W.by_concepts(spark, small, "dense", (3,), 5)
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        with settings(spark, W.TIMING):
+            plans = [W.run_method(w, m, k)._jdf.queryExecution().executedPlan().toString() for m in ("scan", "accumulate", "rewrite")]
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+    assert all("Exchange" in p and "Exchange hashpartitioning(doc_id" not in p and "Exchange hashpartitioning(qid" in p for p in plans)
+    rounds = Path(shared_folder(spark).removeprefix("file://")) / "rounds"
+    before = set(rounds.iterdir())
+    assert len(W.time_sweep([(3, w, k)], ("accumulate", "cone", "monotone")).collect()) == 3
+    assert set(rounds.iterdir()) == before
+
+
+def test_prefixes_hold_the_first_ranks_and_little_else(dense):
+    d_u = S.project(dense.postings, dense.u).where("weight > 0")
+    sizes = d_u.groupBy("concept", B.weight_bins(F.col("weight")).alias("bin")).agg(F.count(F.lit(1)).alias("n"))
+    whole, n = {(r.concept, r.depth): r.doc_id for r in B.streams_by_rank(d_u).collect()}, d_u.count()
+    for limit in (1, 7, 2**30):
+        prefix = B.prefix_rows(d_u, sizes, limit)
+        got = {(r.concept, r.depth): r.doc_id for r in B.streams_by_rank(prefix).where(F.col("depth") <= limit).collect()}
+        assert got == {key: doc for key, doc in whole.items() if key[1] <= limit}
+        assert prefix.count() < n / 2 or limit > 7
+
+
 def test_scans_equal_accumulators(spark, dense, truth):
     assert rows(B.scan_sql(spark, dense.postings, dense.q, dense.u, 10)) == truth
     assert rows(B.scan_vectors(dense.postings, dense.q, dense.u, 10)) == truth
