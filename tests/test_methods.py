@@ -156,6 +156,23 @@ def test_prefixes_hold_the_first_ranks_and_little_else(dense):
         assert prefix.count() < n / 2 or limit > 7
 
 
+def test_copies_are_written_in_slices_and_one_point_at_a_time(spark, small, monkeypatch):
+    from ctxrank.sources.tables import shared_folder
+
+    rounds = Path(shared_folder(spark).removeprefix("file://")) / "rounds"
+    there = lambda: sum(p.name.startswith("copies_") for p in rounds.iterdir())
+    before, whole = there(), {}
+    for rows in (1, 10**9):
+        monkeypatch.setattr(W, "SLICE_ROWS", rows)
+        whole[rows] = []
+        for n, w, _ in W.by_copies(spark, small, "dense", (1, 3), 10):
+            assert there() == before + 1
+            ids = sorted((r.term, r.doc_id) for r in w.postings.collect())
+            whole[rows].append(ids)
+            assert len(set(ids)) == len(ids) == n * len(whole[rows][0])
+    assert whole[1] == whole[10**9] and there() == before
+
+
 def test_scans_equal_accumulators(spark, dense, truth):
     assert rows(B.scan_sql(spark, dense.postings, dense.q, dense.u, 10)) == truth
     assert rows(B.scan_vectors(dense.postings, dense.q, dense.u, 10)) == truth
